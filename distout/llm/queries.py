@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import pieces, rendezvous, simhash, transport
+from . import decontaminate, language, pieces, records, rendezvous, secrets, simhash, transport
 from .common import tables
 
 Query = Callable[[SparkSession, str], DataFrame]
@@ -39,7 +39,35 @@ def op4_simhash(spark: SparkSession, sf_dir: str) -> DataFrame:
     return linked.select("doc_id", simhash.hex_fingerprint(F.col("fp")).alias("fingerprint"), "component_id")
 
 
-QUERIES: dict[str, Query] = {f.__name__: f for f in (op1_sentencepiece, op2_transport_stream, op3_rendezvous, op4_simhash)}
+def op6_language(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return language.languages(tables(spark, sf_dir, "documents"))
+
+
+def op7_decontamination(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return decontaminate.contamination_digests(tables(spark, sf_dir, "documents"), tables(spark, sf_dir, "benchmark"))
+
+
+def op8_records(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return records.records_round_trip(tables(spark, sf_dir, "documents"), tokenizer_file("byte_bpe_50k.json"), end_id=2)
+
+
+def op9_secrets(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return secrets.secret_digests(tables(spark, sf_dir, "documents"))
+
+
+QUERIES: dict[str, Query] = {
+    f.__name__: f
+    for f in (
+        op1_sentencepiece,
+        op2_transport_stream,
+        op3_rendezvous,
+        op4_simhash,
+        op6_language,
+        op7_decontamination,
+        op8_records,
+        op9_secrets,
+    )
+}
 
 #: None of the operators' digests (hashes, tokens, trained scores) is expressible in DuckDB's SQL;
 #: tests/llm holds each against a brute-force version instead.
