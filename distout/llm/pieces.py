@@ -6,7 +6,8 @@ symbol pairs ordered by piece score, then position; a popped pair is merged unle
 sides has changed meanwhile. Characters outside the vocabulary fall back to byte pieces.
 
 Units repeat, so each worker keeps a bounded memo of their ids. Every unit that enters the memo
-is checked against the sentencepiece library, one call per Arrow slice; a difference raises.
+is checked against the sentencepiece library, one call per Arrow slice; a difference raises. Units
+are cut only where no piece of the vocabulary has the two neighbouring characters in a row.
 ``verify_texts`` checks whole texts in the same way.
 
 Null texts count as empty (no pieces but the end id), repeated rows are encoded alike, an empty
@@ -18,6 +19,7 @@ from __future__ import annotations
 
 import hashlib
 import re
+from array import array
 from functools import lru_cache
 from heapq import heapify, heappop, heappush
 
@@ -26,6 +28,9 @@ from pyspark.sql import DataFrame
 from .common import per_batch
 
 MARK = "▁"
+POSITION = (1 << 40) - 1
+#: Letters whose runs may be cut off from what stands beside them, if the vocabulary allows it.
+LATIN = "A-Za-z\u00c0-\u00d6\u00d8-\u00f6\u00f8-\u024f"
 #: Units in the younger of a worker's two memo generations; beyond it the older one is dropped.
 MEMO_UNITS = 350_000
 NORMAL, UNKNOWN, CONTROL, USER, UNUSED, BYTE = 1, 2, 3, 4, 5, 6
@@ -52,7 +57,7 @@ class PieceCodec:
         self.library = sentencepiece.SentencePieceProcessor(model_proto=raw)
         self.ids_of = {p.piece: i for i, p in enumerate(proto.pieces) if p.type == NORMAL}
         dense = {x: k for k, x in enumerate(sorted({p.score for p in proto.pieces}, reverse=True))}
-        self.order = {p.piece: dense[p.score] for p in proto.pieces if p.type == NORMAL and len(p.piece) > 1}
+        self.order = {p.piece: dense[p.score] + 1 << 40 for p in proto.pieces if p.type == NORMAL and len(p.piece) > 1}
         self.bytes = [0] * 256
         for i, p in enumerate(proto.pieces):
             if p.type == BYTE:
@@ -62,80 +67,85 @@ class PieceCodec:
         self.unknown = next(i for i, k in enumerate(self.kinds) if k == UNKNOWN)
         self.end_id = self.library.eos_id()
         self.fallback = proto.trainer_spec.byte_fallback
-        if any(MARK in p.lstrip(MARK) for p in self.ids_of):
+        latin = re.compile(f"[{LATIN}]").match
+        pairs = {(a, b) for p in self.ids_of for a, b in zip(p, p[1:])}
+        if any(b == MARK != a for a, b in pairs):
             self.unit = re.compile(r"(?s).+")  # a piece spans words: no cut is safe
+        elif any(a != MARK and bool(latin(a)) != bool(latin(b)) for a, b in pairs):
+            self.unit = re.compile(f"{MARK}++[^{MARK}]*|[^{MARK}]+")
         else:
-            inside = {c for p in self.ids_of if len(p) > 1 for c in p}
-            lone = "".join(sorted({c for c in map(chr, range(0x250)) if c not in inside} - {MARK}))
-            alone = f"[{re.escape(lone)}]" if lone else "(?!)"
-            rest = f"[^{MARK}{re.escape(lone)}]"
-            self.unit = re.compile(f"(?s){MARK}+{rest}*|{rest}+|{alone}")
-        self.memo: dict[str, tuple[str, tuple[int, ...]]] = {}
-        self.older: dict[str, tuple[str, tuple[int, ...]]] = {}
+            self.unit = re.compile(f"{MARK}++(?:[{LATIN}]+|[^{LATIN}{MARK}]+)?|[{LATIN}]+|[^{LATIN}{MARK}]+")
+        self.names = list(map(str, range(len(self.pieces))))
+        # What the library is given in front of a unit to check, when the unit has no mark of its own.
+        self.front = "\n" if not any("\n" in p for p in self.ids_of) else None
+        self.memo: dict[str, bytes] = {}  # little-endian u16 or u32 ids
+        self.older: dict[str, bytes] = {}
+        self.code = "H" if len(self.pieces) <= 1 << 16 else "I"
         self.memo_units = memo_units
 
     def merge(self, unit: str) -> list[int]:
-        """Agenda merging of one unit. An entry is (score order, left position) in one integer; it is
+        """Agenda merging of one unit. An entry is score order and left position in one integer; it is
         stale if the symbols now standing at its position no longer have its order."""
-        order, ids_of = self.order, self.ids_of
+        order, ids_of = self.order.get, self.ids_of
         symbols = list(unit)
         n = len(symbols)
-        agenda = []
-        for i, pair in enumerate(map(str.__add__, symbols, symbols[1:])):
-            if pair in order:
-                agenda.append(order[pair] << 40 | i)
+        agenda = [o + i for i, o in enumerate(map(order, map(str.__add__, symbols, symbols[1:]))) if o]
         if agenda:
             after, before = list(range(1, n + 1)), list(range(-1, n - 1))
             symbols.append("")
             heapify(agenda)
             while agenda:
                 entry = heappop(agenda)
-                left = entry & 0xFFFFFFFFFF
-                joined = symbols[left] + symbols[after[left]]
-                if order.get(joined) != entry >> 40 or not symbols[left]:
+                left = entry & POSITION
+                symbol = symbols[left]
+                right = after[left]
+                joined = symbol + symbols[right]
+                if not symbol or order(joined) != entry - left:
                     continue
                 symbols[left] = joined
-                right = after[left]
                 symbols[right] = ""
                 nxt = after[left] = after[right]
                 if nxt < n:
                     before[nxt] = left
-                    pair = joined + symbols[nxt]
-                    if pair in order:
-                        heappush(agenda, order[pair] << 40 | left)
+                    o = order(joined + symbols[nxt])
+                    if o:
+                        heappush(agenda, o + left)
                 prev = before[left]
                 if prev >= 0:
-                    pair = symbols[prev] + joined
-                    if pair in order:
-                        heappush(agenda, order[pair] << 40 | prev)
-        ids: list[int] = []
-        for s in symbols:
-            if s in ids_of:
-                ids.append(ids_of[s])
-            elif s:
-                ids.extend([self.bytes[b] for b in s.encode()] if self.fallback else [self.unknown])
-        return ids
+                    o = order(symbols[prev] + joined)
+                    if o:
+                        heappush(agenda, o + prev)
+        try:
+            return [ids_of[s] for s in symbols if s]
+        except KeyError:
+            ids: list[int] = []
+            for s in filter(None, symbols):
+                if s in ids_of:
+                    ids.append(ids_of[s])
+                else:
+                    ids.extend([self.bytes[b] for b in s.encode()] if self.fallback else [self.unknown])
+            return ids
 
     def units(self, text: str) -> list[str]:
         return self.unit.findall(MARK + text.replace(" ", MARK)) if text else []
 
     def learn(self, units: set[str]) -> None:
         """Encode new units and check them against the library in one call."""
-        if not units:
-            return
         fresh = list(units)
-        ids = [self.merge(u) for u in fresh]
-        # The library puts a mark before each text, which a unit with a mark in front already
-        # carries; a unit without one is checked behind a newline, which never merges.
-        shown = [u[1:].replace(MARK, " ") if u[0] == MARK and len(u) > 1 else f"\n{u.replace(MARK, ' ')}" for u in fresh]
-        lead = len(self.library.encode("\n"))
-        for u, own, s, lib in zip(fresh, ids, shown, self.library.encode(shown, num_threads=1)):
-            if own != (lib[lead:] if s[0] == "\n" and u[0:2] != MARK + "\n" else lib):
-                raise ValueError(f"unit {u!r}: agenda {own} differs from the library's {lib}")
-        self.memo.update((u, (" ".join(map(str, i)), tuple(i))) for u, i in zip(fresh, ids))
-
-    def encode_all(self, texts: list[str]) -> list[list[tuple[str, tuple[int, ...]]]]:
-        """Per text its encoded units, as (decimal ids, ids)."""
+        own = [self.merge(u) for u in fresh]
+        # The library puts a mark in front of each text. A unit that starts with a mark stands for
+        # itself without it; any other is checked behind a newline, which no piece contains.
+        if fresh and self.front is not None:
+            lead = len(self.library.encode(self.front))
+            marked = [len(u) > 1 and u[0] == MARK for u in fresh]
+            shown = [(u[1:] if m else self.front + u).replace(MARK, " ") for u, m in zip(fresh, marked)]
+            for u, m, ids, lib in zip(fresh, marked, own, self.library.encode(shown, num_threads=1)):
+                if ids != (lib if m else lib[lead:]):
+                    raise ValueError(f"unit {u!r}: agenda {ids} differs from the library's {lib}")
+        self.memo.update((u, array(self.code, ids).tobytes()) for u, ids in zip(fresh, own))
+
+    def encode_all(self, texts: list[str]) -> list[list[int]]:
+        """Ids of each text, without an end id."""
         cut = [self.units(t) for t in texts]
         if len(self.memo) > self.memo_units:  # the older generation goes; what is still used comes back
             self.memo, self.older = {}, self.memo
@@ -144,12 +154,15 @@ class PieceCodec:
         self.memo.update((u, self.older[u]) for u in back)
         self.learn(seen - back)
         get = self.memo.__getitem__
-        return [list(map(get, units)) for units in cut]
+        return [memoryview(b"".join(map(get, units))).cast(self.code).tolist() for units in cut]
 
     def encode(self, text: str, end: bool = False) -> list[int]:
-        ids = [i for _, unit in self.encode_all([text])[0] for i in unit]
+        ids = self.encode_all([text])[0]
         return [*ids, self.end_id] if end else ids
 
+    def decimal(self, ids: list[int]) -> str:
+        return " ".join(map(self.names.__getitem__, ids))
+
     def decode(self, ids: list[int]) -> str:
         """Own decoding: bytes gathered, marks to spaces, the leading mark dropped, control ids silent."""
         out: list[str] = []
@@ -202,7 +215,7 @@ def encode_texts(docs: DataFrame, model_file: str, id_col: str = "doc_id", text_
 
     def run(texts):
         c = codec(model_file)
-        return [[[i for _, u in units for i in u] + [c.end_id] for units in c.encode_all(texts)]]
+        return [[[*ids, c.end_id] for ids in c.encode_all(texts)]]
 
     return per_batch(docs, text_col, [id_col], "ids array<int>", run)
 
@@ -229,14 +242,11 @@ def round_trip_digests(docs: DataFrame, model_file: str, id_col: str = "doc_id",
 
     def run(texts):
         c = codec(model_file)
-        end = str(c.end_id)
         n, ids_sha, dec_sha = [], [], []
-        for units in c.encode_all(texts):
-            ids = [i for _, u in units for i in u]
+        for ids in c.encode_all(texts):
             ids.append(c.end_id)
             n.append(len(ids))
-            shown = " ".join([s for s, _ in units] + [end])
-            ids_sha.append(hashlib.sha256(shown.encode()).hexdigest())
+            ids_sha.append(hashlib.sha256(c.decimal(ids).encode()).hexdigest())
             dec_sha.append(hashlib.sha256(c.library.decode(ids).encode()).hexdigest())
         return [n, ids_sha, dec_sha]
 
@@ -248,7 +258,6 @@ def verify_texts(docs: DataFrame, model_file: str, id_col: str = "doc_id", text_
 
     def run(texts):
         c = codec(model_file)
-        own = [[i for _, u in units for i in u] for units in c.encode_all(texts)]
-        return [[a == b for a, b in zip(own, c.library.encode(texts, num_threads=1))]]
+        return [[a == b for a, b in zip(c.encode_all(texts), c.library.encode(texts, num_threads=1))]]
 
     return per_batch(docs, text_col, [id_col], "same boolean", run).filter("not same").select(id_col)
