@@ -78,13 +78,16 @@ def texts_of(batch: pa.RecordBatch, column: str = "text") -> list[str]:
 def per_batch(df: DataFrame, text_col: str, keep: list[str], out_schema: str, fn) -> DataFrame:
     """Map whole texts in bounded slices: ``fn(list[str]) -> list of Arrow-convertible columns``.
 
-    ``keep`` columns pass through unchanged in front of the computed ones. Only ``keep`` and
-    ``text_col`` are read, so extra columns (clashing names included) never reach Python.
+    ``keep`` columns (the text may be one) pass through unchanged in front of the computed ones, whose
+    names must be new. Only ``keep`` and ``text_col`` are read: other columns never reach Python.
     """
     from pyspark.sql.types import StructType
 
-    source = df.select(*keep, text_col)
+    source = df.select(*keep, *[text_col] * (text_col not in keep))
     extra = StructType.fromDDL(out_schema)
+    clash = {f.name.lower() for f in extra} & {k.lower() for k in keep}
+    if clash:
+        raise ValueError(f"columns {sorted(clash)} would be computed and kept at once")
     schema = StructType([*source.select(*keep).schema.fields, *extra.fields])
     from pyspark.sql.pandas.types import to_arrow_schema
 

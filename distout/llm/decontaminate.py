@@ -222,7 +222,7 @@ def contamination(
             runs[d].append({"start": a - base, "end": b - base})
         return [n, n_hit, [sorted(x) for x in items], runs]
 
-    schema = "n_words bigint, n_hit bigint, items array<string>, runs array<struct<start:bigint,end:bigint>>"
+    schema = "n_words bigint, n_hit bigint, items array<string>, hit_runs array<struct<start:bigint,end:bigint>>"
     return per_batch(docs, text_col, keep or [id_col], schema, run)
 
 
@@ -245,6 +245,12 @@ def is_contaminated(n_hit, n_words):
     return (F.col(n_hit) > 0) & (F.col(n_hit) * 20 >= F.col(n_words))
 
 
+def keep_clean(docs: DataFrame, test: DataFrame, text_col: str = "text") -> DataFrame:
+    """``docs`` without contaminated rows. Same columns."""
+    found = contamination(docs, test, text_col=text_col, keep=docs.columns)
+    return found.filter(~is_contaminated("n_hit", "n_words")).select(docs.columns)
+
+
 def contamination_digests(docs: DataFrame, test: DataFrame, window: int = WINDOW) -> DataFrame:
     found = contamination(docs, test, window=window)
     return found.select(

@@ -52,6 +52,9 @@ DECAY = 1e-6
 #: Features are frequencies; this brings a text's vector to about unit length.
 SCALE = 30.0
 
+#: Below it no family stands out at all; mixed and very short texts of the learned languages score above.
+LEAST_SCORE = 0.2
+
 _LETTER = re.compile(r"[^\W\d_]")
 _GAP = re.compile(r"[\W\d_]+")
 
@@ -221,6 +224,14 @@ def identify(docs: DataFrame, model: LanguageModel, text_col: str = "text", keep
     return per_batch(docs, text_col, keep or ["doc_id"], "lang_pred string, score double", lambda texts: shared.value.predict(texts))
 
 
+def keep_identified(docs: DataFrame, model: LanguageModel, text_col: str = "text", least_score: float = LEAST_SCORE) -> DataFrame:
+    """``docs`` without the rows whose language is undetermined or scored under ``least_score``. Same columns."""
+    shared = docs.sparkSession.sparkContext.broadcast(model)
+    schema = "_lang_pred string, _score double"
+    found = per_batch(docs, text_col, docs.columns, schema, lambda texts: shared.value.predict(texts))
+    return found.filter((F.col("_lang_pred") != UNKNOWN) & (F.col("_score") >= least_score)).select(docs.columns)
+
+
 def held_out(id_col: str, folds: int, fold: int):
     """Rows whose CRC-32 of the decimal id falls into ``fold`` (a null id counts as the empty text)."""
     return F.crc32(F.encode(F.coalesce(F.col(id_col).cast("string"), F.lit("")), "UTF-8")) % folds == fold

@@ -253,6 +253,17 @@ def round_trip_digests(docs: DataFrame, model_file: str, id_col: str = "doc_id",
     return per_batch(docs, text_col, [id_col], "n_tokens bigint, ids_sha256 string, decoded_sha256 string", run)
 
 
+def tokenized(docs: DataFrame, model_file: str, keep: list[str], text_col: str = "text") -> DataFrame:
+    """``keep`` columns, n_tokens, ids (end id last), and whether decoding them gives the text again."""
+
+    def run(texts):
+        c = codec(model_file)
+        ids = [[*x, c.end_id] for x in c.encode_all(texts)]
+        return [[len(x) for x in ids], ids, [c.library.decode(x) == t for x, t in zip(ids, texts)]]
+
+    return per_batch(docs, text_col, keep, "n_tokens bigint, ids array<int>, exact boolean", run)
+
+
 def verify_texts(docs: DataFrame, model_file: str, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """Rows whose whole text the agenda and the library encode differently (none are expected)."""
 

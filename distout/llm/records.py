@@ -41,7 +41,7 @@ from .common import fresh_path, materialize, slices, texts_of
 
 MAGIC = b"RIDX1"
 NULL_ID = -(1 << 63)
-MEMO_UNITS = 400_000
+MEMO_UNITS = 600_000
 
 
 def masked_crc(data: bytes) -> int:

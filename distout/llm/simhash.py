@@ -129,6 +129,15 @@ def near_pairs(nodes: DataFrame, fp: str = "fp", radius: int = RADIUS, hot_bucke
     return found.distinct()
 
 
+def classes(marked: DataFrame, id_col: str, radius: int = RADIUS, hot_bucket: int = HOT_BUCKET) -> DataFrame:
+    """``fp, root, component_id`` of distinct fingerprints: the least fingerprint and least id of their class."""
+    nodes = materialize(marked.groupBy("fp").agg(F.min(id_col).alias("least_id")), "nodes")
+    linked = components(near_pairs(nodes, "fp", radius, hot_bucket), "a", "b")
+    owner = nodes.join(linked, nodes.fp == linked.node, "left").select("fp", "least_id", F.coalesce("component", "fp").alias("root"))
+    least = owner.groupBy("root").agg(F.min("least_id").alias("component_id"))
+    return owner.join(least, "root").select("fp", "root", "component_id")
+
+
 def near_duplicates(
     docs: DataFrame,
     id_col: str = "doc_id",
@@ -138,13 +147,31 @@ def near_duplicates(
 ) -> DataFrame:
     """``id_col, fp, component_id`` per row; ``component_id`` is the least id reachable over links."""
     marked = materialize(fingerprints(docs, id_col, text_col), "fingerprints")
-    nodes = materialize(marked.groupBy("fp").agg(F.min(id_col).alias("least_id")), "nodes")
-    linked = components(near_pairs(nodes, "fp", radius, hot_bucket), "a", "b")
-    owner = nodes.join(linked, nodes.fp == linked.node, "left").select("fp", "least_id", F.coalesce("component", "fp").alias("root"))
-    least = owner.groupBy("root").agg(F.min("least_id").alias("component_id"))
-    of_fp = owner.join(least, "root").select("fp", "component_id")
+    of_fp = classes(marked, id_col, radius, hot_bucket)
     return marked.join(of_fp, "fp").select(id_col, "fp", "component_id")
 
 
+def keep_one(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+    """``docs`` with one row of each class: that of the least id. Same columns.
+
+    Rows are picked by id, so texts are not shuffled. Ids that are null or stand on several rows cannot
+    pick one; those rows are marked again and reduced to one per class (a class of null ids keeps one row).
+    """
+    marked = materialize(fingerprints(docs, id_col, text_col), "fingerprints")
+    of_fp = materialize(classes(marked, id_col), "classes")
+    ids = marked.groupBy(id_col).agg(F.count(F.lit(1)).alias("_rows"), F.min("fp").alias("fp"))
+    single = ids.filter((F.col("_rows") == 1) & F.col(id_col).isNotNull())
+    keep = single.join(of_fp, "fp").filter(F.col(id_col) == F.col("component_id")).select(id_col)
+    kept = docs.join(keep, id_col, "left_semi").select(docs.columns)
+    odd = materialize(ids.filter((F.col("_rows") > 1) | F.col(id_col).isNull()).select(F.col(id_col).alias("_id")), "odd-ids")
+    if not odd.isEmpty():
+        rows = docs.join(odd, F.col(id_col).eqNullSafe(F.col("_id")), "left_semi")
+        again = per_batch(rows, text_col, docs.columns, "_fp bigint", lambda texts: [[fingerprint(t) for t in texts]])
+        again = again.join(of_fp.select(F.col("fp").alias("_fp"), F.col("root").alias("_root"), "component_id"), "_fp")
+        again = again.filter(F.col(id_col).eqNullSafe(F.col("component_id")))
+        kept = kept.unionByName(again.dropDuplicates(["_root"]).select(docs.columns))
+    return kept
+
+
 def hex_fingerprint(fp: Column) -> Column:
     return F.lower(F.lpad(F.hex(fp), 16, "0"))
