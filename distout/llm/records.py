@@ -23,6 +23,7 @@ only the id and the text are read.
 
 from __future__ import annotations
 
+import gc
 import os
 import re
 import struct
@@ -167,6 +168,7 @@ def write_records(docs: DataFrame, folder: str, tokenizer_file: str, end_id: int
         attempt = f"{name}.{ctx.taskAttemptId()}-{uuid.uuid4().hex}"
         out, at, tokens = None, 0, 0
         offsets, ids = [], []
+        gc.disable()  # millions of strings and no cycles among them: collections only walk them
         for batch in batches:
             for piece in slices(batch, text_col):
                 if out is None:
@@ -179,6 +181,7 @@ def write_records(docs: DataFrame, folder: str, tokenizer_file: str, end_id: int
                     ids.append(NULL_ID if i is None else i)
                     at += len(record)
                     tokens += len(raw) // enc.dtype.itemsize + 1
+        gc.enable()
         if out is None:
             return
         out.close()
