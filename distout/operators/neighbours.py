@@ -71,9 +71,9 @@ def range_count_1d(points: DataFrame, p: OutlierParams, tile: float | None = Non
     tile = tile or 64 * r
     first, last = F.floor((F.col("c0") - r) / tile), F.floor((F.col("c0") + r) / tile)
     spread = points.select("id", "c0", "weight", F.floor(F.col("c0") / tile).alias("home"), F.explode(F.sequence(first, last)).alias("tile"))
-    frame = Window.partitionBy("tile").orderBy("c0").rangeBetween(-r, r)
     own = 0 if p.count_self else 1
-    counted = spread.withColumn("n_neighbours", F.sum("weight").over(frame) - own)
+    frame = f"PARTITION BY tile ORDER BY c0 RANGE BETWEEN {r!r}D PRECEDING AND {r!r}D FOLLOWING"
+    counted = spread.withColumn("n_neighbours", F.expr(f"sum(weight) OVER ({frame})") - own)
     return counted.filter("home = tile").select("id", "n_neighbours")
 
 
