@@ -13,7 +13,7 @@ import pyarrow.compute as pc
 from pyspark.sql import DataFrame, SparkSession
 
 #: Raw bytes of text that a Python worker decodes at a time; bounds its memory whatever the batch holds.
-SLICE_BYTES = 4 << 20
+SLICE_BYTES = 2 << 20
 
 
 def tables(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -70,6 +70,15 @@ def slices(batch: pa.RecordBatch, column: str, most: int = SLICE_BYTES) -> Itera
         yield batch.slice(start)
 
 
+def int_lists(rows: list) -> pa.Array:
+    """array<int> column from numpy rows, without a Python object per number."""
+    import numpy as np
+
+    ends = np.cumsum([0, *map(len, rows)], dtype=np.int32)
+    flat = np.concatenate([np.asarray(r, np.int32) for r in rows]) if rows else np.zeros(0, np.int32)
+    return pa.ListArray.from_arrays(pa.array(ends), pa.array(flat))
+
+
 def texts_of(batch: pa.RecordBatch, column: str = "text") -> list[str]:
     """The column's strings; null counts as the empty text."""
     return [x or "" for x in batch.column(column).to_pylist()]
@@ -98,7 +107,7 @@ def per_batch(df: DataFrame, text_col: str, keep: list[str], out_schema: str, fn
             for part in slices(batch, text_col):
                 columns = fn(texts_of(part, text_col))
                 kept = [part.column(c).cast(arrow.field(i).type) for i, c in enumerate(keep)]
-                made = [pa.array(c, type=arrow.field(len(keep) + i).type) for i, c in enumerate(columns)]
+                made = [c if isinstance(c, pa.Array) else pa.array(c, type=arrow.field(len(keep) + i).type) for i, c in enumerate(columns)]
                 yield pa.RecordBatch.from_arrays([*kept, *made], schema=arrow)
 
     return source.mapInArrow(run, schema)

@@ -20,19 +20,21 @@ from __future__ import annotations
 import hashlib
 import re
 from array import array
+from collections.abc import Iterator
 from functools import lru_cache
 from heapq import heapify, heappop, heappush
 
+import numpy as np
 from pyspark.sql import DataFrame
 
-from .common import per_batch
+from .common import int_lists, per_batch
 
 MARK = "▁"
 POSITION = (1 << 40) - 1
 #: Letters whose runs may be cut off from what stands beside them, if the vocabulary allows it.
 LATIN = "A-Za-z\u00c0-\u00d6\u00d8-\u00f6\u00f8-\u024f"
 #: Units in the younger of a worker's two memo generations; beyond it the older one is dropped.
-MEMO_UNITS = 350_000
+MEMO_UNITS = 200_000
 NORMAL, UNKNOWN, CONTROL, USER, UNUSED, BYTE = 1, 2, 3, 4, 5, 6
 
 
@@ -144,8 +146,8 @@ class PieceCodec:
                     raise ValueError(f"unit {u!r}: agenda {ids} differs from the library's {lib}")
         self.memo.update((u, array(self.code, ids).tobytes()) for u, ids in zip(fresh, own))
 
-    def encode_all(self, texts: list[str]) -> list[list[int]]:
-        """Ids of each text, without an end id."""
+    def encode_all(self, texts: list[str]) -> Iterator[list[int]]:
+        """Ids of each text, without an end id; lists are made as they are asked for."""
         cut = [self.units(t) for t in texts]
         if len(self.memo) > self.memo_units:  # the older generation goes; what is still used comes back
             self.memo, self.older = {}, self.memo
@@ -154,10 +156,10 @@ class PieceCodec:
         self.memo.update((u, self.older[u]) for u in back)
         self.learn(seen - back)
         get = self.memo.__getitem__
-        return [memoryview(b"".join(map(get, units))).cast(self.code).tolist() for units in cut]
+        return (memoryview(b"".join(map(get, units))).cast(self.code).tolist() for units in cut)
 
     def encode(self, text: str, end: bool = False) -> list[int]:
-        ids = self.encode_all([text])[0]
+        ids = next(self.encode_all([text]))
         return [*ids, self.end_id] if end else ids
 
     def decimal(self, ids: list[int]) -> str:
@@ -215,7 +217,7 @@ def encode_texts(docs: DataFrame, model_file: str, id_col: str = "doc_id", text_
 
     def run(texts):
         c = codec(model_file)
-        return [[[*ids, c.end_id] for ids in c.encode_all(texts)]]
+        return [int_lists([[*ids, c.end_id] for ids in c.encode_all(texts)])]
 
     return per_batch(docs, text_col, [id_col], "ids array<int>", run)
 
@@ -258,8 +260,12 @@ def tokenized(docs: DataFrame, model_file: str, keep: list[str], text_col: str =
 
     def run(texts):
         c = codec(model_file)
-        ids = [[*x, c.end_id] for x in c.encode_all(texts)]
-        return [[len(x) for x in ids], ids, [c.library.decode(x) == t for x, t in zip(ids, texts)]]
+        rows, exact = [], []
+        for ids, t in zip(c.encode_all(texts), texts):
+            ids.append(c.end_id)
+            exact.append(c.library.decode(ids) == t)
+            rows.append(np.array(ids, np.int32))
+        return [[len(x) for x in rows], int_lists(rows), exact]
 
     return per_batch(docs, text_col, keep, "n_tokens bigint, ids array<int>, exact boolean", run)
 
