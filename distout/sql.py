@@ -28,7 +28,7 @@ def register(spark: SparkSession, sf_dir: str, names: list[str] | None = None, c
 
 
 def register_table_function(spark: SparkSession, name: str = "distance_outliers_local") -> None:
-    """``SELECT * FROM distance_outliers_local(TABLE t PARTITION BY part_id, r, k)`` over (part_id, role, id, c0, c1):
+    """``SELECT * FROM distance_outliers_local(TABLE t PARTITION BY (part_id), r, k)`` over (part_id, role, id, c0, c1):
     two-dimensional local detection of one routed part by the cell detector."""
     from pyspark.sql.functions import udtf
 
