@@ -12,16 +12,21 @@ from pyspark.sql import SparkSession
 _own: str | None = None
 
 
-def fresh_path(spark: SparkSession, label: str) -> str:
-    """A new path under ``spark.checkpoint.dir``; where that is unset (local tests), under a temporary folder."""
+def shared_dir(spark: SparkSession) -> str:
+    """``spark.checkpoint.dir``; where that is unset (local sessions only), a temporary folder."""
     global _own
     conf = spark.sparkContext.getConf()
-    base = conf.get("spark.checkpoint.dir")
-    if not base:
-        if not conf.get("spark.master", "local").startswith("local"):
-            raise ValueError("set spark.checkpoint.dir to a folder that all executors share")
-        if _own is None:
-            _own = tempfile.mkdtemp(prefix="distout-")
-            atexit.register(shutil.rmtree, _own, True)
-        base = f"file://{_own}"
-    return f"{base.rstrip('/')}/{label}-{uuid.uuid4().hex}"
+    base = conf.get("spark.checkpoint.dir") or spark.conf.get("spark.checkpoint.dir", None)
+    if base:
+        return base.rstrip("/")
+    if not conf.get("spark.master", "local").startswith("local"):
+        raise ValueError("set spark.checkpoint.dir to a folder that all executors share")
+    if _own is None:
+        _own = tempfile.mkdtemp(prefix="distout-")
+        atexit.register(shutil.rmtree, _own, True)
+    return f"file://{_own}"
+
+
+def fresh_path(spark: SparkSession, label: str) -> str:
+    """A new path in the shared folder."""
+    return f"{shared_dir(spark)}/{label}-{uuid.uuid4().hex}"
