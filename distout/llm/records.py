@@ -30,7 +30,9 @@ import struct
 import unicodedata
 import uuid
 import zlib
+from array import array
 from collections.abc import Iterator
+from contextlib import suppress
 from functools import lru_cache
 
 import numpy as np
@@ -42,7 +44,8 @@ from .common import fresh_path, materialize, slices, texts_of
 
 MAGIC = b"RIDX1"
 NULL_ID = -(1 << 63)
-MEMO_UNITS = 600_000
+#: Units a worker remembers; half as many are on trial, twice.
+MEMO_UNITS = 350_000
 
 
 def masked_crc(data: bytes) -> int:
@@ -81,7 +84,7 @@ def _ranges(chars: list[str]) -> str:
 
 
 class ByteBpe:
-    """Ids of whole texts by the tokenizers library, one call for all units not met lately.
+    """Ids of whole texts by the tokenizers library, its merge model being asked once for units met lately.
 
     The library merges inside pre-token units only, so units are cut here and remembered. The cut is
     the vocabulary's own (letters, numbers, other marks, white space) over Latin text and common
@@ -104,34 +107,62 @@ class ByteBpe:
         self.unit = re.compile(
             rf"'(?:[stmd]|re|ve|ll)| ?(?:[{letters}]+|[{numbers}]+|[^{space}{letters}{numbers}]+)|[{space}]+(?![^{space}])|[{space}]+"
         )
+        # The byte-level alphabet: printable Latin-1 bytes stand for themselves, the others follow from U+0100 on.
+        plain = [*range(33, 127), *range(161, 173), *range(174, 256)]
+        others = [b for b in range(256) if b not in plain]
+        self.alphabet = {b: chr(b) for b in plain} | {b: chr(256 + k) for k, b in enumerate(others)}
         self.odd = re.compile(f"[^{_ranges(self.PLAIN)}]")
         self.memo: dict[str, bytes] = {}
-        self.older: dict[str, bytes] = {}
+        self.trial: dict[str, bytes] = {}
+        self.trial_before: dict[str, bytes] = {}
         self.memo_units = memo_units
 
-    def _learn(self, fresh: list[str]) -> None:
-        for at in range(0, len(fresh), 50_000):
-            part = fresh[at : at + 50_000]
-            got = self.library.encode(part, is_pretokenized=True, add_special_tokens=False)
-            raw = np.array(got.ids, self.dtype).tobytes()
-            cuts = (np.searchsorted(np.array(got.word_ids), np.arange(len(part) + 1)) * self.dtype.itemsize).tolist()
-            self.memo.update((u, raw[a:b]) for u, a, b in zip(part, cuts, cuts[1:]))
+    def _encode_units(self, fresh: list[str]) -> dict[str, bytes]:
+        """By the library's own merge model. Units are already cut, so only its byte alphabet is left to apply."""
+        merge, alphabet = self.library.model.tokenize, self.alphabet
+        shown = [u.replace(" ", "\u0120") if u.isascii() and u.isprintable() else u.encode().decode("latin-1").translate(alphabet) for u in fresh]
+        code = "H" if self.dtype.itemsize == 2 else "I"
+        return {u: array(code, [t.id for t in merge(x)]).tobytes() for u, x in zip(fresh, shown)}
+
+    def _look_up(self, fresh: dict[str, int]) -> dict[str, bytes]:
+        """Ids of units (with their counts in this slice) that the memo lacks. What comes a second time is
+        remembered; what came once is on trial, in two generations."""
+        old, older = self.trial, self.trial_before
+        found = {u: old[u] for u in fresh.keys() & old.keys()}
+        found |= {u: older[u] for u in (fresh.keys() & older.keys()) - found.keys()}
+        self.memo |= found
+        made = self._encode_units([u for u in fresh if u not in found])
+        for u, ids in made.items():
+            (self.memo if fresh[u] > 1 else self.trial)[u] = ids
+        if len(self.trial) > self.memo_units // 2:
+            self.trial, self.trial_before = {}, self.trial
+        if len(self.memo) > self.memo_units:  # on trial again
+            self.memo, self.trial_before = {}, self.memo
+        return found | made
 
     def encode(self, texts: list[str]) -> list[bytes]:
         """Per text its ids as little-endian bytes of ``dtype``."""
-        cut = [None if self.odd.search(t) else self.unit.findall(t) for t in texts]
-        if len(self.memo) > self.memo_units:
-            self.memo, self.older = {}, self.memo
-        seen = set().union(*(c for c in cut if c)) - self.memo.keys()
-        back = seen & self.older.keys()
-        self.memo.update((u, self.older[u]) for u in back)
-        if seen:
-            self._learn(list(seen - back))
-        get = self.memo.__getitem__
-        return [
-            b"".join(map(get, c)) if c is not None else np.array(self.library.encode(t, add_special_tokens=False).ids, self.dtype).tobytes()
-            for t, c in zip(texts, cut)
-        ]
+        get = self.memo.get
+        out: list[list[bytes]] = []
+        fresh: dict[str, int] = {}
+        missing: list[tuple[list, int, str]] = []
+        for t in texts:
+            if self.odd.search(t):
+                out.append([np.array(self.library.encode(t, add_special_tokens=False).ids, self.dtype).tobytes()])
+                continue
+            units = self.unit.findall(t)
+            known = list(map(get, units))
+            out.append(known)
+            i = -1
+            with suppress(ValueError):  # none is left
+                while True:
+                    i = known.index(None, i + 1)
+                    missing.append((known, i, units[i]))
+                    fresh[units[i]] = fresh.get(units[i], 0) + 1
+        ids_of = self._look_up(fresh)
+        for known, i, u in missing:
+            known[i] = ids_of[u]
+        return list(map(b"".join, out))
 
 
 @lru_cache(maxsize=2)
