@@ -2,16 +2,15 @@
 
 from __future__ import annotations
 
-import atexit
-import shutil
-import tempfile
-import uuid
+import gc
 from collections.abc import Iterator
 
 import pyarrow as pa
 import pyarrow.compute as pc
 from pyspark.sql import DataFrame, SparkSession
 
+from ..sources.shared import fresh_path
+
 #: Raw bytes of text that a Python worker decodes at a time; bounds its memory whatever the batch holds.
 SLICE_BYTES = 2 << 20
 
@@ -20,28 +19,6 @@ def tables(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 
-def shared_dir(spark: SparkSession) -> str:
-    """The folder every executor sees: ``spark.checkpoint.dir``, or (tests only) a temporary one."""
-    conf = spark.sparkContext.getConf()
-    set_dir = conf.get("spark.checkpoint.dir") or spark.conf.get("spark.checkpoint.dir", None)
-    if set_dir:
-        return set_dir.rstrip("/")
-    if not conf.get("spark.master", "local").startswith("local"):
-        raise ValueError("set spark.checkpoint.dir to a folder that all executors share")
-    global _own
-    if _own is None:
-        _own = tempfile.mkdtemp(prefix="distout-shared-")
-        atexit.register(shutil.rmtree, _own, True)
-    return f"file://{_own}"
-
-
-_own: str | None = None
-
-
-def fresh_path(spark: SparkSession, label: str) -> str:
-    return f"{shared_dir(spark)}/{label}-{uuid.uuid4().hex}"
-
-
 def materialize(df: DataFrame, label: str) -> DataFrame:
     """Write ``df`` as Parquet in the shared folder and read it back: lineage is cut, no executor owns it."""
     spark = df.sparkSession
@@ -105,9 +82,27 @@ def per_batch(df: DataFrame, text_col: str, keep: list[str], out_schema: str, fn
     def run(batches):
         for batch in batches:
             for part in slices(batch, text_col):
-                columns = fn(texts_of(part, text_col))
+                gc.disable()  # a slice makes millions of strings and no cycles: collections only walk them
+                try:
+                    columns = fn(texts_of(part, text_col))
+                finally:
+                    gc.enable()
                 kept = [part.column(c).cast(arrow.field(i).type) for i, c in enumerate(keep)]
                 made = [c if isinstance(c, pa.Array) else pa.array(c, type=arrow.field(len(keep) + i).type) for i, c in enumerate(columns)]
                 yield pa.RecordBatch.from_arrays([*kept, *made], schema=arrow)
 
     return source.mapInArrow(run, schema)
+
+
+def with_computed(df: DataFrame, text_col: str, out_schema: str, fn) -> tuple[DataFrame, list[str]]:
+    """All columns of ``df`` under neutral names, and computed ones: no name of ``df`` can clash with them.
+
+    Returns the frame and, for :func:`restore`, the names to go back to.
+    """
+    names = df.columns
+    neutral = [f"_k{i}" for i in range(len(names))]
+    return per_batch(df.toDF(*neutral), neutral[names.index(text_col)], neutral, out_schema, fn), names
+
+
+def restore(df: DataFrame, names: list[str]) -> DataFrame:
+    return df.select([f"_k{i}" for i in range(len(names))]).toDF(*names)

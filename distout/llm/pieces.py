@@ -34,7 +34,7 @@ POSITION = (1 << 40) - 1
 #: Letters whose runs may be cut off from what stands beside them, if the vocabulary allows it.
 LATIN = "A-Za-z\u00c0-\u00d6\u00d8-\u00f6\u00f8-\u024f"
 #: Units in the younger of a worker's two memo generations; beyond it the older one is dropped.
-MEMO_UNITS = 200_000
+MEMO_UNITS = 300_000
 NORMAL, UNKNOWN, CONTROL, USER, UNUSED, BYTE = 1, 2, 3, 4, 5, 6
 
 
