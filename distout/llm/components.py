@@ -10,7 +10,13 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import materialize
+from .common import drop_path, fresh_path
+
+
+def _written(edges: DataFrame) -> tuple[DataFrame, str]:
+    path = fresh_path(edges.sparkSession, "links")
+    edges.write.parquet(path)
+    return edges.sparkSession.read.schema(edges.schema).parquet(path), path
 
 
 def _state(edges: DataFrame) -> tuple:
@@ -35,7 +41,7 @@ def components(links: DataFrame, a: str, b: str, max_rounds: int = 100) -> DataF
     Null ends and self-links are ignored; repeated links count once; no links give no rows.
     """
     edges = links.select(F.greatest(a, b).alias("u"), F.least(a, b).alias("v")).filter("u <> v").distinct()
-    edges = materialize(edges, "links")
+    edges, path = _written(edges)
     state = _state(edges)
     for _ in range(max_rounds):
         if not state[0]:
@@ -43,7 +49,9 @@ def components(links: DataFrame, a: str, b: str, max_rounds: int = 100) -> DataF
         both = edges.unionByName(edges.select(F.col("v").alias("u"), F.col("u").alias("v")))
         large = _to_minimum(both, keep_larger=True)
         small = _to_minimum(large.select(F.greatest("u", "v").alias("u"), F.least("u", "v").alias("v")), keep_larger=False)
-        edges = materialize(small, "links")
+        edges, new_path = _written(small)
+        drop_path(links.sparkSession, path)  # its reader has been replaced
+        path = new_path
         now = _state(edges)
         if now == state:
             break

@@ -21,7 +21,6 @@ an empty table on either side gives no hits; only ids and texts are read.
 
 from __future__ import annotations
 
-import hashlib
 import string
 from collections.abc import Iterator
 from dataclasses import dataclass
@@ -31,7 +30,7 @@ import numpy as np
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import per_batch
+from .common import per_batch, restore, with_computed
 
 WINDOW = 13
 BLOCK_BYTES = 16 << 20
@@ -181,12 +180,19 @@ def contamination(
     item_col: str = "item_id",
     item_text_col: str = "text",
     window: int = WINDOW,
-    keep: list[str] | None = None,
     block_bytes: int = BLOCK_BYTES,
 ) -> DataFrame:
-    """Per document: n_words, n_hit (words inside an occurrence of a window), the items that occur, and
-    the hit runs as word positions [start, end). ``keep`` lists further columns to pass through."""
-    context = docs.sparkSession.sparkContext
+    """Per document: id, n_words, n_hit (words inside an occurrence of a window), the items that occur, and
+    the hit runs as word positions [start, end)."""
+    return per_batch(docs, text_col, [id_col], FOUND, _matcher(test, item_col, item_text_col, window, block_bytes))
+
+
+FOUND = "n_words bigint, n_hit bigint, items array<string>, hit_runs array<struct<start:bigint,end:bigint>>"
+
+
+def _matcher(test: DataFrame, item_col: str, item_text_col: str, window: int, block_bytes: int):
+    """The function from a slice of texts to the columns of ``FOUND``."""
+    context = test.sparkSession.sparkContext
     shared = [_Shared(k, context.broadcast(b)) for k, b in enumerate(_blocks(test, item_col, item_text_col, block_bytes))]
 
     def run(texts):
@@ -222,8 +228,7 @@ def contamination(
             runs[d].append({"start": a - base, "end": b - base})
         return [n, n_hit, [sorted(x) for x in items], runs]
 
-    schema = "n_words bigint, n_hit bigint, items array<string>, hit_runs array<struct<start:bigint,end:bigint>>"
-    return per_batch(docs, text_col, keep or [id_col], schema, run)
+    return run
 
 
 class _Shared:
@@ -247,8 +252,8 @@ def is_contaminated(n_hit, n_words):
 
 def keep_clean(docs: DataFrame, test: DataFrame, text_col: str = "text") -> DataFrame:
     """``docs`` without contaminated rows. Same columns."""
-    found = contamination(docs, test, text_col=text_col, keep=docs.columns)
-    return found.filter(~is_contaminated("n_hit", "n_words")).select(docs.columns)
+    found, names = with_computed(docs, text_col, FOUND, _matcher(test, "item_id", "text", WINDOW, BLOCK_BYTES))
+    return restore(found.filter(~is_contaminated("n_hit", "n_words")), names)
 
 
 def contamination_digests(docs: DataFrame, test: DataFrame, window: int = WINDOW) -> DataFrame:

@@ -28,7 +28,7 @@ import numpy as np
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import per_batch
+from .common import per_batch, restore, with_computed
 
 #: Families of ISO 639-1 codes.
 FAMILIES = {
@@ -227,9 +227,8 @@ def identify(docs: DataFrame, model: LanguageModel, text_col: str = "text", keep
 def keep_identified(docs: DataFrame, model: LanguageModel, text_col: str = "text", least_score: float = LEAST_SCORE) -> DataFrame:
     """``docs`` without the rows whose language is undetermined or scored under ``least_score``. Same columns."""
     shared = docs.sparkSession.sparkContext.broadcast(model)
-    schema = "_lang_pred string, _score double"
-    found = per_batch(docs, text_col, docs.columns, schema, lambda texts: shared.value.predict(texts))
-    return found.filter((F.col("_lang_pred") != UNKNOWN) & (F.col("_score") >= least_score)).select(docs.columns)
+    found, names = with_computed(docs, text_col, "lang_pred string, score double", lambda texts: shared.value.predict(texts))
+    return restore(found.filter((F.col("lang_pred") != UNKNOWN) & (F.col("score") >= least_score)), names)
 
 
 def held_out(id_col: str, folds: int, fold: int):

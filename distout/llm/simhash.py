@@ -28,7 +28,7 @@ import xxhash
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import materialize, per_batch
+from .common import materialize, per_batch, restore, with_computed
 from .components import components
 
 SEED = 42
@@ -154,22 +154,21 @@ def near_duplicates(
 def keep_one(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """``docs`` with one row of each class: that of the least id. Same columns.
 
-    Rows are picked by id, so texts are not shuffled. Ids that are null or stand on several rows cannot
-    pick one; those rows are marked again and reduced to one per class (a class of null ids keeps one row).
+    Rows are picked by a semi-join on the id. Ids that are null or stand on several rows cannot pick one; those rows are marked again and reduced to one per class (a class of null ids keeps one row).
     """
     marked = materialize(fingerprints(docs, id_col, text_col), "fingerprints")
     of_fp = materialize(classes(marked, id_col), "classes")
-    ids = marked.groupBy(id_col).agg(F.count(F.lit(1)).alias("_rows"), F.min("fp").alias("fp"))
-    single = ids.filter((F.col("_rows") == 1) & F.col(id_col).isNotNull())
-    keep = single.join(of_fp, "fp").filter(F.col(id_col) == F.col("component_id")).select(id_col)
-    kept = docs.join(keep, id_col, "left_semi").select(docs.columns)
-    odd = materialize(ids.filter((F.col("_rows") > 1) | F.col(id_col).isNull()).select(F.col(id_col).alias("_id")), "odd-ids")
+    ids = marked.groupBy(F.col(id_col).alias("_id")).agg(F.count(F.lit(1)).alias("_rows"), F.min("fp").alias("fp"))
+    single = ids.filter("_rows = 1 and _id is not null")
+    keep = single.join(of_fp, "fp").filter("_id = component_id").select("_id")
+    kept = docs.join(keep, docs[id_col] == keep["_id"], "left_semi")
+    odd = materialize(ids.filter("_rows > 1 or _id is null").select("_id"), "odd-ids")
     if not odd.isEmpty():
-        rows = docs.join(odd, F.col(id_col).eqNullSafe(F.col("_id")), "left_semi")
-        again = per_batch(rows, text_col, docs.columns, "_fp bigint", lambda texts: [[fingerprint(t) for t in texts]])
-        again = again.join(of_fp.select(F.col("fp").alias("_fp"), F.col("root").alias("_root"), "component_id"), "_fp")
-        again = again.filter(F.col(id_col).eqNullSafe(F.col("component_id")))
-        kept = kept.unionByName(again.dropDuplicates(["_root"]).select(docs.columns))
+        rows = docs.join(odd, docs[id_col].eqNullSafe(odd["_id"]), "left_semi")
+        again, names = with_computed(rows, text_col, "fp bigint", lambda texts: [[fingerprint(t) for t in texts]])
+        own = F.col(f"_k{names.index(id_col)}")
+        again = again.join(of_fp, "fp").filter(own.eqNullSafe(F.col("component_id"))).dropDuplicates(["root"])
+        kept = kept.unionByName(restore(again, names))
     return kept
 
 
