@@ -134,18 +134,16 @@ class IndexShard:
             lists = sorted((self.positions[self.start[t] : self.start[t + 1]] for t in need), key=len)
             if not len(lists[0]):
                 continue
-            for p in lists[0]:
-                for lo in range(int(p) - span + 1, int(p) + 1):
-                    if all(np.searchsorted(x, lo) < np.searchsorted(x, lo + span) for x in lists) and self._one_document(lo, lo + span, lists):
+            for p in lists[0].tolist():
+                d = int(np.searchsorted(self.first, p, "right"))
+                begin, end = int(self.first[d - 1]), int(self.first[d])  # the match stays inside p's document
+                for lo in range(max(begin, p - span + 1), p + 1):
+                    if all(np.searchsorted(x, lo) < np.searchsorted(x, min(end, lo + span)) for x in lists):
                         rows.append(r)
-                        places.append(int(p))
+                        places.append(p)
                         break
         return np.array(rows, np.int64), np.array(places, np.int64)
 
-    def _one_document(self, lo: int, hi: int, lists) -> bool:
-        inside = [x[np.searchsorted(x, lo) : np.searchsorted(x, hi)] for x in lists]
-        return bool(set.intersection(*({int(np.searchsorted(self.first, p, "right")) for p in x} for x in inside)))
-
     def document(self, position: np.ndarray) -> np.ndarray:
         return np.searchsorted(self.first, position, "right") - 1
 

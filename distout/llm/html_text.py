@@ -177,10 +177,11 @@ def blocks(html: str) -> list[tuple[int, str]]:
 def repeated_tokens(streams: list[list[int]], min_run: int = MIN_RUN, min_pages: int = MIN_PAGES) -> np.ndarray:
     """Over the concatenated streams, True where a token lies in a substring of at least ``min_run`` tokens
     that occurs in ``min_pages`` distinct streams. Streams are parted by separators, not in the result."""
-    page = np.repeat(np.arange(len(streams)), [len(s) + 1 for s in streams])
+    sizes = np.array([len(s) + 1 for s in streams], np.int64)
+    page = np.repeat(np.arange(len(streams)), sizes)
     n = len(page)
     real = np.ones(n, bool)
-    real[np.cumsum([len(s) + 1 for s in streams]) - 1] = False
+    real[np.cumsum(sizes) - 1] = False
     if not real.any():
         return np.zeros(0, bool)
     rank = np.empty(n, np.int64)

@@ -76,14 +76,14 @@ def window_spans(s: str, window: int, bits: float) -> list[tuple[int, int]]:
     most = (log2(window) - bits) * window + 1e-9
     out: list[tuple[int, int]] = []
     for i, c in enumerate(s):
-        k = counts.get(c, 0)
-        counts[c] = k + 1
-        total += gain[k + 1] - gain[k]
         if i >= window:
             gone = s[i - window]
             k = counts[gone]
             counts[gone] = k - 1
             total += gain[k - 1] - gain[k]
+        k = counts.get(c, 0)
+        counts[c] = k + 1
+        total += gain[k + 1] - gain[k]
         if i >= window - 1 and total <= most:
             a = i - window + 1
             if out and a <= out[-1][1]:
