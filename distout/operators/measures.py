@@ -51,6 +51,12 @@ def points_per_part(routed: DataFrame) -> DataFrame:
     )
 
 
+def communication(routed: DataFrame) -> DataFrame:
+    """``rows, bytes`` that the one exchange moves (fixed-width rows: part, slot, role, id, coordinates, weight)."""
+    width = 8 * (2 + sum(c[0] == "c" and c[1:].isdigit() for c in routed.columns)) + 9
+    return routed.agg(F.count(F.lit(1)).alias("rows"), (F.count(F.lit(1)) * width).alias("bytes"))
+
+
 def part_stats(found: DataFrame) -> DataFrame:
     """Counter rows of a detection run (see ``detect_partitioned``)."""
     return found.filter("kind = 'stat'").select("part_id", "slot", "algo", "n_core", "n_support", "comparisons", "indexed", "pruned_in", "pruned_out", "undecided", "seconds")

@@ -50,8 +50,26 @@ def route(points: DataFrame, plan: PartitionPlan, r: float, support: str = "box"
             F.filter("cands", inside), lambda c: F.struct(c["part_id"].alias("part_id"), c["slot"].alias("slot"), F.lit(SUPPORT).cast("byte").alias("role"))
         )
         targets = F.concat(F.array(core), helped)
+    shards = {x.part_id: x.shards for x in plan.parts if x.shards > 1}
     keyed = points.select("id", *names, "weight", plan.grid.bucket_id().alias("bucket_id")).join(F.broadcast(table), "bucket_id")
-    return keyed.select(F.explode(targets).alias("_to"), "id", *names, "weight").select("_to.*", "id", *names, "weight")
+    out = keyed.select(F.explode(targets).alias("_to"), "id", *names, "weight").select("_to.*", "id", *names, "weight")
+    return _shared_out(out, plan, shards) if shards else out
+
+
+def _shared_out(routed: DataFrame, plan: PartitionPlan, shards: dict[int, int]) -> DataFrame:
+    """Rows of heavy parts once per share: core in the share of their id, support in the others. A share's part id
+    is the part's plus a multiple of the number of parts; shares go to successive slots."""
+    known = F.create_map(*[F.lit(x) for pair in shards.items() for x in pair])
+    n = F.coalesce(F.element_at(known, F.col("part_id")), F.lit(1))
+    each = routed.withColumn("_n", n).withColumn("_j", F.explode(F.sequence(F.lit(0), n - 1)))
+    mine = F.col("_j") == F.pmod(F.xxhash64("id"), F.col("_n"))
+    role = F.when(mine, F.col("role")).otherwise(F.lit(SUPPORT).cast("byte"))
+    return each.select(
+        (F.col("part_id") + F.col("_j") * len(plan)).cast("int").alias("part_id"),
+        F.pmod(F.col("slot") + F.col("_j"), F.lit(plan.slots)).cast("int").alias("slot"),
+        role.alias("role"),
+        *[c for c in routed.columns if c not in ("part_id", "slot", "role")],
+    )
 
 
 def route_core(points: DataFrame, plan: PartitionPlan) -> DataFrame:

@@ -61,6 +61,7 @@ def detect_partitioned(
     """
     names = coordinates(routed.columns)
     algo = {x.part_id: x.algo for x in plan.parts}
+    n_parts = len(plan)  # shares of heavy parts count on from there
     kernels = {a: (detectors or DETECTORS)[a][0] for a in set(algo.values())}
     from pyspark.sql.pandas.types import to_arrow_schema
 
@@ -79,7 +80,7 @@ def detect_partitioned(
             xs = np.stack([table.column(c).to_numpy() for c in names], axis=1)
             ws = table.column("weight").to_numpy()
             n_core = int((role == 0).sum())
-            got = kernels[algo[part]](xs, ws, n_core, p, seed=(seed * 1_000_003 + part) & 0x7FFFFFFF, fallback=fallback, exact=exact)
+            got = kernels[algo[part % n_parts]](xs, ws, n_core, p, seed=(seed * 1_000_003 + part) & 0x7FFFFFFF, fallback=fallback, exact=exact)
             show = np.arange(n_core) if want == "all" else np.flatnonzero(got.outlier)
             c = got.counters
             stats = [int(ws[:n_core].sum()), int(ws[n_core:].sum()), c.comparisons, c.indexed, c.pruned_in, c.pruned_out, c.undecided]
@@ -91,7 +92,7 @@ def detect_partitioned(
                 "id": [None, *table.column("id").to_numpy()[show].tolist()],
                 "weight": [None, *ws[show].tolist()],
                 "local_n": [None, *got.count[show].tolist()],
-                "algo": [algo[part]] * (n + 1),
+                "algo": [algo[part % n_parts]] * (n + 1),
                 "seconds": [time.perf_counter() - began] + [None] * n,
             }
             columns |= {x: [None, *xs[show, i].tolist()] for i, x in enumerate(names)}
@@ -124,3 +125,21 @@ def detect(points: DataFrame, p: OutlierParams, cfg: PlanConfig = PlanConfig(),
 def detecting(p: OutlierParams, **cfg):
     """For ``points.transform(detecting(p, strategy=...))``."""
     return lambda points: detect(points, p, PlanConfig(**cfg))
+
+
+def detect_grouped(routed: DataFrame, plan: PartitionPlan, p: OutlierParams, fallback: str = "ring", seed: int = 1) -> DataFrame:
+    """The simple variant: one pandas group per part, no slots. ``id, c.., weight`` of the outliers."""
+    names = coordinates(routed.columns)
+    algo = {x.part_id: x.algo for x in plan.parts}
+    n_parts = len(plan)
+    kernels = {a: DETECTORS[a][0] for a in set(algo.values())}
+
+    def run(part):
+        part = part.sort_values(["role", "id"])
+        number = int(part.part_id.iloc[0])
+        n_core = int((part.role == 0).sum())
+        xs, ws = part[names].to_numpy(), part.weight.to_numpy()
+        got = kernels[algo[number % n_parts]](xs, ws, n_core, p, seed=(seed * 1_000_003 + number) & 0x7FFFFFFF, fallback=fallback)
+        return part.iloc[:n_core][got.outlier][["id", *names, "weight"]]
+
+    return routed.groupBy("part_id").applyInPandas(run, routed.select("id", *names, "weight").schema)

@@ -106,6 +106,14 @@ def bucket_stats(points: DataFrame, grid: BucketGrid) -> DataFrame:
     return points.groupBy(grid.bucket_id().alias("bucket_id")).agg(F.sum("weight").alias("n"))
 
 
+def region_summaries(routed_core: DataFrame) -> DataFrame:
+    """``part_id, n, lo, hi``: points and corners of every part's core, by built-in aggregates."""
+    names = coordinates(routed_core.columns)
+    return routed_core.groupBy("part_id").agg(
+        F.sum("weight").alias("n"), F.array(*[F.min(c) for c in names]).alias("lo"), F.array(*[F.max(c) for c in names]).alias("hi")
+    )
+
+
 def collect_counts(stats: DataFrame, grid: BucketGrid, rate: float = 1.0) -> np.ndarray:
     """Dense count grid on the driver (at most MAX_BUCKETS values), scaled from the sample; empty buckets are zero."""
     out = np.zeros(grid.size)

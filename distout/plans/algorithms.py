@@ -46,6 +46,11 @@ def assign_algorithms(
     return plan.with_parts(parts)
 
 
+def shard_heavy(plan: PartitionPlan, t_max: float) -> PartitionPlan:
+    """Shares for the parts that hold more than ``t_max`` points although their buckets can't be cut further."""
+    return plan.with_parts([replace(x, shards=max(1, math.ceil(x.n / t_max))) for x in plan.parts])
+
+
 def assign_slots(plan: PartitionPlan, slots: int, how: str = "lpt") -> PartitionPlan:
     placed = allocate([x.cost for x in plan.parts], slots, how)
     return plan.with_parts([replace(x, slot=s) for x, s in zip(plan.parts, placed)], slots=slots)
@@ -151,6 +156,9 @@ def make_plan(points: DataFrame, p: OutlierParams, cfg: PlanConfig = PlanConfig(
         rate = cfg.rate if cfg.rate is not None else 1.0 if box.n < 1_000_000 else 0.005
         sample = stats.sample_points(points, rate, cfg.seed, cfg.sample_how)
         counts = stats.collect_counts(stats.bucket_stats(sample, grid), grid, rate)
+        while counts.max() > cfg.t_max and grid.size * 2**d <= stats.MAX_BUCKETS and min(grid.width) > 2 * p.r:
+            grid = stats.bucket_grid(box, [2 * s for s in grid.shape], dims)  # a bucket alone is too heavy
+            counts = stats.collect_counts(stats.bucket_stats(sample, grid), grid, rate)
         if cfg.strategy == "equi_count":
             plan = partition.equal_count(grid, counts, cfg.m)
         elif cfg.strategy == "equi_count_strips":
@@ -168,5 +176,5 @@ def make_plan(points: DataFrame, p: OutlierParams, cfg: PlanConfig = PlanConfig(
     # cell blocks are hopeless in many dimensions: scan only
     chooser = ("scan" if len(names) > 4 else cfg.chooser) if multi else cfg.detector
     plan = assign_algorithms(plan, p, chooser, fallback=cfg.fallback)
-    plan = assign_slots(plan, cfg.slots, cfg.allocation)
+    plan = assign_slots(shard_heavy(plan, cfg.t_max), cfg.slots, cfg.allocation)
     return replace(plan, name=cfg.strategy, seconds=time.perf_counter() - began)

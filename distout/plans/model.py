@@ -17,7 +17,8 @@ MAX_LOOKUP = 2_000_000
 
 @dataclass(frozen=True)
 class Part:
-    """A box of buckets ``blo <= b < bhi``."""
+    """A box of buckets ``blo <= b < bhi``. With ``shards`` > 1 its core points are judged in so many shares, each
+    against all its points."""
 
     part_id: int
     blo: tuple[int, ...]
@@ -26,6 +27,7 @@ class Part:
     algo: str = "scan"
     cost: float = 0.0
     slot: int = 0
+    shards: int = 1
 
 
 @dataclass(frozen=True)
@@ -100,14 +102,14 @@ class PartitionPlan:
 
     def to_json(self) -> str:
         grid = {"dims": self.grid.dims, "lo": self.grid.lo, "width": self.grid.width, "shape": self.grid.shape}
-        parts = [[p.part_id, p.blo, p.bhi, p.n, p.algo, p.cost, p.slot] for p in self.parts]
+        parts = [[p.part_id, p.blo, p.bhi, p.n, p.algo, p.cost, p.slot, p.shards] for p in self.parts]
         return json.dumps({"grid": grid, "parts": parts, "slots": self.slots, "name": self.name})
 
     @staticmethod
     def from_json(text: str) -> PartitionPlan:
         x = json.loads(text)
         grid = BucketGrid(*(tuple(x["grid"][k]) for k in ("dims", "lo", "width", "shape")))
-        parts = tuple(Part(i, tuple(a), tuple(b), n, algo, cost, slot) for i, a, b, n, algo, cost, slot in x["parts"])
+        parts = tuple(Part(i, tuple(a), tuple(b), *rest) for i, a, b, *rest in x["parts"])
         return PartitionPlan(grid, parts, x["slots"], x["name"])
 
 

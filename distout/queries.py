@@ -5,17 +5,16 @@ from __future__ import annotations
 from collections.abc import Callable
 from itertools import product
 
-from pyspark.sql import DataFrame, SparkSession, Window
+from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from .functions import cost as cm
 from .functions.geometry import SHRINK, ball_volume, cell_side, wide_layers
 from .operators import measures, neighbours, relational, stats
 from .operators.route import route, route_core, route_support
-from .operators.single_pass import detect, detect_partitioned, single_pass
+from .operators.single_pass import detect, detect_partitioned
 from .operators.two_pass import candidates, two_pass
 from .operators.windowed import random_partition_outliers, windowed_outliers
-from .params import OutlierParams
 from .plans import partition
 from .plans.algorithms import PlanConfig, make_plan, plan_space_size
 from .sources import points as pt

@@ -218,3 +218,8 @@ def model_check(spark: SparkSession, sf_dir: str) -> DataFrame:
         n = 10000.0
         rows.append((a, cm.regime(n, a, p), got["comparisons"], cm.scan_cost(n, a, p), cm.scan_cost(n, a, p, capped=True), got["outliers"]))
     return spark.createDataFrame(rows, "area double, regime string, comparisons double, model double, capped double, outliers double")
+
+
+def report(rows: DataFrame, measure: str) -> DataFrame:
+    """One measure as a table: dataset and detector by strategy."""
+    return rows.filter(F.col("measure") == measure).groupBy("workload", "dataset", "detector").pivot("strategy").agg(F.first("value"))

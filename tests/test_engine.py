@@ -302,3 +302,29 @@ def test_workload_trends(spark):
     assert work["ev_segment4", "equi_cost"] < work["ev_segment4", "equi_count"] < work["ev_segment4", "equi_width"]
     out = rows[rows.measure == "outliers"].groupby("dataset").value.unique()
     assert {k: list(v) for k, v in out.items()} == {"ev_segment1": [0], "ev_segment2": [0], "ev_segment3": [1], "ev_segment4": [445]}
+
+
+def test_heavy_parts_are_shared_out(ev, truth):
+    plan = make_plan(ev, P, PlanConfig("equi_width", "cell", m=4, t_max=900))
+    assert max(x.shards for x in plan.parts) > 1
+    routed = route(ev, plan, 10.0)
+    assert routed.filter("role = 0").count() == 10_000
+    assert ids(single_pass(ev, plan, P)) == truth
+
+
+def test_grouped_variant_and_summaries(ev, truth):
+    from distout.operators.single_pass import detect_grouped
+
+    plan = make_plan(ev, P)
+    assert ids(detect_grouped(route(ev, plan, 10.0), plan, P)) == truth
+    rows = stats.region_summaries(route_core(ev, plan)).collect()
+    assert sum(r.n for r in rows) == 10_000
+    got = measures.communication(route_core(ev, plan)).first()
+    assert (got["rows"], got["bytes"]) == (10_000, 10_000 * 41)
+
+
+def test_report(spark):
+    from distout.workloads import SCHEMA, report
+
+    rows = spark.createDataFrame([("w", "d", s, "scan", "work", v) for s, v in (("a", 1.0), ("b", 2.0))], SCHEMA)
+    assert report(rows, "work").first().asDict() == {"workload": "w", "dataset": "d", "detector": "scan", "a": 1.0, "b": 2.0}
