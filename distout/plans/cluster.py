@@ -3,13 +3,14 @@
 from __future__ import annotations
 
 from dataclasses import dataclass, field
-from itertools import count
+from itertools import count, product
 
 import numpy as np
 
 from ..functions import cost as cm
 from ..operators.stats import BucketGrid
 from ..params import OutlierParams
+from . import partition
 from .model import Part, PartitionPlan
 
 FAN_OUT = 16
@@ -93,8 +94,8 @@ class RegionTree:
         self.serial = count()
         self.merges = 0
 
-    def search(self, lo, hi) -> tuple[list[int], _Node]:
-        """Regions that overlap or touch a box (by id), and the lowest node that needs least enlargement."""
+    def search(self, lo, hi) -> tuple[list[int], _Node | None]:
+        """Regions that overlap or touch a box (by id); if there are none, the lowest node that needs least enlargement."""
         found, stack = [], [self.root]
         while stack:
             node = stack.pop()
@@ -104,10 +105,12 @@ class RegionTree:
                         found.append(c)
                 elif all(x <= d and e <= y for x, y, e, d in zip(c.lo, c.hi, lo, hi)):
                     stack.append(c)
+        if found:
+            return sorted(found), None
         node = self.root
         while not node.lowest:
             node = min(node.children, key=lambda c: (self._growth(c, lo, hi), self._volume(c.lo, c.hi)))
-        return sorted(found), node
+        return [], node
 
     def absorb(self, region: RegionSummary) -> int:
         """Merge a region with the neighbour of closest density for as long as one fits, then store it."""
@@ -224,6 +227,28 @@ def z_order(index: tuple[int, ...], bits: int = 20) -> int:
     return out
 
 
+#: Grids of more buckets start from uniform tiles instead of single buckets.
+TILE_ABOVE = 65_536
+
+
+def uniform_tiles(counts: np.ndarray, codes: np.ndarray, t_max: float) -> list[tuple[tuple[int, ...], tuple[int, ...]]]:
+    """Boxes of buckets with one code and fewer than ``t_max`` points: halve every side until that holds."""
+    sums = partition.prefix_sums(counts)
+    each = [partition.prefix_sums((codes == c).astype(float)) for c in np.unique(codes)]
+    out, todo = [], [((0,) * counts.ndim, counts.shape)]
+    while todo:
+        lo, hi = todo.pop()
+        area = 1
+        for a, b in zip(lo, hi):
+            area *= b - a
+        if area == 1 or (partition.box_sum(sums, lo, hi) < t_max and any(partition.box_sum(x, lo, hi) == area for x in each)):
+            out.append((lo, hi))
+            continue
+        halves = [[(a, (a + b + 1) // 2), ((a + b + 1) // 2, b)] if b - a > 1 else [(a, b)] for a, b in zip(lo, hi)]
+        todo += [(tuple(x[0] for x in pick), tuple(x[1] for x in pick)) for pick in product(*halves)]
+    return sorted(out)
+
+
 def density_cluster(
     grid: BucketGrid,
     counts: np.ndarray,
@@ -239,11 +264,18 @@ def density_cluster(
         dense, sparse = cm.density_bounds(p, grid.d)
         t_diff = {"absolute": (dense - sparse) / 2, "log": 1.0, "regime": 1.0}[scale]
     tree = RegionTree(DensityScale(scale, t_diff, p), t_max)
-    indices = list(np.ndindex(*grid.shape))
+    if grid.size > TILE_ABOVE:
+        names = {"sparse": 0, "middle": 1, "dense": 2}
+        of_count = {n: names[cm.regime(n, grid.bucket_volume, p, grid.d)] for n in np.unique(counts).tolist()}
+        codes = np.array([of_count[n] for n in counts.reshape(-1).tolist()]).reshape(counts.shape)
+        boxes = uniform_tiles(counts, codes, t_max)
+    else:
+        boxes = [(b, tuple(x + 1 for x in b)) for b in np.ndindex(*grid.shape)]
     if order == "z":
-        indices.sort(key=z_order)
-    for b in indices:
-        tree.absorb(RegionSummary(float(counts[b]), b, tuple(x + 1 for x in b), grid.bucket_volume))
+        boxes.sort(key=lambda box: z_order(box[0]))
+    sums = partition.prefix_sums(counts)
+    for lo, hi in boxes:
+        tree.absorb(RegionSummary(partition.box_sum(sums, lo, hi), lo, hi, grid.bucket_volume))
     regions = sorted(tree.regions.values(), key=lambda x: x.lo)
     parts = tuple(Part(i, x.lo, x.hi, x.n) for i, x in enumerate(regions))
     return PartitionPlan(grid, parts, name="density_cluster", notes={"merges": tree.merges})

@@ -168,3 +168,14 @@ def test_plan_json_and_coverage_errors():
     with pytest.raises(ValueError):
         plan.with_parts([*plan.parts, Part(9, (0, 0), (1, 1))]).owner()
     assert PlanConfig().strategy == "multi_tactic"
+
+
+def test_large_grids_start_from_tiles():
+    rng = np.random.default_rng(4)
+    counts = np.zeros((300, 300))
+    counts[40:200, 60:220] = rng.poisson(40, (160, 160))
+    counts[210:260, 10:50] = rng.poisson(4, (50, 40))
+    grid = _grid((300, 300))
+    plan = density_cluster(grid, counts, P, t_max=400_000)
+    _check(plan, counts)
+    assert len(plan) < 3000
