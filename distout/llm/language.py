@@ -15,7 +15,8 @@ Families come from a table of language codes; a code not listed is a family of i
 
 Edges: null texts and texts without a letter are ``und`` with score 0; ties go to the first language
 in alphabetical order; repeated rows get equal results; very long texts count whole; an empty table
-gives an empty table; one learned language is predicted for all; no labelled row raises.
+gives an empty table; one learned language is predicted for all; without a labelled row everything is
+``und``.
 """
 
 from __future__ import annotations
@@ -120,7 +121,7 @@ class LanguageModel:
     def predict(self, texts: list[str]) -> tuple[list[str], list[float]]:
         langs, scores = [UNKNOWN] * len(texts), [0.0] * len(texts)
         which = [i for i, t in enumerate(texts) if _LETTER.search(t)]
-        if not which:
+        if not which or not self.languages:
             return langs, scores
         m = self.margins([texts[i] for i in which])
         nf = len(self.families)
@@ -167,7 +168,7 @@ def _machine(x: np.ndarray, y: np.ndarray) -> tuple[np.ndarray, float]:
 
 def fit(labels: list[str], features: list[tuple[np.ndarray, np.ndarray]]) -> LanguageModel:
     if not labels:
-        raise ValueError("no labelled row to learn from")
+        return LanguageModel([], [], np.zeros((DIMS, 0)), np.zeros(0), [])
     order = sorted(range(len(labels)), key=lambda i: (labels[i], len(features[i][0]), features[i][0].tobytes(), features[i][1].tobytes()))
     labels = [labels[i] for i in order]
     x = np.zeros((len(labels), DIMS), np.float32)

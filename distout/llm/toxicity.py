@@ -15,7 +15,8 @@ Scoring works on slices of texts: distinct words are embedded once, their input
 are gathered step by step, and windows run in blocks, so memory is bounded whatever a text's length.
 
 Edges: null texts and texts without a word get the score of an empty window; repeated rows get equal scores (a repeated text in a slice
-is scored once); an empty table gives an empty table; no labelled row, or one class only, raises.
+is scored once); an empty table gives an empty table; where the labelled rows are none or of one class, all
+texts score the smoothed share of toxic ones, (toxic + 1) / (rows + 2).
 """
 
 from __future__ import annotations
@@ -243,12 +244,22 @@ def _fresh(lists: list[list[bytes]], seed: int) -> Network:
     return Network({w: k + 1 for k, w in enumerate(common)}, p)
 
 
-def fit(texts: list[str], labels: list[int], seed: int = 7) -> Network:
+@dataclass
+class Prior:
+    """Stands in for a network where there is nothing to learn from."""
+
+    value: float
+
+    def score(self, texts: list[str]) -> list[float]:
+        return [self.value] * len(texts)
+
+
+def fit(texts: list[str], labels: list[int], seed: int = 7) -> Network | Prior:
     """Multiple-instance training on whole texts with 0/1 labels (order does not matter)."""
     rows = sorted(set(zip(texts, labels)))
     texts, y = [t for t, _ in rows], np.array([v for _, v in rows], np.float32)
     if len(set(y.tolist())) < 2:
-        raise ValueError("labelled rows of both classes are needed")
+        return Prior((float(y.sum()) + 1) / (len(y) + 2))
     lists = [words(t) for t in texts]
     net = _fresh(lists, seed)
     rng = np.random.default_rng(seed)
@@ -306,14 +317,14 @@ def fit(texts: list[str], labels: list[int], seed: int = 7) -> Network:
     return net
 
 
-def train(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col: str = "text", label_col: str = "toxic", sample_rows: int = SAMPLE_ROWS) -> Network:
+def train(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col: str = "text", label_col: str = "toxic", sample_rows: int = SAMPLE_ROWS) -> Network | Prior:
     """Learn from the labelled rows (a hash sample of about ``sample_rows`` a class)."""
     known = labels.filter(F.col(label_col).isin(0, 1) & F.col(id_col).isNotNull()).select(id_col, F.col(label_col).alias("_label")).distinct()
     sizes = {r["_label"]: r["n"] for r in known.groupBy("_label").agg(F.count(F.lit(1)).alias("n")).collect()}
     share = F.pmod(F.xxhash64(id_col), F.lit(1 << 30))
     most = {k: int(min(1.0, sample_rows / n) * (1 << 30)) for k, n in sizes.items()}
     if len(most) < 2:
-        raise ValueError("labelled rows of both classes are needed")
+        return Prior((sizes.get(1, 0) + 1) / (sum(sizes.values()) + 2))
     sample = known.filter(share < F.when(F.col("_label") == 1, F.lit(most[1])).otherwise(F.lit(most[0])))
     # the sample has about 2 * sample_rows ids, whatever the size of the tables
     rows = docs.select(id_col, F.coalesce(text_col, F.lit("")).alias("_text")).join(F.broadcast(sample), id_col).select("_text", "_label")
@@ -324,7 +335,7 @@ def train(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col:
     return fit(texts, y)
 
 
-def score_texts(docs: DataFrame, net: Network, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+def score_texts(docs: DataFrame, net: Network | Prior, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """``id_col, score`` of every whole text."""
     shared = docs.sparkSession.sparkContext.broadcast(net)
     return per_batch(docs, text_col, [id_col], "score double", lambda texts: [shared.value.score(texts)])

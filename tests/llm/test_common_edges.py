@@ -109,3 +109,21 @@ def test_pipeline_steps_keep_columns_and_rows(docs, model):
     test = docs.sparkSession.createDataFrame([("b1", "the cat sat on the mat")], "item_id string, text string")
     clean = decontaminate.keep_clean(docs, test)
     assert clean.columns == docs.columns and 1 not in {r["doc_id"] for r in clean.collect()}
+
+
+def test_all_queries_on_empty_and_odd_tables(spark, docs, tmp_path):
+    import corpus_pipeline
+    from distout.llm.queries import QUERIES
+
+    plain = docs.select("doc_id", "text", "lang", "source", "n_chars")
+    schemas = {"benchmark": "item_id long, text string", "labels": "doc_id long, quality int, toxic int", "pages": "page_id long, url string, html string"}
+    for name, table in (("empty", plain.limit(0)), ("odd", plain)):
+        sf = str(tmp_path / name)
+        table.write.parquet(f"{sf}/documents.parquet")
+        for t, schema in schemas.items():
+            spark.createDataFrame([], schema).write.parquet(f"{sf}/{t}.parquet")
+        for q, run in QUERIES.items():
+            rows = run(spark, sf).count()
+            assert rows == (0 if name == "empty" or q == "op5_html_text" else len(ROWS)), q
+        # rows without a letter go; copies 1/4 and the twice written 9 are one each
+        assert corpus_pipeline.run(spark, sf).count() == (0 if name == "empty" else 6)

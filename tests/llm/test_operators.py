@@ -204,8 +204,8 @@ def test_one_language_and_no_label(spark):
     schema = "doc_id long, text string, lang string"
     one = spark.createDataFrame([(i, f"hello world {i}", "en") for i in range(5)], schema)
     assert {r.lang_pred for r in language.identify(one, language.train(one)).collect()} == {"en"}
-    with pytest.raises(ValueError, match="no labelled row"):
-        language.train(spark.createDataFrame([(1, "x", None)], schema))
+    none = language.train(spark.createDataFrame([(1, "x", None)], schema))
+    assert {(r.lang_pred, r.score) for r in language.identify(one, none).collect()} == {("und", 0.0)}
     assert language.family_of("de") == language.family_of("en") == "germanic" and language.family_of("eu") == "eu"
 
 
@@ -353,9 +353,11 @@ def test_windows_cover_every_word():
     assert (np.bincount(text) >= 1).all()
 
 
-def test_one_class_raises():
-    with pytest.raises(ValueError, match="both classes"):
-        toxicity.fit(["a", "b"], [1, 1])
+def test_one_class_or_no_label_gives_the_share(spark):
+    assert toxicity.fit(["a", "b"], [1, 1]).score(["x", ""]) == [0.75, 0.75]
+    docs = spark.createDataFrame([(1, "a")], "doc_id long, text string")
+    labels = spark.createDataFrame([], "doc_id long, quality int, toxic int")
+    assert [r.score for r in toxicity.toxicity(docs, labels).collect()] == [0.5]
 
 
 def test_batches_do_not_change_scores():
