@@ -15,6 +15,7 @@ from pyspark.sql import functions as F
 from ..functions.geometry import coordinates
 from ..operators.windowed import windowed_outliers
 from ..params import OutlierParams
+from ..sources.shared import path_exists
 
 
 @dataclass(frozen=True)
@@ -33,13 +34,18 @@ def window_of(hours: float):
 def stream_outliers(points: DataFrame, p: OutlierParams, folder: str, cfg: WindowConfig = WindowConfig()) -> DataFrame:
     """Run a bounded stream of canonical points (c0: event time in hours) to its end; returns ``w, id``.
 
-    ``folder`` (shared by all executors) holds the buffered windows, the results and the checkpoint.
+    ``folder`` (shared by all executors) holds the buffered windows, the results, the list of judged windows
+    and the checkpoint: a query started again on the same folder goes on where the last one stopped.
     """
     spark = points.sparkSession
     names = coordinates(points.columns)
-    buffer, results = f"{folder}/buffer", f"{folder}/results"
+    buffer, results, judged = f"{folder}/buffer", f"{folder}/results", f"{folder}/judged"
     closed: set[int] = set()
+    if path_exists(spark, judged):
+        closed.update(int(r[0]) for r in spark.read.parquet(judged).select("w").collect())
     greatest = [float("-inf")]
+    if path_exists(spark, buffer):
+        greatest[0] = spark.read.parquet(buffer).agg(F.max("c0")).first()[0]
 
     def judge(until: float) -> None:
         rows = spark.read.parquet(buffer)
@@ -47,11 +53,16 @@ def stream_outliers(points: DataFrame, p: OutlierParams, folder: str, cfg: Windo
         fresh = sorted(set(done) - closed)
         if fresh:
             windowed_outliers(rows.filter(F.col("w").isin(fresh)), p).write.mode("overwrite").parquet(f"{results}/upto={fresh[-1]}")
+            spark.createDataFrame([(x,) for x in fresh], "w bigint").write.mode("overwrite").parquet(f"{judged}/upto={fresh[-1]}")
             closed.update(fresh)
 
     def batch(rows: DataFrame, number: int) -> None:
         late = F.col("w").isin(sorted(closed)) if closed else F.lit(False)
-        rows = rows.select("id", *names, "weight", window_of(cfg.hours).alias("w")).filter(~late)
+        rows = rows.select("id", *names, "weight", window_of(cfg.hours).alias("w"))
+        if closed:
+            missed = rows.filter(late).agg(F.count(F.lit(1)).alias("late"))
+            missed.write.mode("overwrite").parquet(f"{folder}/late/batch={number}")
+        rows = rows.filter(~late)
         rows.write.mode("overwrite").parquet(f"{buffer}/batch={number}")
         last = rows.agg(F.max("c0")).first()[0]
         if last is not None:
@@ -67,6 +78,13 @@ def stream_outliers(points: DataFrame, p: OutlierParams, folder: str, cfg: Windo
     return spark.read.parquet(results).select("w", "id")
 
 
+def late_rows(spark: SparkSession, folder: str) -> int:
+    """Rows that came after their window was judged."""
+    if not path_exists(spark, f"{folder}/late"):
+        return 0
+    return spark.read.parquet(f"{folder}/late").agg(F.sum("late")).first()[0] or 0
+
+
 def drift(events: DataFrame, ts: str, bucket, window: str = "1 day", delay: str = "1 hour") -> DataFrame:
     """Streaming bucket histogram per window, for deciding when to plan anew: ``window, bucket_id, n``."""
     return events.withWatermark(ts, delay).groupBy(F.window(ts, window), bucket.alias("bucket_id")).agg(F.count(F.lit(1)).alias("n"))

@@ -234,6 +234,24 @@ def test_stream_equals_batch(spark, tmp_path):
     got = {tuple(r) for r in stream_outliers(event_stream(spark, sf), p, f"file://{tmp_path}/s").collect()}
     batch = windowed_outliers(pt.load(spark, sf, "ev").withColumn("w", window_of(24.0)), p)
     assert got == {tuple(r) for r in batch.collect()} and got
+    # started again on the same folder: nothing is judged twice, nothing is lost
+    again = stream_outliers(event_stream(spark, sf), p, f"file://{tmp_path}/s").collect()
+    assert sorted(tuple(r) for r in again) == sorted(got)
+
+
+def test_late_rows_are_counted(spark, tmp_path):
+    from distout.streaming.windows import WindowConfig, late_rows, stream_outliers
+
+    src = str(tmp_path / "in")
+    rows = [(0, 1.0, 1.0, 1), (1, 30.0, 1.0, 1)]
+    schema = "id long, c0 double, c1 double, weight long"
+    cfg = WindowConfig(flush=False)
+    for n, part in enumerate((rows, [(2, 2.0, 1.0, 1), (3, 60.0, 1.0, 1)])):
+        spark.createDataFrame(part, schema).coalesce(1).write.mode("append").parquet(src)
+        got = stream_outliers(spark.readStream.schema(schema).parquet(src), OutlierParams(5.0, 1), f"file://{tmp_path}/late", cfg)
+        # row 2 belongs to a window that was judged already
+        assert sorted(tuple(r) for r in got.collect()) == ([(0, 0)] if n == 0 else [(0, 0), (1, 1)])
+    assert late_rows(spark, f"file://{tmp_path}/late") == 1
 
 
 def test_drift_histogram_streams(spark):
