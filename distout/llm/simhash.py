@@ -85,18 +85,21 @@ def _segment(fp: Column, s: int) -> Column:
     return fp.bitwiseAND(F.lit(_LOW)) if s == 0 else F.shiftrightunsigned(fp, 32)
 
 
-def _flips(s: int, most: int) -> str:
-    """SQL array of all masks with at most ``most`` bits in segment ``s``."""
-    masks = [sum(1 << i for i in c) for n in range(most + 1) for c in combinations(range(32 * s, 32 * s + 32), n)]
+def _flips(s: int, least: int, most: int) -> str:
+    """SQL array of all masks with ``least`` to ``most`` bits, all of them in segment ``s``."""
+    masks = [sum(1 << i for i in c) for n in range(least, most + 1) for c in combinations(range(32 * s, 32 * s + 32), n)]
     return f"array({','.join(f'{m - (1 << 64) if m >> 63 else m}L' for m in masks)})"
 
 
 def _ball(crowd: DataFrame, s: int, radius: int) -> DataFrame:
     """``x, fp`` for all fp within ``radius`` bits of x that differ in at most one bit of segment ``s``."""
-    near = crowd.select("x", F.explode(F.expr(_flips(s, min(1, radius)))).alias("near"))
-    far = near.select("x", "near", F.explode(F.expr(_flips(1 - s, radius))).alias("far"))
-    flip = F.col("near").bitwiseOR(F.col("far"))
-    return far.filter((F.bit_count(flip) <= radius) & (flip != 0)).select("x", F.col("x").bitwiseXOR(flip).alias("fp"))
+    if radius == 0:
+        return crowd.select("x", F.col("x").alias("fp")).limit(0)
+    same = crowd.select("x", F.explode(F.expr(_flips(1 - s, 1, radius))).alias("flip"))
+    near = crowd.select("x", F.explode(F.expr(_flips(s, 1, 1))).alias("near"))
+    one = near.select("x", "near", F.explode(F.expr(_flips(1 - s, 0, radius - 1))).alias("far"))
+    flips = same.unionByName(one.select("x", F.col("near").bitwiseOR(F.col("far")).alias("flip")))
+    return flips.select("x", F.col("x").bitwiseXOR(F.col("flip")).alias("fp"))
 
 
 def near_pairs(nodes: DataFrame, fp: str = "fp", radius: int = RADIUS, hot_bucket: int = HOT_BUCKET) -> DataFrame:
