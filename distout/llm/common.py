@@ -3,7 +3,8 @@
 from __future__ import annotations
 
 import gc
-from collections.abc import Iterator
+from collections.abc import Callable, Iterator
+from contextlib import suppress
 
 import pyarrow as pa
 import pyarrow.compute as pc
@@ -106,3 +107,50 @@ def with_computed(df: DataFrame, text_col: str, out_schema: str, fn) -> tuple[Da
 
 def restore(df: DataFrame, names: list[str]) -> DataFrame:
     return df.select([f"_k{i}" for i in range(len(names))]).toDF(*names)
+
+
+class UnitMemo:
+    """Bounded memo of encoded text units for one worker process.
+
+    Units asked for a second time are remembered (at most ``most``); units asked for once are on trial, in
+    two generations of half as many, so the long tail of rare words doesn't push out the common ones.
+    """
+
+    def __init__(self, most: int):
+        self.most = most
+        self.known: dict[str, bytes] = {}
+        self.trial: dict[str, bytes] = {}
+        self.before: dict[str, bytes] = {}
+
+    def join(self, cuts: list[list[str]], make: Callable[[list[str]], dict[str, bytes]]) -> list[bytes]:
+        """Per list of units their codes in a row; ``make`` encodes units that the memo lacks."""
+        get = self.known.get
+        out: list[list] = []
+        fresh: dict[str, int] = {}
+        missing: list[tuple[list, int, str]] = []
+        for units in cuts:
+            codes = list(map(get, units))
+            out.append(codes)
+            i = -1
+            with suppress(ValueError):  # none is left
+                while True:
+                    i = codes.index(None, i + 1)
+                    missing.append((codes, i, units[i]))
+                    fresh[units[i]] = fresh.get(units[i], 0) + 1
+        codes_of = self._look_up(fresh, make)
+        for codes, i, u in missing:
+            codes[i] = codes_of[u]
+        return list(map(b"".join, out))
+
+    def _look_up(self, fresh: dict[str, int], make: Callable[[list[str]], dict[str, bytes]]) -> dict[str, bytes]:
+        found = {u: self.trial[u] for u in fresh.keys() & self.trial.keys()}
+        found |= {u: self.before[u] for u in (fresh.keys() & self.before.keys()) - found.keys()}
+        self.known |= found
+        made = make([u for u in fresh if u not in found])
+        for u, code in made.items():
+            (self.known if fresh[u] > 1 else self.trial)[u] = code
+        if len(self.trial) > self.most // 2:
+            self.trial, self.before = {}, self.trial
+        if len(self.known) > self.most:  # on trial again
+            self.known, self.before = {}, self.known
+        return found | made

@@ -27,13 +27,13 @@ from heapq import heapify, heappop, heappush
 import numpy as np
 from pyspark.sql import DataFrame
 
-from .common import int_lists, per_batch
+from .common import UnitMemo, int_lists, per_batch
 
 MARK = "▁"
 POSITION = (1 << 40) - 1
 #: Letters whose runs may be cut off from what stands beside them, if the vocabulary allows it.
 LATIN = "A-Za-z\u00c0-\u00d6\u00d8-\u00f6\u00f8-\u024f"
-#: Units in the younger of a worker's two memo generations; beyond it the older one is dropped.
+#: Units a worker remembers; half as many are on trial, twice.
 MEMO_UNITS = 300_000
 NORMAL, UNKNOWN, CONTROL, USER, UNUSED, BYTE = 1, 2, 3, 4, 5, 6
 
@@ -80,10 +80,8 @@ class PieceCodec:
         self.names = list(map(str, range(len(self.pieces))))
         # What the library is given in front of a unit to check, when the unit has no mark of its own.
         self.front = "\n" if not any("\n" in p for p in self.ids_of) else None
-        self.memo: dict[str, bytes] = {}  # little-endian u16 or u32 ids
-        self.older: dict[str, bytes] = {}
-        self.code = "H" if len(self.pieces) <= 1 << 16 else "I"
-        self.memo_units = memo_units
+        self.code = "H" if len(self.pieces) <= 1 << 16 else "I"  # of the ids in the memo
+        self.memo = UnitMemo(memo_units)
 
     def merge(self, unit: str) -> list[int]:
         """Agenda merging of one unit. An entry is score order and left position in one integer; it is
@@ -131,9 +129,8 @@ class PieceCodec:
     def units(self, text: str) -> list[str]:
         return self.unit.findall(MARK + text.replace(" ", MARK)) if text else []
 
-    def learn(self, units: set[str]) -> None:
+    def encode_units(self, fresh: list[str]) -> dict[str, bytes]:
         """Encode new units and check them against the library in one call."""
-        fresh = list(units)
         own = [self.merge(u) for u in fresh]
         # The library puts a mark in front of each text. A unit that starts with a mark stands for
         # itself without it; any other is checked behind a newline, which no piece contains.
@@ -144,19 +141,12 @@ class PieceCodec:
             for u, m, ids, lib in zip(fresh, marked, own, self.library.encode(shown, num_threads=1)):
                 if ids != (lib if m else lib[lead:]):
                     raise ValueError(f"unit {u!r}: agenda {ids} differs from the library's {lib}")
-        self.memo.update((u, array(self.code, ids).tobytes()) for u, ids in zip(fresh, own))
+        return {u: array(self.code, ids).tobytes() for u, ids in zip(fresh, own)}
 
     def encode_all(self, texts: list[str]) -> Iterator[list[int]]:
         """Ids of each text, without an end id; lists are made as they are asked for."""
-        cut = [self.units(t) for t in texts]
-        if len(self.memo) > self.memo_units:  # the older generation goes; what is still used comes back
-            self.memo, self.older = {}, self.memo
-        seen = set().union(*cut) - self.memo.keys()
-        back = seen & self.older.keys()
-        self.memo.update((u, self.older[u]) for u in back)
-        self.learn(seen - back)
-        get = self.memo.__getitem__
-        return (memoryview(b"".join(map(get, units))).cast(self.code).tolist() for units in cut)
+        joined = self.memo.join([self.units(t) for t in texts], self.encode_units)
+        return (memoryview(x).cast(self.code).tolist() for x in joined)
 
     def encode(self, text: str, end: bool = False) -> list[int]:
         ids = next(self.encode_all([text]))

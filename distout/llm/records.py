@@ -32,7 +32,6 @@ import uuid
 import zlib
 from array import array
 from collections.abc import Iterator
-from contextlib import suppress
 from functools import lru_cache
 
 import numpy as np
@@ -40,7 +39,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import fresh_path, materialize, slices, texts_of
+from .common import UnitMemo, fresh_path, materialize, slices, texts_of
 
 MAGIC = b"RIDX1"
 NULL_ID = -(1 << 63)
@@ -112,10 +111,7 @@ class ByteBpe:
         others = [b for b in range(256) if b not in plain]
         self.alphabet = {b: chr(b) for b in plain} | {b: chr(256 + k) for k, b in enumerate(others)}
         self.odd = re.compile(f"[^{_ranges(self.PLAIN)}]")
-        self.memo: dict[str, bytes] = {}
-        self.trial: dict[str, bytes] = {}
-        self.trial_before: dict[str, bytes] = {}
-        self.memo_units = memo_units
+        self.memo = UnitMemo(memo_units)
 
     def _encode_units(self, fresh: list[str]) -> dict[str, bytes]:
         """By the library's own merge model. Units are already cut, so only its byte alphabet is left to apply."""
@@ -124,45 +120,14 @@ class ByteBpe:
         code = "H" if self.dtype.itemsize == 2 else "I"
         return {u: array(code, [t.id for t in merge(x)]).tobytes() for u, x in zip(fresh, shown)}
 
-    def _look_up(self, fresh: dict[str, int]) -> dict[str, bytes]:
-        """Ids of units (with their counts in this slice) that the memo lacks. What comes a second time is
-        remembered; what came once is on trial, in two generations."""
-        old, older = self.trial, self.trial_before
-        found = {u: old[u] for u in fresh.keys() & old.keys()}
-        found |= {u: older[u] for u in (fresh.keys() & older.keys()) - found.keys()}
-        self.memo |= found
-        made = self._encode_units([u for u in fresh if u not in found])
-        for u, ids in made.items():
-            (self.memo if fresh[u] > 1 else self.trial)[u] = ids
-        if len(self.trial) > self.memo_units // 2:
-            self.trial, self.trial_before = {}, self.trial
-        if len(self.memo) > self.memo_units:  # on trial again
-            self.memo, self.trial_before = {}, self.memo
-        return found | made
-
     def encode(self, texts: list[str]) -> list[bytes]:
         """Per text its ids as little-endian bytes of ``dtype``."""
-        get = self.memo.get
-        out: list[list[bytes]] = []
-        fresh: dict[str, int] = {}
-        missing: list[tuple[list, int, str]] = []
-        for t in texts:
-            if self.odd.search(t):
-                out.append([np.array(self.library.encode(t, add_special_tokens=False).ids, self.dtype).tobytes()])
-                continue
-            units = self.unit.findall(t)
-            known = list(map(get, units))
-            out.append(known)
-            i = -1
-            with suppress(ValueError):  # none is left
-                while True:
-                    i = known.index(None, i + 1)
-                    missing.append((known, i, units[i]))
-                    fresh[units[i]] = fresh.get(units[i], 0) + 1
-        ids_of = self._look_up(fresh)
-        for known, i, u in missing:
-            known[i] = ids_of[u]
-        return list(map(b"".join, out))
+        odd = [bool(self.odd.search(t)) for t in texts]
+        plain = iter(self.memo.join([self.unit.findall(t) for t, o in zip(texts, odd) if not o], self._encode_units))
+        return [
+            np.array(self.library.encode(t, add_special_tokens=False).ids, self.dtype).tobytes() if o else next(plain)
+            for t, o in zip(texts, odd)
+        ]
 
 
 @lru_cache(maxsize=2)

@@ -30,7 +30,7 @@ def test_memo_generations_and_verification(spark):
     texts = [" ".join(f"word{i * k}" for i in range(40)) for k in range(1, 9)]
     assert [list(x) for t in texts for x in c.encode_all([t])] == [c.library.encode(t) for t in texts]
     c.order = {k: v for k, v in c.order.items() if k != "▁the"}
-    c.memo, c.older = {}, {}
+    c.memo = type(c.memo)(50)
     with pytest.raises(ValueError, match="differs"):
         c.encode("the then there")
     docs = spark.createDataFrame([(1, "some text"), (2, None)], "doc_id long, text string")
