@@ -330,6 +330,16 @@ def test_heavy_parts_are_shared_out(ev, truth):
     assert ids(single_pass(ev, plan, P)) == truth
 
 
+def test_two_pass_with_shared_out_parts(ev, truth):
+    plan = make_plan(ev, P, PlanConfig("two_pass", "cell", m=4, t_max=900))
+    assert max(x.shards for x in plan.parts) > 1
+    assert ids(two_pass(ev, plan, P)) == truth
+    whole = make_plan(ev, P, PlanConfig("two_pass", "cell", m=4))
+    assert max(x.shards for x in whole.parts) == 1
+    rows = [sorted(tuple(r) for r in candidates(ev, x, P).select("id", "part_id", "local_n").collect()) for x in (plan, whole)]
+    assert rows[0] == rows[1]
+
+
 def test_grouped_variant_and_summaries(ev, truth):
     from distout.operators.single_pass import detect_grouped
 
