@@ -15,7 +15,7 @@ from pyspark.sql import functions as F
 from ..functions.geometry import coordinates
 from ..operators.windowed import windowed_outliers
 from ..params import OutlierParams
-from ..sources.shared import path_exists
+from ..sources.shared import is_folder, path_exists
 
 
 @dataclass(frozen=True)
@@ -94,7 +94,9 @@ def event_stream(spark: SparkSession, sf_dir: str) -> DataFrame:
     """The events table as a stream of canonical points."""
     from ..sources.points import SETS, make_points
 
-    schema = spark.read.parquet(f"{sf_dir}/events.parquet").schema
-    raw = spark.readStream.schema(schema).option("pathGlobFilter", "events.parquet").parquet(sf_dir)
+    path = f"{sf_dir}/events.parquet"
+    stream = spark.readStream.schema(spark.read.parquet(path).schema)
+    # a stream reads folders only, and its name filter looks at the names of files
+    raw = stream.parquet(path) if is_folder(spark, path) else stream.option("pathGlobFilter", "events.parquet").parquet(sf_dir)
     s = SETS["ev"]
     return make_points(raw, s.features(), s.id_expr(), "drop")

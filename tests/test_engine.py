@@ -254,6 +254,16 @@ def test_late_rows_are_counted(spark, tmp_path):
     assert late_rows(spark, f"file://{tmp_path}/late") == 1
 
 
+def test_event_stream_reads_part_files(spark, tmp_path):
+    from distout.streaming.windows import event_stream, stream_outliers, window_of
+
+    sf, p = str(tmp_path / "sf"), OutlierParams(10.0, 4)
+    spark.read.parquet(f"{DATA}/sf0.001/events.parquet").repartition(4).write.parquet(f"{sf}/events.parquet")
+    want = {tuple(r) for r in windowed_outliers(pt.load(spark, sf, "ev").withColumn("w", window_of(24.0)), p).select("w", "id").collect()}
+    got = {tuple(r) for r in stream_outliers(event_stream(spark, sf), p, f"file://{tmp_path}/s").collect()}
+    assert got == want and want
+
+
 def test_drift_histogram_streams(spark):
     from distout.streaming.windows import drift
 
