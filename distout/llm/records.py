@@ -87,7 +87,8 @@ class ByteBpe:
 
     The library merges inside pre-token units only, so units are cut here and remembered. The cut is
     the vocabulary's own (letters, numbers, other marks, white space) over Latin text and common
-    punctuation; a text with any other character is handed to the library whole.
+    punctuation; a text with any other character, or with the string of an added token, is handed to
+    the library whole.
     """
 
     #: Characters on which the cut below is known to agree with the library's.
@@ -98,7 +99,6 @@ class ByteBpe:
         from tokenizers import Tokenizer
 
         self.library = Tokenizer.from_file(file)
-        self.library.encode_special_tokens = True  # their strings in a text are ordinary text
         self.dtype = np.dtype("<u2" if self.library.get_vocab_size() <= 1 << 16 else "<u4")
         letters = _ranges([c for c in self.PLAIN if unicodedata.category(c)[0] == "L"])
         numbers = _ranges([c for c in self.PLAIN if unicodedata.category(c)[0] == "N"])
@@ -111,6 +111,7 @@ class ByteBpe:
         others = [b for b in range(256) if b not in plain]
         self.alphabet = {b: chr(b) for b in plain} | {b: chr(256 + k) for k, b in enumerate(others)}
         self.odd = re.compile(f"[^{_ranges(self.PLAIN)}]")
+        self.added = [t.content for t in self.library.get_added_tokens_decoder().values()]
         self.memo = UnitMemo(memo_units)
 
     def _encode_units(self, fresh: list[str]) -> dict[str, bytes]:
@@ -122,7 +123,7 @@ class ByteBpe:
 
     def encode(self, texts: list[str]) -> list[bytes]:
         """Per text its ids as little-endian bytes of ``dtype``."""
-        odd = [bool(self.odd.search(t)) for t in texts]
+        odd = [bool(self.odd.search(t)) or any(a in t for a in self.added) for t in texts]
         plain = iter(self.memo.join([self.unit.findall(t) for t, o in zip(texts, odd) if not o], self._encode_units))
         return [
             np.array(self.library.encode(t, add_special_tokens=False).ids, self.dtype).tobytes() if o else next(plain)

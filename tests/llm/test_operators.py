@@ -275,6 +275,19 @@ def test_units_against_the_library():
     assert [np.frombuffer(x, enc.dtype).tolist() for x in enc.encode(texts)] == want
 
 
+def test_added_tokens_as_in_a_fresh_library():
+    from tokenizers import Tokenizer
+
+    file = tokenizer_file("byte_bpe_50k.json")
+    fresh, enc = Tokenizer.from_file(file), records.byte_bpe(file)
+    rng = random.Random(4)
+    alphabet = ["a", "st ", " ", "\n", "é", "<|endoftext|>", "<|endoftext", "|>", "日"]
+    texts = ["one<|endoftext|>two", "<|endoftext|>", *("".join(rng.choice(alphabet) for _ in range(rng.randint(0, 12))) for _ in range(500))]
+    want = [fresh.encode(t, add_special_tokens=False).ids for t in texts]
+    assert want[0] == [505, 50256, 11545]
+    assert [np.frombuffer(x, enc.dtype).tolist() for x in enc.encode(texts)] == want
+
+
 # Secrets -----------------------------------------------------------------------------------------
 
 
