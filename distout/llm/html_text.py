@@ -3,17 +3,15 @@
 1. Each page is cut into blocks, with what its elements say about them: inside the page's main element
    (article, main, or their usual roles and classes), page furniture (menus, headers, footers,
    sidebars, notices, adverts, forms, reader comments, scripts, styles), or neither ("open").
-2. The pages of a host are dealt by page id into chunks of about ``CHUNK_PAGES``. In a chunk the token
-   streams of all blocks outside main elements are concatenated, page ends being unique separators,
-   and their suffixes are sorted by prefix doubling until ``MIN_RUN`` tokens decide the order.
-   Suffixes that agree on ``MIN_RUN`` tokens and come from ``MIN_PAGES`` distinct pages are repeats;
-   overlapping repeats join into the long repeated substrings, whose tokens are covered.
-3. A page with a main element keeps its main blocks: a text that repeats there is a copy of an
-   article, not boilerplate. A page without one keeps the open blocks' unique runs: covered tokens go,
-   and what is left of a block stays if it has ``MIN_RUN`` tokens or the block had no covered one.
-
-A repeat in a chunk is an estimate of a repeat on the host that does not change with the host's
-size, and no task holds more than a chunk.
+2. Repeats are the runs of ``MIN_RUN`` tokens, in blocks outside main elements, that ``MIN_PAGES`` distinct page
+   texts of the whole host hold; copies of a page (equal text without furniture) count once. A host of at most
+   ``CHUNK_PAGES`` is one task: its token streams are concatenated, page ends being unique separators,
+   and their suffixes are sorted by prefix doubling until ``MIN_RUN`` tokens decide the order. A larger host is
+   dealt by page id into chunks, which are units of work only: each gives its runs' 64-bit hashes with the keys of
+   their page texts, the keys are gathered by host and run, and each chunk gets its repeated runs back.
+   Overlapping repeats join into the long repeated substrings, whose tokens are covered.
+3. A page with a main element keeps its main blocks whole: the tags alone decide there. A page without one keeps
+   the open blocks' tokens that are not covered, if a block keeps ``MIN_RUN`` of them or had no covered one.
 
 Character references are decoded, white space in a block becomes one space, blocks are trimmed and
 joined by an empty line. Edges: null and empty pages have an empty text; unclosed and stray tags
@@ -23,6 +21,7 @@ very long pages are one row (their chunk is sized by bytes too); an empty table
 
 from __future__ import annotations
 
+import hashlib
 import re
 from html import unescape
 
@@ -174,11 +173,13 @@ def blocks(html: str) -> list[tuple[int, str]]:
     return [(FURNITURE if g else OPEN, t) for g, m, t in found]
 
 
-def repeated_tokens(streams: list[list[int]], min_run: int = MIN_RUN, min_pages: int = MIN_PAGES) -> np.ndarray:
+def repeated_tokens(streams: list[list[int]], min_run: int = MIN_RUN, min_pages: int = MIN_PAGES, keys: list[int] | None = None) -> np.ndarray:
     """Over the concatenated streams, True where a token lies in a substring of at least ``min_run`` tokens
-    that occurs in ``min_pages`` distinct streams. Streams are parted by separators, not in the result."""
+    that occurs in ``min_pages`` distinct streams (streams of equal ``keys`` count once). Streams are parted
+    by separators, not in the result."""
     sizes = np.array([len(s) + 1 for s in streams], np.int64)
-    page = np.repeat(np.arange(len(streams)), sizes)
+    number = np.arange(len(streams)) if keys is None else np.unique(np.array(keys, np.int64), return_inverse=True)[1]
+    page = np.repeat(number, sizes)
     n = len(page)
     real = np.ones(n, bool)
     real[np.cumsum(sizes) - 1] = False
@@ -213,40 +214,84 @@ def repeated_tokens(streams: list[list[int]], min_run: int = MIN_RUN, min_pages:
     return (np.cumsum(begins)[:n] > 0)[real]
 
 
-def unique_runs(pages: list[list[tuple[int, str]]]) -> list[str]:
-    """Main texts of the pages of one chunk, from their blocks."""
-    numbers: dict[str, int] = {}
-    streams, cut = [], []
-    for page in pages:
-        stream: list[int] = []
-        places = []
-        for kind, text in page:
-            if kind != MAIN:
-                tokens = text.split(" ")
-                places.append((len(stream), len(stream) + len(tokens)))
-                stream += [numbers.setdefault(t, len(numbers)) for t in tokens]
-            else:
-                places.append(None)
-        streams.append(stream)
-        cut.append(places)
-    covered = repeated_tokens(streams)
-    out, base = [], 0
-    for page, places, stream in zip(pages, cut, streams):
-        kept = []
-        for (kind, text), place in zip(page, places):
-            if kind == MAIN:
-                kept.append(text)
-            elif kind == OPEN:
-                inside = covered[base + place[0] : base + place[1]]
-                if not inside.any():
+def text_key(page: list[tuple[int, str]]) -> int:
+    """Of a page's text without furniture: copies of a page share it, whatever stands around their text."""
+    own = [t for k, t in page if k != FURNITURE] or [t for _, t in page]
+    return int.from_bytes(hashlib.blake2b("\n".join(own).encode("utf-8", "surrogatepass"), digest_size=8).digest(), "little", signed=True)
+
+
+class Streams:
+    """The token streams of the pages of one chunk: all blocks outside main elements."""
+
+    def __init__(self, pages: list[list[tuple[int, str]]]):
+        self.pages = pages
+        numbers: dict[str, int] = {}
+        self.streams: list[list[int]] = []
+        for page in pages:
+            tokens = [t for kind, text in page if kind != MAIN for t in text.split(" ")]
+            self.streams.append([numbers.setdefault(t, len(numbers)) for t in tokens])
+        self.distinct = list(numbers)
+        self.lengths = np.array([len(s) for s in self.streams], np.int64)
+
+    def runs(self) -> tuple[np.ndarray, np.ndarray]:
+        """(hash, first token's place in the concatenated streams) of every run of ``MIN_RUN`` tokens. The hashes are
+        the same in every process."""
+        raw = b"".join(hashlib.blake2b(t.encode("utf-8", "surrogatepass"), digest_size=8).digest() for t in self.distinct)
+        of_token = np.frombuffer(raw, np.uint64)
+        flat = of_token[np.concatenate([np.asarray(s, np.int64) for s in self.streams])] if self.distinct else of_token
+        n = max(0, len(flat) - MIN_RUN + 1)
+        h = np.zeros(n, np.uint64)
+        for i in range(MIN_RUN):
+            h = h * np.uint64(0x9E3779B97F4A7C15) + flat[i : i + n]
+        left = np.repeat(np.cumsum(self.lengths), self.lengths) - np.arange(len(flat))
+        at = np.flatnonzero(left[:n] >= MIN_RUN)
+        return h[at].view(np.int64), at
+
+    def seen_runs(self, keys: list[int]) -> tuple[np.ndarray, np.ndarray]:
+        """Distinct (run, text key) pairs; of a run with more than ``MIN_PAGES`` keys the least so many."""
+        h, at = self.runs()
+        key = np.repeat(np.array(keys, np.int64), self.lengths)[at]
+        order = np.lexsort((key, h))
+        h, key = h[order], key[order]
+        new = np.ones(len(h), bool)
+        new[1:] = (h[1:] != h[:-1]) | (key[1:] != key[:-1])
+        h, key = h[new], key[new]
+        first = np.ones(len(h), bool)
+        first[1:] = h[1:] != h[:-1]
+        begin = np.flatnonzero(first)
+        rank = np.arange(len(h)) - np.repeat(begin, np.diff([*begin, len(h)]))
+        return h[rank < MIN_PAGES], key[rank < MIN_PAGES]
+
+    def covered_by(self, repeated: np.ndarray) -> np.ndarray:
+        """True where a token lies in one of the ``repeated`` runs."""
+        h, at = self.runs()
+        hit = at[np.isin(h, repeated)]
+        n = int(self.lengths.sum())
+        begins = np.zeros(n + 1, np.int64)
+        np.add.at(begins, hit, 1)
+        np.add.at(begins, hit + MIN_RUN, -1)
+        return np.cumsum(begins)[:n] > 0
+
+    def texts(self, covered: np.ndarray) -> list[str]:
+        """Main blocks whole, and of open blocks all tokens that are not covered."""
+        out, at = [], 0
+        for page in self.pages:
+            kept = []
+            for kind, text in page:
+                if kind == MAIN:
                     kept.append(text)
-                else:
-                    left = [t for t, c in zip(text.split(" "), inside) if not c]
-                    if len(left) >= MIN_RUN:
+                    continue
+                tokens = text.split(" ")
+                inside = covered[at : at + len(tokens)]
+                at += len(tokens)
+                if kind == OPEN:
+                    left = [t for t, c in zip(tokens, inside) if not c]
+                    if not inside.any():
+                        kept.append(text)
+                    elif len(left) >= MIN_RUN:
                         kept.append(" ".join(left))
-        out.append("\n\n".join(kept))
-        base += len(stream)
-    return out
+            out.append("\n\n".join(kept))
+        return out
 
 
 def extract(pages: DataFrame, id_col: str = "page_id", url_col: str = "url", html_col: str = "html") -> DataFrame:
@@ -262,17 +307,42 @@ def extract(pages: DataFrame, id_col: str = "page_id", url_col: str = "url", htm
         large = F.broadcast(large)
     dealt = cut.withColumn("_host", host).join(large, "_host", "left")
     salt = F.pmod(F.xxhash64(id_col, url_col), F.coalesce("_chunks", F.lit(1)))
-    dealt = dealt.select(id_col, url_col, "_host", salt.alias("_chunk"), "blocks")
+    dealt = dealt.select(id_col, url_col, "_host", salt.alias("_chunk"), F.coalesce("_chunks", F.lit(1)).cast("long").alias("_chunks"), "blocks")
 
     from pyspark.sql.pandas.types import to_arrow_schema
     from pyspark.sql.types import LongType, StringType, StructField, StructType
 
     schema = StructType([pages.schema[id_col], pages.schema[url_col], StructField("text", StringType()), StructField("n_chars", LongType())])
     arrow = to_arrow_schema(schema)
+    seen = StructType([StructField("_host", StringType()), StructField("_chunk", LongType()), StructField("_run", LongType()), StructField("_key", LongType())])
+    seen_arrow = to_arrow_schema(seen)
 
-    def run(chunk: pa.Table) -> pa.Table:
-        texts = unique_runs([[(b["kind"], b["text"]) for b in page] for page in chunk.column("blocks").to_pylist()])
+    def streams_of(chunk: pa.Table) -> Streams:
+        return Streams([[(b["kind"], b["text"]) for b in page] for page in chunk.column("blocks").to_pylist()])
+
+    def count(chunk: pa.Table) -> pa.Table:
+        if chunk.column("_chunks")[0].as_py() == 1:
+            return seen_arrow.empty_table()
+        held = streams_of(chunk)
+        run, key = held.seen_runs([text_key(p) for p in held.pages])
+        n = len(run)
+        host, number = chunk.column("_host")[0].as_py(), chunk.column("_chunk")[0].as_py()
+        return pa.Table.from_arrays([pa.array([host] * n, pa.string()), pa.array(np.full(n, number)), pa.array(run), pa.array(key)], schema=seen_arrow)
+
+    def strip(chunk: pa.Table, repeated: pa.Table) -> pa.Table:
+        if not chunk.num_rows:
+            return arrow.empty_table()
+        held = streams_of(chunk)
+        if chunk.column("_chunks")[0].as_py() == 1:
+            covered = repeated_tokens(held.streams, keys=[text_key(p) for p in held.pages])
+        else:
+            covered = held.covered_by(repeated.column("_run").to_numpy())
+        texts = held.texts(covered)
         made = [pa.array(texts, pa.string()), pa.array([len(t) for t in texts], pa.int64())]
         return pa.Table.from_arrays([chunk.column(id_col).cast(arrow.field(0).type), chunk.column(url_col).cast(arrow.field(1).type), *made], schema=arrow)
 
-    return dealt.groupBy("_host", "_chunk").applyInArrow(run, schema)
+    # Both uses of the dealt pages read one exchange.
+    runs = dealt.groupBy("_host", "_chunk").applyInArrow(count, seen)
+    met = runs.groupBy("_host", "_run").agg(F.collect_set("_key").alias("_keys"), F.collect_set("_chunk").alias("_in"))
+    repeated = met.filter(F.size("_keys") >= MIN_PAGES).select("_host", F.explode("_in").alias("_chunk"), "_run")
+    return dealt.groupBy("_host", "_chunk").cogroup(repeated.groupBy("_host", "_chunk")).applyInArrow(strip, schema)

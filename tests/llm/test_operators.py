@@ -179,6 +179,21 @@ def test_repeated_runs_go_without_a_main_element(spark):
     assert {r.page_id: r.text for r in html_text.extract(df).collect()} == want
 
 
+def test_rare_repeats_of_a_large_host_go(spark):
+    rng = random.Random(2)
+    word = lambda: "".join(rng.choice("abcdefghij") for _ in range(6))
+    notice = "this notice stands on just three of the many pages here"
+    twice = "this sentence stands on no more than two of the pages"
+    rows, want = [], {}
+    for i in range(5 * html_text.CHUNK_PAGES):
+        own = " ".join(word() for _ in range(20))
+        more = notice if i in (7, 407, 807) else twice if i in (8, 808) else "more"
+        rows.append((i, "http://h.example/p", f"<body><div>{own}</div><div>{more}</div></body>"))
+        want[i] = own if more == notice else f"{own}\n\n{more}"
+    df = spark.createDataFrame(rows, "page_id long, url string, html string")
+    assert {r.page_id: r.text for r in html_text.extract(df).collect()} == want
+
+
 @settings(max_examples=60, deadline=None)
 @given(st.lists(st.lists(st.integers(0, 3), max_size=14), max_size=6), st.integers(1, 5), st.integers(2, 3))
 def test_repeats_against_brute_force(streams, run, pages):
