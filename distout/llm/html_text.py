@@ -11,7 +11,7 @@
    their page texts, the keys are gathered by host and run, and each chunk gets its repeated runs back.
    Overlapping repeats join into the long repeated substrings, whose tokens are covered.
 3. A page with a main element keeps its main blocks whole: the tags alone decide there. A page without one keeps
-   the open blocks' tokens that are not covered, if a block keeps ``MIN_RUN`` of them or had no covered one.
+   every token of its open blocks that is not covered.
 
 Character references are decoded, white space in a block becomes one space, blocks are trimmed and
 joined by an empty line. Edges: null and empty pages have an empty text; unclosed and stray tags
@@ -284,12 +284,8 @@ class Streams:
                 tokens = text.split(" ")
                 inside = covered[at : at + len(tokens)]
                 at += len(tokens)
-                if kind == OPEN:
-                    left = [t for t, c in zip(tokens, inside) if not c]
-                    if not inside.any():
-                        kept.append(text)
-                    elif len(left) >= MIN_RUN:
-                        kept.append(" ".join(left))
+                if kind == OPEN and not inside.all():
+                    kept.append(" ".join(t for t, c in zip(tokens, inside) if not c) if inside.any() else text)
             out.append("\n\n".join(kept))
         return out
 

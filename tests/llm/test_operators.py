@@ -194,6 +194,24 @@ def test_rare_repeats_of_a_large_host_go(spark):
     assert {r.page_id: r.text for r in html_text.extract(df).collect()} == want
 
 
+@pytest.mark.parametrize("chunk_pages", [200, 2])
+def test_copies_count_once_and_short_remainders_stay(spark, monkeypatch, chunk_pages):
+    monkeypatch.setattr(html_text, "CHUNK_PAGES", chunk_pages)
+    rng = random.Random(3)
+    word = lambda: "".join(rng.choice("abcdefghij") for _ in range(6))
+    article = " ".join(word() for _ in range(30))
+    footer = "follow us on all the usual networks for more news every day"
+    # copies of one article, with different page furniture around it
+    rows = [(i, f"http://h.example/{i}", f"<body><nav>{word()}</nav><div>{article}</div></body>") for i in range(5)]
+    want = {i: article for i in range(5)}
+    for i in range(5, 10):
+        own = word()
+        rows.append((i, "http://h.example/p", f"<body><div>by {own} {footer}</div></body>"))
+        want[i] = f"by {own}"
+    df = spark.createDataFrame(rows, "page_id long, url string, html string")
+    assert {r.page_id: r.text for r in html_text.extract(df).collect()} == want
+
+
 @settings(max_examples=60, deadline=None)
 @given(st.lists(st.lists(st.integers(0, 3), max_size=14), max_size=6), st.integers(1, 5), st.integers(2, 3))
 def test_repeats_against_brute_force(streams, run, pages):
