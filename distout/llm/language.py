@@ -53,8 +53,11 @@ DECAY = 1e-6
 #: Features are frequencies; this brings a text's vector to about unit length.
 SCALE = 30.0
 
-#: Below it no family stands out at all; mixed and very short texts of the learned languages score above.
+#: Of little effect: the score compares machines with each other, and where the winner lost no duel it is 0.25 at least.
 LEAST_SCORE = 0.2
+#: How far below the least familiar labelled text (mean log frequency of n-grams) a text of a learned language may be,
+#: and what the mean of n of them may be off by chance, times the root of n.
+SLACK, NOISE = 0.15, 1.5
 
 _LETTER = re.compile(r"[^\W\d_]")
 _GAP = re.compile(r"[\W\d_]+")
@@ -109,21 +112,31 @@ class LanguageModel:
     weights: np.ndarray
     biases: np.ndarray
     pairs: list[tuple[int, int]]
-
-    def margins(self, texts: list[str]) -> np.ndarray:
-        """(texts x machines) scores of whole texts."""
-        out = np.empty((len(texts), self.weights.shape[1]))
+    #: log frequency of every n-gram bucket in the labelled texts, and the least mean of a text that counts as familiar
+    typical: np.ndarray
+    least: float
+
+    def margins(self, texts: list[str]) -> tuple[np.ndarray, np.ndarray]:
+        """(texts x machines) scores of whole texts, and how familiar each text is."""
+        columns = np.column_stack([self.weights * SCALE, self.typical])
+        out = np.empty((len(texts), columns.shape[1]))
+        chance = np.empty(len(texts))
         for at in range(0, len(texts), 256):
             held, n = histograms(texts[at : at + 256])
-            out[at : at + 256] = held @ self.weights * (SCALE / np.maximum(n, 1))[:, None]
-        return out + self.biases
+            out[at : at + 256] = held @ columns / np.maximum(n, 1)[:, None]
+            chance[at : at + 256] = NOISE / np.sqrt(np.maximum(n, 1))
+        return out[:, :-1] + self.biases, out[:, -1] + chance
 
     def predict(self, texts: list[str]) -> tuple[list[str], list[float]]:
-        langs, scores = [UNKNOWN] * len(texts), [0.0] * len(texts)
+        return self.judge(texts)[:2]
+
+    def judge(self, texts: list[str]) -> tuple[list[str], list[float], list[bool]]:
+        """Language and score of each text, and whether it is like the labelled texts at all."""
+        langs, scores, known = [UNKNOWN] * len(texts), [0.0] * len(texts), [False] * len(texts)
         which = [i for i, t in enumerate(texts) if _LETTER.search(t)]
         if not which or not self.languages:
-            return langs, scores
-        m = self.margins([texts[i] for i in which])
+            return langs, scores, known
+        m, familiar = self.margins([texts[i] for i in which])
         nf = len(self.families)
         family = m[:, :nf].argmax(axis=1) if nf > 1 else np.zeros(len(which), int)
         best = np.sort(m[:, :nf], axis=1)
@@ -141,9 +154,10 @@ class LanguageModel:
                     wins[b].append(-x)
             k = max(held, key=lambda k: (votes[k], sum(wins[k]), -k))
             langs[i] = self.languages[k]
+            known[i] = bool(familiar[row] >= self.least)
             closest = min(wins[k], default=None)
             scores[i] = float(sure[row] * (1.0 if closest is None else _logistic(np.array(closest))))
-        return langs, scores
+        return langs, scores, known
 
 
 def _logistic(x: np.ndarray) -> np.ndarray:
@@ -166,9 +180,10 @@ def _machine(x: np.ndarray, y: np.ndarray) -> tuple[np.ndarray, float]:
     return w, b
 
 
-def fit(labels: list[str], features: list[tuple[np.ndarray, np.ndarray]]) -> LanguageModel:
+def fit(labels: list[str], features: list[tuple[np.ndarray, np.ndarray]], whole: list[bool] | None = None) -> LanguageModel:
+    """``whole``: which rows are whole texts (all, if not given); the others are pieces of them."""
     if not labels:
-        return LanguageModel([], [], np.zeros((DIMS, 0)), np.zeros(0), [])
+        return LanguageModel([], [], np.zeros((DIMS, 0)), np.zeros(0), [], np.zeros(DIMS), 0.0)
     order = sorted(range(len(labels)), key=lambda i: (labels[i], len(features[i][0]), features[i][0].tobytes(), features[i][1].tobytes()))
     labels = [labels[i] for i in order]
     x = np.zeros((len(labels), DIMS), np.float32)
@@ -183,7 +198,22 @@ def fit(labels: list[str], features: list[tuple[np.ndarray, np.ndarray]]) -> Lan
     for a, b in pairs:
         rows = (lab == a) | (lab == b)
         machines.append(_machine(x[rows], np.where(lab[rows] == a, 1.0, -1.0).astype(np.float32)))
-    return LanguageModel(languages, families, np.stack([w for w, _ in machines], axis=1).astype(np.float64), np.array([b for _, b in machines]), pairs)
+    weights, biases = np.stack([w for w, _ in machines], axis=1).astype(np.float64), np.array([b for _, b in machines])
+    return LanguageModel(languages, families, weights, biases, pairs, *_familiarity(x if whole is None else x[np.array([whole[i] for i in order])]))
+
+
+def _familiarity(x: np.ndarray) -> tuple[np.ndarray, float]:
+    """Log frequencies over all rows, and the least mean that still counts as familiar. Each half of the rows is
+    measured by the other half, so few labelled rows give a low bar, not one that only they pass."""
+
+    def logs(rows):
+        return np.log((rows.sum(axis=0, dtype=np.float64) / SCALE + 1 / DIMS) / (len(rows) + 1))
+
+    halves = [x[k::2] for k in (0, 1)]
+    means = [halves[k].astype(np.float64) @ logs(halves[1 - k]) / SCALE for k in (0, 1)]
+    # a text's least frequency is about one n-gram's
+    n = [SCALE / np.where(h > 0, h, np.inf).min(axis=1, initial=SCALE) for h in halves]
+    return logs(x), float(min(np.concatenate(means) + NOISE / np.sqrt(np.concatenate(n)))) - SLACK
 
 
 def pieces(text: str) -> list[str]:
@@ -207,16 +237,17 @@ def train(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", lang_
         out = []
         for t in texts:
             rows = [counts(p) for p in pieces(t)] if _LETTER.search(t) else []
-            out.append([{"at": a.tolist(), "x": v.tolist()} for a, v in rows])
+            out.append([{"at": a.tolist(), "x": v.tolist(), "whole": k == 0} for k, (a, v) in enumerate(rows)])
         return [out]
 
-    schema = "rows array<struct<at:array<int>,x:array<float>>>"
+    schema = "rows array<struct<at:array<int>,x:array<float>,whole:boolean>>"
     rows = per_batch(known, text_col, [lang_col], schema, run).select(lang_col, F.inline("rows")).toLocalIterator()
-    labels, features = [], []
-    for lang, at, x in rows:
+    labels, features, whole = [], [], []
+    for lang, at, x, first in rows:
         labels.append(lang)
+        whole.append(first)
         features.append((np.array(at, np.int32), np.array(x, np.float32)))
-    return fit(labels, features)
+    return fit(labels, features, whole)
 
 
 def identify(docs: DataFrame, model: LanguageModel, text_col: str = "text", keep: list[str] | None = None) -> DataFrame:
@@ -226,10 +257,11 @@ def identify(docs: DataFrame, model: LanguageModel, text_col: str = "text", keep
 
 
 def keep_identified(docs: DataFrame, model: LanguageModel, text_col: str = "text", least_score: float = LEAST_SCORE) -> DataFrame:
-    """``docs`` without the rows whose language is undetermined or scored under ``least_score``. Same columns."""
+    """``docs`` without the rows whose language is undetermined, scored under ``least_score``, or unlike all labelled
+    texts (languages never learned, random letters). Same columns."""
     shared = docs.sparkSession.sparkContext.broadcast(model)
-    found, names = with_computed(docs, text_col, "lang_pred string, score double", lambda texts: shared.value.predict(texts))
-    return restore(found.filter((F.col("lang_pred") != UNKNOWN) & (F.col("score") >= least_score)), names)
+    found, names = with_computed(docs, text_col, "lang_pred string, score double, known boolean", lambda texts: shared.value.judge(texts))
+    return restore(found.filter((F.col("lang_pred") != UNKNOWN) & (F.col("score") >= least_score) & F.col("known")), names)
 
 
 def held_out(id_col: str, folds: int, fold: int):

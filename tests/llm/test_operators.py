@@ -233,6 +233,25 @@ def test_repeats_against_brute_force(streams, run, pages):
 # Language ----------------------------------------------------------------------------------
 
 
+def test_unlearned_languages_and_random_letters_go(spark):
+    from tests.conftest import DATA
+
+    docs = spark.read.parquet(f"{DATA}/sf0.01/documents.parquet")
+    model = language.train(docs)
+    rng = random.Random(1)
+    strange = [
+        "Это предложение написано на языке, которого модель не учила, и оно достаточно длинное.",
+        "これは日本語で書かれた文章です。モデルはこの言語を学んでいません。",
+        "To zdanie jest napisane po polsku i model nigdy nie widział tego języka wcześniej.",
+        *(" ".join("".join(rng.choices("abcdefghijklmnopqrstuvwxyz", k=rng.randint(2, 10))) for _ in range(40)) for _ in range(20)),
+    ]
+    odd = spark.createDataFrame([(-1 - i, t) for i, t in enumerate(strange)], "doc_id long, text string")
+    kept = language.keep_identified(docs.select("doc_id", "text").unionByName(odd), model)
+    labelled = docs.filter("lang is not null and text rlike '[A-Za-z]'").select("doc_id")
+    assert kept.filter("doc_id < 0").count() == 0
+    assert labelled.join(kept, "doc_id", "left_anti").count() == 0
+
+
 def test_one_language_and_no_label(spark):
     schema = "doc_id long, text string, lang string"
     one = spark.createDataFrame([(i, f"hello world {i}", "en") for i in range(5)], schema)
