@@ -7,13 +7,15 @@ every other character becomes a word gap. Scoring is numpy over concatenated sli
 per document, times the weights of all machines.
 
 Training (squared hinge loss, accelerated gradient, on the driver) uses a bounded sample of the
-labelled rows: at most about ``SAMPLE_ROWS`` rows picked by a hash of the id, each reduced on the
+labelled rows: at most about ``SAMPLE_ROWS`` rows picked by a hash of id and text, shared out evenly over the
+languages (a language with fewer rows than its share gives all of them), repeats once, each reduced on the
 executors to the n-gram counts of the whole text and of ``PIECES`` short pieces of it (so that short texts are met in
 training too). Everything else covers all rows.
 
 Families come from a table of language codes; a code not listed is a family of its own.
 
-Edges: null texts and texts without a letter are ``und`` with score 0; ties go to the first language
+Edges: null texts and texts without a letter (Unicode category L; numerals such as a superscript two or a Roman
+numeral sign are none) are ``und`` with score 0; ties go to the first language
 in alphabetical order; repeated rows get equal results; very long texts count whole; an empty table
 gives an empty table; one learned language is predicted for all; without a labelled row everything is
 ``und``.
@@ -21,11 +23,12 @@ gives an empty table; one learned language is predicted for all; without a label
 
 from __future__ import annotations
 
-import re
+from collections.abc import Mapping
 from dataclasses import dataclass
 from itertools import combinations
 
 import numpy as np
+import regex
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -58,9 +61,10 @@ LEAST_SCORE = 0.2
 #: How far below the least familiar labelled text (mean log frequency of n-grams) a text of a learned language may be,
 #: and what the mean of n of them may be off by chance, times the root of n.
 SLACK, NOISE = 0.15, 1.5
+FEWEST_ROWS = 50
 
-_LETTER = re.compile(r"[^\W\d_]")
-_GAP = re.compile(r"[\W\d_]+")
+_LETTER = regex.compile(r"\p{L}")
+_GAP = regex.compile(r"\P{L}+")
 
 
 def family_of(lang: str) -> str:
@@ -203,12 +207,16 @@ def fit(labels: list[str], features: list[tuple[np.ndarray, np.ndarray]], whole:
 
 
 def _familiarity(x: np.ndarray) -> tuple[np.ndarray, float]:
-    """Log frequencies over all rows, and the least mean that still counts as familiar. Each half of the rows is
-    measured by the other half, so few labelled rows give a low bar, not one that only they pass."""
+    """Log frequencies over all rows, and the least mean that still counts as familiar. Each half of the different rows
+    is measured by the other half, so few labelled rows give a low bar, not one that only they pass; fewer than
+    ``FEWEST_ROWS`` of them give none."""
+    x = np.unique(x, axis=0)
 
     def logs(rows):
         return np.log((rows.sum(axis=0, dtype=np.float64) / SCALE + 1 / DIMS) / (len(rows) + 1))
 
+    if len(x) < FEWEST_ROWS:
+        return logs(x), -np.inf
     halves = [x[k::2] for k in (0, 1)]
     means = [halves[k].astype(np.float64) @ logs(halves[1 - k]) / SCALE for k in (0, 1)]
     # a text's least frequency is about one n-gram's
@@ -226,12 +234,26 @@ def pieces(text: str) -> list[str]:
     return out
 
 
+def even_share(sizes: Mapping[str, int], rows: int) -> float:
+    """The most that each language may give so that ``rows`` are not exceeded."""
+    left, share = float(rows), float(rows)
+    for k, n in enumerate(sorted(sizes.values())):
+        share = left / (len(sizes) - k)
+        if n > share:
+            break
+        left -= n
+    return share
+
+
 def train(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", lang_col: str = "lang", sample_rows: int = SAMPLE_ROWS) -> LanguageModel:
     """Learn from the labelled rows of ``docs`` (a hash sample of about ``sample_rows`` of them)."""
-    known = docs.filter(F.col(lang_col).isNotNull() & F.col(text_col).isNotNull())
-    n = known.agg(F.count(F.lit(1)).alias("n")).first()["n"]
-    if n > sample_rows:
-        known = known.filter(F.pmod(F.xxhash64(id_col), F.lit(1 << 30)) < int(sample_rows / n * (1 << 30)))
+    known = docs.filter(F.col(lang_col).isNotNull() & F.col(text_col).isNotNull()).select(id_col, text_col, lang_col)
+    sizes = dict(known.groupBy(lang_col).agg(F.count(F.lit(1))).collect())  # a row per language
+    least = even_share(sizes, sample_rows)
+    if any(n > least for n in sizes.values()):
+        rates = F.create_map(*[F.lit(x) for lang, n in sizes.items() for x in (lang, int(min(1.0, least / n) * (1 << 30)))])
+        known = known.filter(F.pmod(F.xxhash64(id_col, text_col), F.lit(1 << 30)) < F.element_at(rates, F.col(lang_col)))
+    known = known.select(lang_col, text_col).distinct()  # a row that stands there very often is one
 
     def run(texts):
         out = []
