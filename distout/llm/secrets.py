@@ -3,11 +3,13 @@
 Candidates are runs of key-like characters. Inside a candidate, each character class has its own
 runs, window and threshold; the Shannon entropy of every window is kept by incremental counts
 (one character leaves, one enters), and touching windows over the threshold form one span.
-Allow-listed strings (placeholders, identifiers, alphabets) are suppressed. Pattern matches
+Allow lists suppress: a candidate that is an identifier as a whole (``ALLOW_WHOLE``), and a span of which placeholders
+or alphabets (``ALLOW_INSIDE``) make up ``ALLOW_SHARE`` or more, so that a long key with four zeros in it stays. Pattern matches
 ("base" kinds) always stay; entropy spans that lie inside one of them add nothing and are left out.
 
 Spans are in code points, end exclusive. Null texts count as empty (no spans); repeated rows get
-equal results; very long texts and candidates are scanned whole, in linear time; an empty table
+equal results; very long texts and candidates are scanned whole, in linear time (what a span must hold is decided by
+one pass over it); an empty table
 gives an empty table; only the id and the text are read.
 """
 
@@ -17,6 +19,7 @@ import hashlib
 import re
 from collections.abc import Iterable
 from dataclasses import dataclass, field
+from itertools import islice
 from math import log2
 
 from pyspark.sql import DataFrame
@@ -37,34 +40,45 @@ _ASSIGN = re.compile(BASE_KINDS[0][1], re.IGNORECASE | re.ASCII)
 # the length in the pattern gives the same matches and skips the short runs.
 _ACCESS = re.compile(r"AKIA[A-Z0-9]{14,}")
 _HEX = re.compile(r"[0-9a-f]{16,}")
+_DIGIT = re.compile(r"[0-9]")
+_KIND_RUN = re.compile(r"[0-9]+|[^0-9]+")
 
 
 @dataclass(frozen=True)
 class CharClass:
-    """One alphabet: window length, entropy threshold in bits, and what a window's run must contain."""
+    """One alphabet: window length, entropy threshold in bits, and what a span must have: one character at least of
+    each of ``needs``, and ``turns`` changes at least between digits and other characters."""
 
     name: str
     chars: str
     window: int
     bits: float
     needs: tuple[str, ...] = ()
+    turns: int = 0
 
 
 CLASSES = (
     CharClass("base64", r"[A-Za-z0-9+/_=-]", 20, 3.7, (r"[0-9]", r"[A-Z]", r"[a-z]")),
-    CharClass("lower", r"[a-z0-9]", 20, 3.5, (r"[0-9].*[a-z].*[0-9]|[a-z].*[0-9].*[a-z]",)),
-    CharClass("upper", r"[A-Z0-9]", 20, 3.5, (r"[0-9].*[A-Z].*[0-9]|[A-Z].*[0-9].*[A-Z]",)),
+    CharClass("lower", r"[a-z0-9]", 20, 3.5, (), 2),
+    CharClass("upper", r"[A-Z0-9]", 20, 3.5, (), 2),
 )
-#: A candidate that one of these matches anywhere (any case) is no secret.
-ALLOW = (
-    r"example|placeholder|changeme|dummy|sample|redacted|xxxx|0000",
-    r"abcdefgh|01234567|12345678|qwerty",
+#: Of a span these (any case) may make up less than ``ALLOW_SHARE``.
+ALLOW_INSIDE = r"example|placeholder|changeme|dummy|sample|redacted|x{4,}|0{4,}|abcdefgh|01234567|12345678|qwerty"
+ALLOW_SHARE = 0.2
+#: A candidate that is one of these (any case) is no secret.
+ALLOW_WHOLE = (
     r"^[0-9a-f]{8}-[0-9a-f]{4}-[0-9a-f]{4}-[0-9a-f]{4}-[0-9a-f]{12}$",
     r"^sha(1|256|512)[-=]|^md5[-=]",
+    r"^(example|placeholder|changeme|dummy|sample|redacted)|example(key)?$",
     r"^(www\.|/)?([a-z]+[/_-])+[a-z]*[0-9]{0,4}$",
 )
 
 
+def turns(s: str, least: int) -> bool:
+    """Whether digits and other characters take turns ``least`` times at least."""
+    return least <= 0 or next(islice(_KIND_RUN.finditer(s), least, None), None) is not None
+
+
 def window_spans(s: str, window: int, bits: float) -> list[tuple[int, int]]:
     """Maximal unions of windows of ``s`` whose Shannon entropy is at least ``bits``."""
     n = len(s)
@@ -96,15 +110,18 @@ def window_spans(s: str, window: int, bits: float) -> list[tuple[int, int]]:
 @dataclass
 class SecretScanner:
     classes: tuple[CharClass, ...] = CLASSES
-    allow: tuple[str, ...] = ALLOW
+    allow_whole: tuple[str, ...] = ALLOW_WHOLE
+    allow_inside: str = ALLOW_INSIDE
+    allow_share: float = ALLOW_SHARE
     candidate_chars: str = r"A-Za-z0-9+/_=-"
     _parts: list = field(default_factory=list, init=False)
 
     def __post_init__(self):
         shortest = min(c.window for c in self.classes)
         self.candidate = re.compile(f"[{self.candidate_chars}]{{{shortest},}}")
-        self._allow = [re.compile(a, re.IGNORECASE) for a in self.allow]
-        self._parts = [(c, re.compile(f"{c.chars}{{{c.window},}}"), [re.compile(x, re.DOTALL) for x in c.needs]) for c in self.classes]
+        self._whole = [re.compile(a, re.IGNORECASE) for a in self.allow_whole]
+        self._inside = re.compile(self.allow_inside, re.IGNORECASE)
+        self._parts = [(c, re.compile(f"{c.chars}{{{c.window},}}"), [re.compile(x) for x in c.needs]) for c in self.classes]
 
     def base(self, text: str) -> list[tuple[str, int, int]]:
         found = [("assign", *m.span()) for m in _ASSIGN.finditer(text) if m.end(2) - m.start(2) >= 12]
@@ -116,16 +133,19 @@ class SecretScanner:
         found: list[tuple[int, int]] = []
         for m in self.candidate.finditer(text):
             run = m.group()
-            if not any(map(str.isdigit, run)) or any(a.search(run) for a in self._allow):
+            if not _DIGIT.search(run) or any(a.search(run) for a in self._whole):
                 continue
             for c, chars, needs in self._parts:
                 for part in chars.finditer(run):
                     for a, b in window_spans(part.group(), c.window, c.bits):
                         piece = part.group()[a:b]
-                        if all(x.search(piece) for x in needs):
+                        if all(x.search(piece) for x in needs) and turns(piece, c.turns) and not self._allowed(piece):
                             found.append((m.start() + part.start() + a, m.start() + part.start() + b))
         return _merged(found)
 
+    def _allowed(self, piece: str) -> bool:
+        return sum(m.end() - m.start() for m in self._inside.finditer(piece)) >= self.allow_share * len(piece)
+
     def scan(self, text: str) -> list[tuple[str, int, int]]:
         """All spans, by start, then kind."""
         base = self.base(text)
