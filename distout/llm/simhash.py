@@ -12,7 +12,8 @@ differ in at most one bit in one of the two 32-bit segments, so:
 A segment value shared by more than ``HOT_BUCKET`` nodes would pair quadratically. Its nodes are
 taken out of that index and enumerate the rest of the ball themselves: all fingerprints within the
 radius that keep or differ in one bit of the segment, matched by the whole fingerprint (a unique
-key). That is a fixed number of lookups a node, so the work stays linear and no link is lost.
+key) with all nodes. That is a fixed number of lookups a node, so the work stays linear; as a hot node meets its
+whole ball that way, probes start from the other nodes only, and no link is lost.
 
 Edges: null and wordless texts have fingerprint zero, linked like any other; repeated rows and ties
 share a node and take the least id; null ids take part as rows, and a component of null ids alone
@@ -122,7 +123,7 @@ def near_pairs(nodes: DataFrame, fp: str = "fp", radius: int = RADIUS, hot_bucke
             met = reach.join(node, "fp").select(F.least("x", "fp").alias("a"), F.greatest("x", "fp").alias("b"))
             found = met if found is None else found.unionByName(met)
         balls = F.expr("transform(filter(sequence(0, 31), i -> getbit(key, i) = 1), i -> key ^ shiftleft(1L, i))")
-        probes = keyed.select(F.col("fp").alias("x"), F.explode(F.concat(F.array("key"), balls)).alias("key"))
+        probes = table.select(F.col("fp").alias("x"), F.explode(F.concat(F.array("key"), balls)).alias("key"))
         met = (
             probes.join(table, "key")
             .filter((F.col("x") != F.col("fp")) & (distance(F.col("x"), F.col("fp")) <= radius))
