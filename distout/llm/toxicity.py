@@ -6,10 +6,12 @@ a window forwards and backwards, attention pools their states, a logistic unit s
 is cut into overlapping windows of ``WINDOW`` words, ``STRIDE`` apart, over its whole length; its
 score is the highest of its windows.
 
-Training (on the driver, deterministic) uses a bounded sample: at most about ``SAMPLE_ROWS`` labelled rows of each
-class, picked by a hash of the id. Labels belong to whole texts, so each epoch learns from the window of each
-text that scores highest now (all windows at first): multiple-instance learning. The
-gradient is written out below; Adam takes the steps. All rows are scored, whole.
+Training (on the driver, deterministic) uses a bounded sample: at most about ``SAMPLE_ROWS`` labelled ids of each
+class, picked by a hash of the id; equal texts with equal labels count once. Labels belong to whole texts, so each epoch
+learns from the window of each text that scores highest now (of a harmless text the two highest; in the first epoch,
+which has no scores yet, from at most ``FIRST_WINDOWS`` windows a text): multiple-instance learning. Word vectors
+are learned for the ``VOCABULARY`` commonest words that ``MIN_TEXTS`` sample texts hold; all other words are read through
+their character n-grams alone. The gradient is written out below; Adam takes the steps. All rows are scored, whole.
 
 Scoring works on slices of texts: distinct words are embedded once, their input projections
 are gathered step by step, and windows run in blocks, so memory is bounded whatever a text's length.
@@ -35,6 +37,7 @@ HIDDEN, DIM, ATTENTION = 8, 8, 8
 VOCABULARY, MIN_TEXTS = 16_384, 3
 GRAM_BITS, GRAM_ORDERS = 15, (3, 4, 5)
 EPOCHS, BATCH, RATE, DECAY = 14, 128, 0.02, 1e-4
+FIRST_WINDOWS = 8
 BLOCK = 8192
 
 _FOLD = bytes(
@@ -277,8 +280,8 @@ def fit(texts: list[str], labels: list[int], seed: int = 7) -> Network | Prior:
             rank = np.empty(len(text), np.int64)
             by_text = order[np.argsort(text[order], kind="stable")]
             rank[by_text] = np.arange(len(text)) - np.repeat(np.cumsum(counts) - counts, counts)
-            chosen = np.flatnonzero(rank < 8)
-            share = (1.0 / np.minimum(counts, 8))[text[chosen]].astype(np.float32)
+            chosen = np.flatnonzero(rank < FIRST_WINDOWS)
+            share = (1.0 / np.minimum(counts, FIRST_WINDOWS))[text[chosen]].astype(np.float32)
         else:
             logits = np.concatenate([net.window_scores(texts[k : k + 400])[1] for k in range(0, len(texts), 400)])
             order = np.lexsort((-logits, text))
@@ -327,7 +330,7 @@ def train(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col:
         return Prior((sizes.get(1, 0) + 1) / (sum(sizes.values()) + 2))
     sample = known.filter(share < F.when(F.col("_label") == 1, F.lit(most[1])).otherwise(F.lit(most[0])))
     # the sample has about 2 * sample_rows ids, whatever the size of the tables
-    rows = docs.select(id_col, F.coalesce(text_col, F.lit("")).alias("_text")).join(F.broadcast(sample), id_col).select("_text", "_label")
+    rows = docs.select(id_col, F.coalesce(text_col, F.lit("")).alias("_text")).join(F.broadcast(sample), id_col).select("_text", "_label").distinct()
     texts, y = [], []
     for text, label in rows.toLocalIterator():
         texts.append(text)
