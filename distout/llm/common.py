@@ -20,14 +20,49 @@ def tables(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 
-def materialize(df: DataFrame, label: str) -> DataFrame:
+def materialize(df: DataFrame, label: str, **options) -> DataFrame:
     """Write ``df`` as Parquet in the shared folder and read it back: lineage is cut, no executor owns it."""
     spark = df.sparkSession
     path = fresh_path(spark, label)
-    df.write.parquet(path)
+    df.write.options(**options).parquet(path)
     return spark.read.schema(df.schema).parquet(path)
 
 
+def store_of(uri: str):
+    """(pyarrow file system, path) of a folder of the shared store; any scheme pyarrow can open."""
+    from pyarrow import fs
+
+    if uri.startswith("file:"):
+        return fs.LocalFileSystem(), "/" + uri[5:].lstrip("/")
+    if uri.startswith("/"):
+        return fs.LocalFileSystem(), uri
+    return fs.FileSystem.from_uri(uri)
+
+
+def put_file(uri: str, data: bytes) -> None:
+    """Write a file of the shared store whole: under a name of its own, then renamed, so retried and speculative
+    tasks leave one whole file."""
+    import uuid
+
+    store, path = store_of(uri)
+    store.create_dir(path.rpartition("/")[0], recursive=True)
+    own = f"{path}.{uuid.uuid4().hex}"
+    with store.open_output_stream(own) as f:
+        f.write(data)
+    try:
+        store.move(own, path)
+    except OSError:  # a store that doesn't move over the file of another attempt: its content is the same
+        store.delete_file(own)
+        if not store.get_file_info(path).is_file:
+            raise
+
+
+def get_file(uri: str) -> bytes:
+    store, path = store_of(uri)
+    with store.open_input_stream(path) as f:
+        return f.read()
+
+
 def drop_path(spark: SparkSession, path: str) -> None:
     """Remove a table written by :func:`materialize` (or a shard folder) through Hadoop's file system."""
     jvm = spark.sparkContext._jvm

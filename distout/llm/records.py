@@ -17,13 +17,14 @@ Writers are idempotent: a task writes under a name of its own attempt and rename
 a lost executor or a speculative copy leaves one whole file. Readers check every length and CRC.
 
 Edges: null and empty texts hold the end id alone; repeated rows are repeated records; ties in id are
-ordered by text; very long texts are one record; an empty table writes nothing and reads nothing;
+ordered by the text's length in bytes, then by text; very long texts are one record; an empty table writes nothing and reads nothing;
 only the id and the text are read.
 """
 
 from __future__ import annotations
 
 import gc
+import json
 import os
 import re
 import struct
@@ -39,7 +40,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import UnitMemo, fresh_path, materialize, slices, texts_of
+from .common import UnitMemo, fresh_path, materialize, slices, store_of, texts_of
 
 MAGIC = b"RIDX1"
 NULL_ID = -(1 << 63)
@@ -88,7 +89,8 @@ class ByteBpe:
     The library merges inside pre-token units only, so units are cut here and remembered. The cut is
     the vocabulary's own (letters, numbers, other marks, white space) over Latin text and common
     punctuation; a text with any other character, or with the string of an added token, is handed to
-    the library whole.
+    the library whole. So is every text if the file's normaliser, pre-token rule or model is another one than the
+    cut assumes. The first text of every slice that brings new units is encoded by the library too, and both must agree.
     """
 
     #: Characters on which the cut below is known to agree with the library's.
@@ -113,6 +115,18 @@ class ByteBpe:
         self.odd = re.compile(f"[^{_ranges(self.PLAIN)}]")
         self.added = [t.content for t in self.library.get_added_tokens_decoder().values()]
         self.memo = UnitMemo(memo_units)
+        self.cut_known = self._as_assumed()
+
+    def _as_assumed(self) -> bool:
+        made = json.loads(self.library.to_str())
+        pre, model = made.get("pre_tokenizer") or {}, made["model"]
+        cut = pre.get("type") == "ByteLevel" and not pre.get("add_prefix_space") and pre.get("use_regex", True)
+        plain = not any(made.get(k) for k in ("normalizer", "truncation", "padding"))
+        merges = model.get("type") == "BPE" and not any(model.get(k) for k in ("dropout", "continuing_subword_prefix", "end_of_word_suffix"))
+        return bool(cut and plain and merges)
+
+    def _whole(self, text: str) -> bytes:
+        return np.array(self.library.encode(text, add_special_tokens=False).ids, self.dtype).tobytes()
 
     def _encode_units(self, fresh: list[str]) -> dict[str, bytes]:
         """By the library's own merge model. Units are already cut, so only its byte alphabet is left to apply."""
@@ -123,12 +137,17 @@ class ByteBpe:
 
     def encode(self, texts: list[str]) -> list[bytes]:
         """Per text its ids as little-endian bytes of ``dtype``."""
-        odd = [bool(self.odd.search(t)) or any(a in t for a in self.added) for t in texts]
-        plain = iter(self.memo.join([self.unit.findall(t) for t, o in zip(texts, odd) if not o], self._encode_units))
-        return [
-            np.array(self.library.encode(t, add_special_tokens=False).ids, self.dtype).tobytes() if o else next(plain)
-            for t, o in zip(texts, odd)
-        ]
+        odd = [not self.cut_known or bool(self.odd.search(t)) or any(a in t for a in self.added) for t in texts]
+        shown = [t for t, o in zip(texts, odd) if not o]
+        cuts = [self.unit.findall(t) for t in shown]
+        known = self.memo.known
+        trial = next((i for i, units in enumerate(cuts) if not all(u in known for u in units)), None)
+        codes = self.memo.join(cuts, self._encode_units)
+        if trial is not None:
+            if self._whole(shown[trial]) != codes[trial]:
+                raise RuntimeError(f"the cut into units disagrees with the tokenizer file on a text that begins {shown[trial][:40]!r}")
+        plain = iter(codes)
+        return [self._whole(t) if o else next(plain) for t, o in zip(texts, odd)]
 
 
 @lru_cache(maxsize=2)
@@ -136,17 +155,6 @@ def byte_bpe(file: str) -> ByteBpe:
     return ByteBpe(file)
 
 
-def _store(uri: str):
-    """(pyarrow file system, path) of a folder; any scheme pyarrow can open."""
-    from pyarrow import fs
-
-    if uri.startswith("file:"):
-        return fs.LocalFileSystem(), "/" + uri[5:].lstrip("/")
-    if uri.startswith("/"):
-        return fs.LocalFileSystem(), uri
-    return fs.FileSystem.from_uri(uri)
-
-
 def write_records(docs: DataFrame, folder: str, tokenizer_file: str, end_id: int, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """Encode whole texts and write them in ascending id order.
 
@@ -160,25 +168,27 @@ def write_records(docs: DataFrame, folder: str, tokenizer_file: str, end_id: int
         part = ctx.partitionId()
         enc = byte_bpe(tokenizer_file)
         tail = np.array([end_id], enc.dtype).tobytes()
-        store, base = _store(folder)
+        store, base = store_of(folder)
         name = f"{base}/part-{part:06d}"
         attempt = f"{name}.{ctx.taskAttemptId()}-{uuid.uuid4().hex}"
         out, at, tokens = None, 0, 0
         offsets, ids = [], []
         gc.disable()  # millions of strings and no cycles among them: collections only walk them
-        for batch in batches:
-            for piece in slices(batch, text_col):
-                if out is None:
-                    store.create_dir(base, recursive=True)
-                    out = store.open_output_stream(f"{attempt}.rec")
-                for i, raw in zip(piece.column(id_col).to_pylist(), enc.encode(texts_of(piece, text_col))):
-                    record = frame(raw + tail)
-                    out.write(record)
-                    offsets.append(at)
-                    ids.append(NULL_ID if i is None else i)
-                    at += len(record)
-                    tokens += len(raw) // enc.dtype.itemsize + 1
-        gc.enable()
+        try:
+            for batch in batches:
+                for piece in slices(batch, text_col):
+                    if out is None:
+                        store.create_dir(base, recursive=True)
+                        out = store.open_output_stream(f"{attempt}.rec")
+                    for i, raw in zip(piece.column(id_col).to_pylist(), enc.encode(texts_of(piece, text_col))):
+                        record = frame(raw + tail)
+                        out.write(record)
+                        offsets.append(at)
+                        ids.append(NULL_ID if i is None else i)
+                        at += len(record)
+                        tokens += len(raw) // enc.dtype.itemsize + 1
+        finally:
+            gc.enable()
         if out is None:
             return
         out.close()
@@ -189,13 +199,15 @@ def write_records(docs: DataFrame, folder: str, tokenizer_file: str, end_id: int
             store.move(f"{attempt}.{kind}", f"{name}.{kind}")
         yield pa.RecordBatch.from_pydict({"part": [part], "path": [f"{folder}/part-{part:06d}"], "records": [len(ids)], "tokens": [tokens]})
 
-    ordered = docs.select(id_col, text_col).repartitionByRange(id_col).sortWithinPartitions(id_col, text_col)
+    # rows without an id, or of one id, are spread by their texts' lengths
+    dealt = docs.select(id_col, text_col).repartitionByRange(id_col, F.octet_length(text_col))
+    ordered = dealt.sortWithinPartitions(id_col, F.octet_length(text_col), text_col)
     return materialize(ordered.mapInArrow(run, "part bigint, path string, records bigint, tokens bigint"), "manifest")
 
 
 def read_index(path: str) -> tuple[np.dtype, np.ndarray, np.ndarray]:
     """(id type, offsets, document ids) of one file."""
-    store, base = _store(path)
+    store, base = store_of(path)
     with store.open_input_stream(f"{base}.idx") as f:
         raw = f.read()
     if raw[:5] != MAGIC:
@@ -209,7 +221,7 @@ def read_index(path: str) -> tuple[np.dtype, np.ndarray, np.ndarray]:
 def read_file(path: str, order: np.ndarray | None = None) -> Iterator[tuple[int | None, np.ndarray]]:
     """(document id, token ids) of a file's records, in file order or in the given order of records."""
     dtype, offsets, ids = read_index(path)
-    store, base = _store(path)
+    store, base = store_of(path)
     if order is None:
         with store.open_input_stream(f"{base}.rec", buffer_size=1 << 20) as f:
             for i in ids.tolist():
