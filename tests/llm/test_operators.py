@@ -148,6 +148,22 @@ def test_near_pairs_are_complete(spark, hot_bucket):
     assert got == want and want
 
 
+def test_two_hot_segments_a_bit_apart(spark):
+    """Crowds under segment values that are one bit apart: all links are found, and no crowd is paired with another."""
+    rng = random.Random(8)
+    low = 0x1234ABCD
+    fps = set()
+    for key in (low, low ^ 4):
+        fps |= {rng.getrandbits(32) << 32 | key for _ in range(300)}
+    some = sorted(fps)[:40]
+    fps |= {x ^ 4 ^ (1 << 40) for x in some} | {x ^ (1 << 50) ^ (1 << 60) for x in some[:20]}
+    signed = [f - (1 << 64) if f >> 63 else f for f in fps]
+    df = spark.createDataFrame([(x,) for x in signed], "fp long")
+    got = {(r.a, r.b) for r in simhash.near_pairs(df, hot_bucket=50).collect()}
+    assert got == {(min(a, b), max(a, b)) for i, a in enumerate(signed) for b in signed[:i] if ((a ^ b) & (2**64 - 1)).bit_count() <= 3}
+    assert len(got) >= 60
+
+
 # HTML ------------------------------------------------------------------------------------
 
 
@@ -233,6 +249,22 @@ def test_repeats_against_brute_force(streams, run, pages):
 # Language ----------------------------------------------------------------------------------
 
 
+def test_numerals_are_no_letters(spark):
+    texts = ["\u00b2", "\u00bd", "\u2167", "\u2460 \u00b3", "12", "_", "a\u00b2", "\u02b0"]
+    assert [bool(language._LETTER.search(t)) for t in texts] == [any(map(str.isalpha, t)) for t in texts]
+    model = language.train(spark.createDataFrame([(i, f"hello world {i}", "en") for i in range(5)], "doc_id long, text string, lang string"))
+    odd = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")
+    got = {r.doc_id: (r.lang_pred, r.score) for r in language.identify(odd, model).collect()}
+    assert all(got[i] == ("und", 0.0) for i in range(6)) and got[6][0] == got[7][0] == "en"
+
+
+def test_rare_languages_are_learned(spark):
+    rows = [(i, f"hello common words {i} of one language", "en") for i in range(3000)] + [(5000 + i, f"mots rares numero {i} d une autre langue", "fr") for i in range(3)]
+    model = language.train(spark.createDataFrame(rows, "doc_id long, text string, lang string"), sample_rows=100)
+    assert model.languages == ["en", "fr"]
+    assert language.even_share({"en": 3000, "fr": 3}, 100) == 97 and language.even_share({"en": 3, "fr": 3}, 100) >= 3
+
+
 def test_unlearned_languages_and_random_letters_go(spark):
     from tests.conftest import DATA
 
@@ -278,22 +310,63 @@ def test_blocks_of_the_test_side_add_up(spark):
     texts = [(k, " ".join([*(rng.choice(vocab) for _ in range(20)), items[k][1], *(rng.choice(vocab) for _ in range(5))])) for k in range(30)]
     docs = spark.createDataFrame(texts, "doc_id long, text string")
     test = spark.createDataFrame(items, "item_id string, text string")
-    whole = {r.doc_id: (r.n_hit, r["items"], r.hit_runs) for r in decontaminate.contamination(docs, test).collect()}
-    cut = {r.doc_id: (r.n_hit, r["items"], r.hit_runs) for r in decontaminate.contamination(docs, test, block_bytes=200).collect()}
+    whole = {r.doc_id: (r.n_hit, r["items"], r.hit_runs) for r in decontaminate.contamination(decontaminate.build_index(docs), test).collect()}
+    cut = {r.doc_id: (r.n_hit, r["items"], r.hit_runs) for r in decontaminate.contamination(decontaminate.build_index(docs, shard_bytes=300), test, block_bytes=200).collect()}
     assert whole == cut and all(f"i{k}" in v[1] for k, v in whole.items())
     assert all(sum(x.end - x.start for x in v[2]) == v[0] for v in whole.values())
 
 
 def test_phrase_proximity_and_postings(spark):
     docs = spark.createDataFrame([(1, "The quick brown fox"), (2, "fox, quick: the brown one"), (3, "quick"), (4, "brown"), (5, None)], "doc_id long, text string")
-    assert {r.doc_id: r.positions for r in decontaminate.search(docs, "QUICK brown").collect()} == {1: [1]}
-    assert {r.doc_id for r in decontaminate.search(docs, "brown quick", span=3).collect()} == {1, 2}
+    index = decontaminate.build_index(docs.coalesce(1))  # one shard
+    assert index.count() == 1
+    assert {r.doc_id: r.positions for r in decontaminate.search(index, "QUICK brown").collect()} == {1: [1]}
+    assert {r.doc_id for r in decontaminate.search(index, "brown quick", span=3).collect()} == {1, 2}
     # the end of one document and the start of the next are no match
-    assert {r.doc_id for r in decontaminate.search(docs.coalesce(1), "quick brown", span=9).collect()} == {1, 2}
-    lists = {(r.term, r.doc_id): r.positions for r in decontaminate.postings(docs).collect()}
+    assert {r.doc_id for r in decontaminate.search(index, "quick brown", span=9).collect()} == {1, 2}
+    assert decontaminate.search(index, "quick unheard").collect() == []
+    lists = {(r.term, r.doc_id): r.positions for r in decontaminate.postings(index).collect()}
     assert lists["fox", 2] == [0] and lists["brown", 1] == [2] and len(lists) == 11
 
 
+def test_posting_lists_answer_every_window():
+    rng = random.Random(5)
+    vocab = [f"w{i}" for i in range(12)]
+    texts = [" ".join(rng.choice(vocab) for _ in range(rng.randint(0, 60))) for _ in range(40)]
+    n, terms, lengths, positions = decontaminate.shard_of(texts)
+    start = np.concatenate([[0], np.cumsum(np.frombuffer(lengths, "<i4"))])
+    shard = decontaminate.Shard(np.array(n), decontaminate.split_words(terms), start, np.frombuffer(positions, "<i4"))
+    block = decontaminate.TestBlock.of([(f"i{k}", " ".join(rng.choice(vocab) for _ in range(rng.randint(0, 9)))) for k in range(60)], window=3)
+    block = decontaminate.TestBlock.unpack(block.pack())
+    names, held = block.terms.to_pylist(), shard.terms.to_pylist()
+    df = np.array([shard.df[held.index(t)] if t in held else 0 for t in names])
+    win, at = decontaminate.block_matches(shard, block, *block.file_under(df))
+    shown = [tuple(names[t] for t in block.tokens[b : b + s]) for b, s in zip(block.begin, block.size)]
+    assert len(set(shown)) == len(shown)
+    got = sorted((shown[w], int(shard.document(np.array([a]))[0]), int(a - shard.first[shard.document(np.array([a]))[0]])) for w, a in zip(win, at))
+    want = []
+    for d, t in enumerate(texts):
+        w = t.split()
+        want += [(p, d, a) for p in shown for a in range(len(w) - len(p) + 1) if tuple(w[a : a + len(p)]) == p]
+    assert got == sorted(want) and want
+
+
+def test_a_large_test_side_in_little_memory():
+    import tracemalloc
+
+    rng = np.random.default_rng(1)
+    vocab = np.array([f"w{i:x}" for i in range(200_000)])
+    item = " ".join(vocab[rng.zipf(1.2, 1_300_000) % len(vocab)])
+    assert len(item) > 5 << 20
+    tracemalloc.start()
+    block = decontaminate.TestBlock.of([("a", item)])
+    start, order = block.file_under(np.bincount(block.tokens, minlength=len(block.terms)))
+    peak = tracemalloc.get_traced_memory()[1]
+    tracemalloc.stop()
+    assert peak * decontaminate.BLOCK_BYTES / len(item) < 600e6 and len(order) == len(block.begin)
+    assert sum(getattr(block, a).nbytes for a in block.ARRAYS) + block.terms.nbytes < 100e6
+
+
 # Records ---------------------------------------------------------------------------------------
 
 
@@ -340,6 +413,21 @@ def test_added_tokens_as_in_a_fresh_library():
     assert [np.frombuffer(x, enc.dtype).tolist() for x in enc.encode(texts)] == want
 
 
+def test_other_rules_send_whole_texts_to_the_library(tmp_path):
+    import json
+
+    made = json.load(open(tokenizer_file("byte_bpe_50k.json")))
+    made["pre_tokenizer"] = {"type": "Sequence", "pretokenizers": [{"type": "Digits", "individual_digits": True}, made["pre_tokenizer"]]}
+    file = tmp_path / "other.json"
+    file.write_text(json.dumps(made))
+    own, other = records.ByteBpe(tokenizer_file("byte_bpe_50k.json")), records.ByteBpe(str(file))
+    assert own.cut_known and not other.cut_known
+    assert np.frombuffer(other.encode(["in 12345 days"])[0], other.dtype).tolist() == other.library.encode("in 12345 days").ids
+    own.unit = __import__("re").compile(r"[a-z]+|[^a-z]+")  # a wrong cut is seen
+    with pytest.raises(RuntimeError, match="disagrees"):
+        own.encode(["in 12345 days"])
+
+
 # Secrets -----------------------------------------------------------------------------------------
 
 
@@ -373,6 +461,26 @@ def test_entropy_spans_and_the_allow_list():
     assert s.scan("tOKen: short token=abcdefghijkl") == [("assign", 13, 31)]
 
 
+def test_an_allowed_word_hides_no_long_key():
+    s = secrets.SecretScanner()
+    key = "k7Qz0000Lm2Xp9Rt4Vb8Nc6Yh1Gd3Fs5Jw"
+    assert s.scan(key) == [("entropy", 0, len(key))]
+    assert s.scan("k7Qzxxxxxxxxxxxxxxxxxxxxxxx9Lm") == []
+    for piece in ("a1b", "ab1", "12a34", "a12b", "1a2b3c", "aaa", "123", ""):
+        runs = len([1 for i, c in enumerate(piece) if not i or c.isdigit() != piece[i - 1].isdigit()])
+        assert secrets.turns(piece, 2) == (runs >= 3)
+
+
+def test_a_very_long_candidate_ends():
+    import time
+
+    rng = random.Random(3)
+    text = "".join(rng.choices("abcdefghijklmnopqrstuvwxyz0123456789", k=1 << 20))
+    began = time.perf_counter()
+    spans = secrets.SecretScanner().scan(text)
+    assert time.perf_counter() - began < 60 and sum(b - a for k, a, b in spans if k == "entropy") > 0.9 * len(text)
+
+
 # Toxicity -------------------------------------------------------------------------------------------
 
 
