@@ -2,20 +2,26 @@
 
 1. Each page is cut into blocks, with what its elements say about them: inside the page's main element
    (article, main, or their usual roles and classes), page furniture (menus, headers, footers,
-   sidebars, notices, adverts, forms, reader comments, scripts, styles), or neither ("open").
-2. Repeats are the runs of ``MIN_RUN`` tokens, in blocks outside main elements, that ``MIN_PAGES`` distinct page
-   texts of the whole host hold; copies of a page (equal text without furniture) count once. A host of at most
-   ``CHUNK_PAGES`` is one task: its token streams are concatenated, page ends being unique separators,
-   and their suffixes are sorted by prefix doubling until ``MIN_RUN`` tokens decide the order. A larger host is
-   dealt by page id into chunks, which are units of work only: each gives its runs' 64-bit hashes with the keys of
-   their page texts, the keys are gathered by host and run, and each chunk gets its repeated runs back.
-   Overlapping repeats join into the long repeated substrings, whose tokens are covered.
-3. A page with a main element keeps its main blocks whole: the tags alone decide there. A page without one keeps
-   every token of its open blocks that is not covered.
+   sidebars, notices, adverts, forms, reader comments, scripts, styles), or neither ("open"). That is one vote.
+2. The other vote is the host's. The token streams of all blocks of a host's pages, in and out of main elements, are
+   concatenated (stream ends are unique separators) and their suffixes sorted by prefix doubling until ``MIN_RUN`` tokens
+   decide the order; equal prefixes next to each other are one run. The array is kept in chunks of pages: each chunk
+   sorts its own suffixes, and runs of different chunks meet under a 64-bit hash of their tokens, so what counts as a
+   repeat depends on the whole host and not on the chunks.
+
+   * Outside main elements a run is a repeat if ``MIN_PAGES`` distinct page texts hold it; copies of a page (equal
+     text without furniture) count once.
+   * Inside main elements texts quote and copy each other, so a run is template only if ``TEMPLATE_SHARE`` of all
+     pages of the host hold it, of ``TEMPLATE_PAGES`` at least. A run that common is so in some chunk, too: the
+     chunks name candidates, which are then counted in all chunks. A page of whose main text template covers half
+     or more is a copied article and stays whole.
+
+   Overlapping runs join into the long repeated substrings, whose tokens are covered.
+3. Furniture goes by the first vote. Of open and main blocks the tokens go that repeats or template cover: unique runs stay.
 
 Character references are decoded, white space in a block becomes one space, blocks are trimmed and
 joined by an empty line. Edges: null and empty pages have an empty text; unclosed and stray tags
-are tolerated as browsers do; null or hostless URLs share one host; repeated pages are separate rows;
+are tolerated as browsers do; null or hostless URLs share one host; repeated pages are separate rows, spread over chunks;
 very long pages are one row (their chunk is sized by bytes too); an empty table gives an empty table.
 """
 
@@ -27,15 +33,20 @@ from html import unescape
 
 import numpy as np
 import pyarrow as pa
+import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import per_batch
+from .common import materialize, per_batch
 
 CHUNK_PAGES = 200
 CHUNK_BYTES = 8 << 20
+#: Bytes of pages a task reads at once, on average.
+PART_BYTES = 16 << 20
 MIN_RUN = 8
 MIN_PAGES = 3
+TEMPLATE_SHARE = 2 / 3
+TEMPLATE_PAGES = 10
 #: Hosts of more than a chunk that may be broadcast.
 BROADCAST_HOSTS = 100_000
 
@@ -173,45 +184,38 @@ def blocks(html: str) -> list[tuple[int, str]]:
     return [(FURNITURE if g else OPEN, t) for g, m, t in found]
 
 
-def repeated_tokens(streams: list[list[int]], min_run: int = MIN_RUN, min_pages: int = MIN_PAGES, keys: list[int] | None = None) -> np.ndarray:
-    """Over the concatenated streams, True where a token lies in a substring of at least ``min_run`` tokens
-    that occurs in ``min_pages`` distinct streams (streams of equal ``keys`` count once). Streams are parted
-    by separators, not in the result."""
+def suffix_classes(streams: list[list[int]], min_run: int = MIN_RUN) -> tuple[np.ndarray, np.ndarray]:
+    """The concatenated streams' suffixes, sorted by their first ``min_run`` tokens: places in order, and per place in that
+    order the number of its class (equal prefixes). Streams are parted by separators, which take a place."""
     sizes = np.array([len(s) + 1 for s in streams], np.int64)
-    number = np.arange(len(streams)) if keys is None else np.unique(np.array(keys, np.int64), return_inverse=True)[1]
-    page = np.repeat(number, sizes)
-    n = len(page)
+    n = int(sizes.sum())
     real = np.ones(n, bool)
     real[np.cumsum(sizes) - 1] = False
-    if not real.any():
-        return np.zeros(0, bool)
     rank = np.empty(n, np.int64)
-    rank[real] = np.concatenate([np.asarray(s, np.int64) for s in streams if len(s)])
-    rank[~real] = rank[real].max() + 1 + np.arange(len(streams))  # unique: no common prefix goes on over it
+    rank[real] = np.concatenate([np.asarray(s, np.int64) for s in streams])
+    rank[~real] = rank.max(where=real, initial=0) + 1 + np.arange(len(streams))  # unique: no common prefix goes on over it
     length = 1
     while True:
         step = min(length, min_run - length)
-        if step:
-            tail = np.full(n, -1, np.int64)
-            tail[: n - step] = rank[step:]
-        else:
-            tail = np.zeros(n, np.int64)
-        order = np.lexsort((tail, rank))  # the suffixes, sorted by their first length + step tokens
-        new = np.ones(n, bool)
-        new[1:] = (rank[order][1:] != rank[order][:-1]) | (tail[order][1:] != tail[order][:-1])
-        sorted_rank = np.cumsum(new) - 1
+        tail = np.zeros(n, np.int64)
+        tail[: n - step] = rank[step:] + 1 if step else 0
+        keys = rank * (n + len(streams) + 2 + int(rank.max(initial=0))) + tail
+        order = np.argsort(keys, kind="stable")  # the suffixes, sorted by their first length + step tokens
+        keys = keys[order]
+        sorted_rank = np.cumsum(np.concatenate([[False], keys[1:] != keys[:-1]]))
         rank = np.empty(n, np.int64)
         rank[order] = sorted_rank
         length += step
         if length >= min_run:
-            break
-    pairs = np.unique(np.stack([sorted_rank, page[order]]), axis=1)
-    pages_of = np.bincount(pairs[0], minlength=int(sorted_rank[-1]) + 1)
-    begins = np.zeros(n + min_run, np.int64)
-    hit = order[pages_of[sorted_rank] >= min_pages]
-    begins[hit] += 1
-    begins[hit + min_run] -= 1
-    return (np.cumsum(begins)[:n] > 0)[real]
+            return order, sorted_rank
+
+
+def joined_runs(begins: np.ndarray, n: int, min_run: int = MIN_RUN) -> np.ndarray:
+    """True where one of ``n`` tokens lies in a run that begins at one of the places ``begins``."""
+    turn = np.zeros(n + min_run + 1, np.int64)
+    np.add.at(turn, begins, 1)
+    np.add.at(turn, begins + min_run, -1)
+    return np.cumsum(turn)[:n] > 0
 
 
 def text_key(page: list[tuple[int, str]]) -> int:
@@ -220,125 +224,214 @@ def text_key(page: list[tuple[int, str]]) -> int:
     return int.from_bytes(hashlib.blake2b("\n".join(own).encode("utf-8", "surrogatepass"), digest_size=8).digest(), "little", signed=True)
 
 
+OUTER, INNER = 0, 1
+
+
 class Streams:
-    """The token streams of the pages of one chunk: all blocks outside main elements."""
+    """The token streams of the pages of one chunk. Each page has two: the blocks outside its main element, and
+    those of the main element."""
 
     def __init__(self, pages: list[list[tuple[int, str]]]):
         self.pages = pages
         numbers: dict[str, int] = {}
         self.streams: list[list[int]] = []
         for page in pages:
-            tokens = [t for kind, text in page if kind != MAIN for t in text.split(" ")]
-            self.streams.append([numbers.setdefault(t, len(numbers)) for t in tokens])
+            for inner in (False, True):
+                tokens = [t for kind, text in page if (kind == MAIN) == inner for t in text.split(" ")]
+                self.streams.append([numbers.setdefault(t, len(numbers)) for t in tokens])
         self.distinct = list(numbers)
         self.lengths = np.array([len(s) for s in self.streams], np.int64)
+        stream = np.repeat(np.arange(len(self.streams)), self.lengths)
+        self.page, self.zone = stream // 2, stream % 2
 
     def runs(self) -> tuple[np.ndarray, np.ndarray]:
         """(hash, first token's place in the concatenated streams) of every run of ``MIN_RUN`` tokens. The hashes are
         the same in every process."""
-        raw = b"".join(hashlib.blake2b(t.encode("utf-8", "surrogatepass"), digest_size=8).digest() for t in self.distinct)
+        raw = b"".join(xxhash.xxh64_digest(t.encode("utf-8", "surrogatepass")) for t in self.distinct)
         of_token = np.frombuffer(raw, np.uint64)
         flat = of_token[np.concatenate([np.asarray(s, np.int64) for s in self.streams])] if self.distinct else of_token
         n = max(0, len(flat) - MIN_RUN + 1)
         h = np.zeros(n, np.uint64)
         for i in range(MIN_RUN):
             h = h * np.uint64(0x9E3779B97F4A7C15) + flat[i : i + n]
+            h ^= h >> np.uint64(31)
         left = np.repeat(np.cumsum(self.lengths), self.lengths) - np.arange(len(flat))
         at = np.flatnonzero(left[:n] >= MIN_RUN)
         return h[at].view(np.int64), at
 
-    def seen_runs(self, keys: list[int]) -> tuple[np.ndarray, np.ndarray]:
-        """Distinct (run, text key) pairs; of a run with more than ``MIN_PAGES`` keys the least so many."""
+    def sorted_runs(self) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+        """(class, hash, place) of every run, in the order of the suffix array."""
+        h, at = self.runs()
+        of_place = np.zeros(int(self.lengths.sum()), np.int64)
+        of_place[at] = h
+        whole = np.zeros(len(of_place), bool)
+        whole[at] = True
+        order, number = suffix_classes(self.streams)
+        separators = np.cumsum(self.lengths + 1) - 1
+        token = np.ones(len(order), bool)
+        token[separators] = False
+        place = np.cumsum(token) - 1  # without separators
+        keep = token[order]
+        order, number = place[order[keep]], number[keep]
+        some = whole[order]
+        return number[some], of_place[order[some]], order[some]
+
+    def seen(self, keys: list[int], settled: bool) -> tuple[list[np.ndarray], list[np.ndarray]]:
+        """What the host must know of this chunk: of runs outside main elements distinct (run, text key) pairs, of a run with
+        more than ``MIN_PAGES`` keys so many; and (run, pages) of the runs in main elements that ``TEMPLATE_SHARE`` of
+        the chunk's pages hold. ``settled``: no other chunk has a say, so rarer runs are left out."""
+        number, h, place = self.sorted_runs()
+        key = np.array(keys, np.int64)[self.page[place]]
+        found = []
+        for zone, owner in ((OUTER, key), (INNER, self.page[place])):
+            some = np.flatnonzero(self.zone[place] == zone)
+            c, own, run = number[some], owner[some], h[some]
+            order = np.lexsort((own, c))
+            c, own, run = c[order], own[order], run[order]
+            new = np.ones(len(c), bool)
+            new[1:] = (c[1:] != c[:-1]) | (own[1:] != own[:-1])
+            c, own, run = c[new], own[new], run[new]
+            first = np.flatnonzero(np.concatenate([[True], c[1:] != c[:-1]])) if len(c) else np.zeros(0, np.int64)
+            held = np.diff([*first, len(c)])
+            if zone == OUTER:
+                rank = np.arange(len(c)) - np.repeat(first, held)
+                keep = (rank < MIN_PAGES) & (np.repeat(held, held) >= (MIN_PAGES if settled else 1))
+                found.append([run[keep], own[keep]])
+            else:
+                keep = held >= max(1, TEMPLATE_SHARE * len(self.pages))
+                found.append([run[first[keep]], held[keep]])
+        return found[0], found[1]
+
+    def holders(self, wanted: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """(run, pages of this chunk whose main element holds it) for the ``wanted`` runs that occur."""
         h, at = self.runs()
-        key = np.repeat(np.array(keys, np.int64), self.lengths)[at]
-        order = np.lexsort((key, h))
-        h, key = h[order], key[order]
-        new = np.ones(len(h), bool)
-        new[1:] = (h[1:] != h[:-1]) | (key[1:] != key[:-1])
-        h, key = h[new], key[new]
-        first = np.ones(len(h), bool)
-        first[1:] = h[1:] != h[:-1]
-        begin = np.flatnonzero(first)
-        rank = np.arange(len(h)) - np.repeat(begin, np.diff([*begin, len(h)]))
-        return h[rank < MIN_PAGES], key[rank < MIN_PAGES]
-
-    def covered_by(self, repeated: np.ndarray) -> np.ndarray:
-        """True where a token lies in one of the ``repeated`` runs."""
+        hit = (self.zone[at] == INNER) & np.isin(h, wanted)
+        pairs = np.unique(np.stack([h[hit], self.page[at[hit]]]), axis=1)
+        return np.unique(pairs[0], return_counts=True)
+
+    def covered_by(self, repeats: np.ndarray, template: np.ndarray) -> np.ndarray:
+        """True where a token lies in a repeat outside, or in template inside a main element (pages that template covers
+        by half or more aside)."""
         h, at = self.runs()
-        hit = at[np.isin(h, repeated)]
-        n = int(self.lengths.sum())
-        begins = np.zeros(n + 1, np.int64)
-        np.add.at(begins, hit, 1)
-        np.add.at(begins, hit + MIN_RUN, -1)
-        return np.cumsum(begins)[:n] > 0
-
-    def texts(self, covered: np.ndarray) -> list[str]:
-        """Main blocks whole, and of open blocks all tokens that are not covered."""
-        out, at = [], 0
-        for page in self.pages:
-            kept = []
+        inner = self.zone[at] == INNER
+        hit = np.where(inner, np.isin(h, template), np.isin(h, repeats))
+        covered = joined_runs(at[hit], len(self.page))
+        main = self.zone == INNER
+        all_of = np.bincount(self.page[main], minlength=len(self.pages))
+        gone = np.bincount(self.page[main & covered], minlength=len(self.pages))
+        covered[main & (2 * gone >= all_of)[self.page]] = False
+        return covered
+
+    def texts(self, covered: np.ndarray) -> tuple[list[str], list[int], list[int], list[int]]:
+        """Per page: its text, furniture blocks (gone by their elements), such blocks that repeats cover too, and
+        tokens of other blocks that went because a repeat or template covers them."""
+        out: list[str] = []
+        counts: list[list[int]] = [[], [], []]
+        begin = np.concatenate([[0], np.cumsum(self.lengths)])
+        for p, page in enumerate(self.pages):
+            at = [int(begin[2 * p]), int(begin[2 * p + 1])]
+            kept, by_tag, by_both, by_run = [], 0, 0, 0
             for kind, text in page:
-                if kind == MAIN:
-                    kept.append(text)
-                    continue
+                zone = int(kind == MAIN)
                 tokens = text.split(" ")
-                inside = covered[at : at + len(tokens)]
-                at += len(tokens)
-                if kind == OPEN and not inside.all():
+                inside = covered[at[zone] : at[zone] + len(tokens)]
+                at[zone] += len(tokens)
+                if kind == FURNITURE:
+                    by_tag += 1
+                    by_both += bool(inside.all())
+                    continue
+                by_run += int(inside.sum())
+                if not inside.all():
                     kept.append(" ".join(t for t, c in zip(tokens, inside) if not c) if inside.any() else text)
             out.append("\n\n".join(kept))
-        return out
-
-
-def extract(pages: DataFrame, id_col: str = "page_id", url_col: str = "url", html_col: str = "html") -> DataFrame:
-    """``id_col, url_col, text, n_chars`` of every page."""
-    kinds = "blocks array<struct<kind:int,text:string>>"
-    cut = per_batch(pages, html_col, [id_col, url_col], kinds, lambda html: [[[{"kind": k, "text": t} for k, t in blocks(h)] for h in html]])
-    host = F.coalesce(F.lower(F.regexp_extract(url_col, r"^[a-zA-Z][a-zA-Z0-9+.-]*://([^/?#]*)", 1)), F.lit(""))
-    size = F.coalesce(F.octet_length(html_col), F.lit(0)).cast("long")
-    sized = pages.select(host.alias("_host"), size.alias("_bytes")).groupBy("_host").agg(F.count(F.lit(1)).alias("n"), F.sum("_bytes").alias("b"))
-    chunks = F.greatest(F.ceil(F.col("n") / CHUNK_PAGES), F.ceil(F.col("b") / CHUNK_BYTES)).cast("long")
-    large = sized.select("_host", chunks.alias("_chunks")).filter("_chunks > 1")
-    if large.limit(BROADCAST_HOSTS + 1).count() <= BROADCAST_HOSTS:
-        large = F.broadcast(large)
-    dealt = cut.withColumn("_host", host).join(large, "_host", "left")
-    salt = F.pmod(F.xxhash64(id_col, url_col), F.coalesce("_chunks", F.lit(1)))
-    dealt = dealt.select(id_col, url_col, "_host", salt.alias("_chunk"), F.coalesce("_chunks", F.lit(1)).cast("long").alias("_chunks"), "blocks")
+            for held, n in zip(counts, (by_tag, by_both, by_run)):
+                held.append(n)
+        return out, *counts
 
+
+def extract(pages: DataFrame, id_col: str = "page_id", url_col: str = "url", html_col: str = "html", votes: bool = True) -> DataFrame:
+    """``id_col, url_col, text, n_chars`` of every page, and how many blocks or tokens each vote removed: ``tag_blocks``,
+    ``tag_and_run_blocks`` (of those, the ones that repeats cover as well), ``run_tokens``. Without ``votes`` the host
+    has none: only the elements decide."""
     from pyspark.sql.pandas.types import to_arrow_schema
     from pyspark.sql.types import LongType, StringType, StructField, StructType
 
-    schema = StructType([pages.schema[id_col], pages.schema[url_col], StructField("text", StringType()), StructField("n_chars", LongType())])
+    spark = pages.sparkSession
+    plain = pages.select(F.col(id_col).alias("_id"), F.col(url_col).alias("_url"), F.col(html_col).alias("_html"), F.monotonically_increasing_id().alias("_row"))
+    kinds = "_key bigint, _blocks array<struct<kind:int,text:string>>"
+
+    def cut(html):
+        pages_ = [blocks(h) for h in html]
+        return [[text_key(p) for p in pages_], [[{"kind": k, "text": t} for k, t in p] for p in pages_]]
+
+    parsed = per_batch(plain, "_html", ["_id", "_url", "_row"], kinds, cut)
+    host = F.coalesce(F.lower(F.regexp_extract(F.col("_url"), r"^[a-zA-Z][a-zA-Z0-9+.-]*://([^/?#]*)", 1)), F.lit(""))
+    size = F.coalesce(F.octet_length("_html"), F.lit(0)).cast("long")
+    sized = plain.select(host.alias("_host"), size.alias("_bytes")).groupBy("_host").agg(F.count(F.lit(1)).alias("_pages"), F.sum("_bytes").alias("_bytes"))
+    chunks = F.greatest(F.lit(1), F.ceil(F.col("_pages") / CHUNK_PAGES), F.ceil(F.col("_bytes") / CHUNK_BYTES)).cast("long")
+    hosts = materialize(sized.select("_host", "_pages", "_bytes", chunks.alias("_chunks")), "hosts")
+    total = hosts.agg(F.sum("_bytes"), F.count(F.when(F.col("_chunks") > 1, 1))).first()
+    large = hosts.filter("_chunks > 1").select("_host", "_chunks")
+    if total[1] <= BROADCAST_HOSTS:
+        large = F.broadcast(large)
+    parts = max(spark.sparkContext.defaultParallelism, -(-(total[0] or 0) // PART_BYTES))
+    n_chunks = F.coalesce("_chunks", F.lit(1))
+    dealt = parsed.withColumn("_host", host).join(large, "_host", "left")
+    # equal pages differ in their row number
+    dealt = dealt.select("_id", "_url", "_key", "_blocks", "_host", n_chunks.cast("long").alias("_chunks"), F.pmod(F.xxhash64("_id", "_url", "_row"), n_chunks).alias("_chunk"))
+    dealt = dealt.repartition(parts, "_host", "_chunk")
+
+    extra = [StructField("text", StringType()), *[StructField(c, LongType()) for c in ("n_chars", "tag_blocks", "tag_and_run_blocks", "run_tokens")]]
+    schema = StructType([pages.schema[id_col], pages.schema[url_col], *extra])
     arrow = to_arrow_schema(schema)
-    seen = StructType([StructField("_host", StringType()), StructField("_chunk", LongType()), StructField("_run", LongType()), StructField("_key", LongType())])
+    seen = StructType.fromDDL("_host string, _chunk bigint, _chunks bigint, _zone int, _run bigint, _key bigint")
     seen_arrow = to_arrow_schema(seen)
+    held_by = StructType.fromDDL("_host string, _run bigint, _n bigint")
+    held_arrow = to_arrow_schema(held_by)
 
     def streams_of(chunk: pa.Table) -> Streams:
-        return Streams([[(b["kind"], b["text"]) for b in page] for page in chunk.column("blocks").to_pylist()])
+        return Streams([[(b["kind"], b["text"]) for b in page] for page in chunk.column("_blocks").to_pylist()])
+
+    def of_host(chunk: pa.Table, columns: list, to: pa.Schema) -> pa.Table:
+        n = len(columns[-1])
+        named = [pa.array([chunk.column(c)[0].as_py()] * n, to.field(c).type) for c in ("_host", "_chunk", "_chunks") if c in to.names]
+        return pa.Table.from_arrays([*named, *[pa.array(c, f.type) for c, f in zip(columns, list(to)[len(named) :])]], schema=to)
 
     def count(chunk: pa.Table) -> pa.Table:
-        if chunk.column("_chunks")[0].as_py() == 1:
-            return seen_arrow.empty_table()
-        held = streams_of(chunk)
-        run, key = held.seen_runs([text_key(p) for p in held.pages])
-        n = len(run)
-        host, number = chunk.column("_host")[0].as_py(), chunk.column("_chunk")[0].as_py()
-        return pa.Table.from_arrays([pa.array([host] * n, pa.string()), pa.array(np.full(n, number)), pa.array(run), pa.array(key)], schema=seen_arrow)
+        keys = chunk.column("_key").to_numpy()
+        outer, inner = streams_of(chunk).seen(keys, settled=chunk.column("_chunks")[0].as_py() == 1)
+        zone = np.repeat([OUTER, INNER], [len(outer[0]), len(inner[0])])
+        return of_host(chunk, [zone, np.concatenate([outer[0], inner[0]]), np.concatenate([outer[1], inner[1]])], seen_arrow)
 
-    def strip(chunk: pa.Table, repeated: pa.Table) -> pa.Table:
+    def recount(chunk: pa.Table, wanted: pa.Table) -> pa.Table:
+        if not chunk.num_rows or not wanted.num_rows:
+            return held_arrow.empty_table()
+        return of_host(chunk, list(streams_of(chunk).holders(wanted.column("_run").to_numpy())), held_arrow)
+
+    def strip(chunk: pa.Table, known: pa.Table) -> pa.Table:
         if not chunk.num_rows:
             return arrow.empty_table()
         held = streams_of(chunk)
-        if chunk.column("_chunks")[0].as_py() == 1:
-            covered = repeated_tokens(held.streams, keys=[text_key(p) for p in held.pages])
-        else:
-            covered = held.covered_by(repeated.column("_run").to_numpy())
-        texts = held.texts(covered)
-        made = [pa.array(texts, pa.string()), pa.array([len(t) for t in texts], pa.int64())]
-        return pa.Table.from_arrays([chunk.column(id_col).cast(arrow.field(0).type), chunk.column(url_col).cast(arrow.field(1).type), *made], schema=arrow)
-
-    # Both uses of the dealt pages read one exchange.
-    runs = dealt.groupBy("_host", "_chunk").applyInArrow(count, seen)
-    met = runs.groupBy("_host", "_run").agg(F.collect_set("_key").alias("_keys"), F.collect_set("_chunk").alias("_in"))
-    repeated = met.filter(F.size("_keys") >= MIN_PAGES).select("_host", F.explode("_in").alias("_chunk"), "_run")
-    return dealt.groupBy("_host", "_chunk").cogroup(repeated.groupBy("_host", "_chunk")).applyInArrow(strip, schema)
+        zone, run = known.column("_zone").to_numpy(), known.column("_run").to_numpy()
+        texts, *counts = held.texts(held.covered_by(run[zone == OUTER], run[zone == INNER]))
+        made = [texts, [len(t) for t in texts], *counts]
+        ids = [chunk.column(c).cast(arrow.field(i).type) for i, c in enumerate(("_id", "_url"))]
+        return pa.Table.from_arrays([*ids, *[pa.array(c, f.type) for c, f in zip(made, list(arrow)[2:])]], schema=arrow)
+
+    each = ["_host", "_chunk"]
+    # All uses of the dealt pages read one exchange.
+    runs = dealt.groupBy(*each).applyInArrow(count, seen)
+    met = runs.filter(F.col("_zone") == OUTER).groupBy("_host", "_run").agg(F.collect_set("_key").alias("_keys"), F.collect_set("_chunk").alias("_in"))
+    repeats = met.filter(F.size("_keys") >= MIN_PAGES).select("_host", F.explode("_in").alias("_chunk"), F.lit(OUTER).alias("_zone"), "_run")
+    named = runs.filter(F.col("_zone") == INNER).join(hosts.filter(F.col("_pages") >= TEMPLATE_PAGES).select("_host", "_pages"), "_host")
+    everywhere = F.explode(F.sequence(F.lit(0).cast("long"), F.col("_chunks") - 1)).alias("_chunk")
+    asked = named.select("_host", "_run", "_chunks", "_pages").distinct()
+    asked = asked.select("_host", "_run", "_pages", everywhere)
+    touched = dealt.join(asked.select("_host").distinct(), "_host", "left_semi")
+    counted = touched.groupBy(*each).cogroup(asked.groupBy(*each)).applyInArrow(recount, held_by)
+    common = counted.groupBy("_host", "_run").agg(F.sum("_n").alias("_n"))
+    template = asked.join(common, ["_host", "_run"]).filter(F.col("_n") >= TEMPLATE_SHARE * F.col("_pages"))
+    known = repeats.unionByName(template.select("_host", "_chunk", F.lit(INNER).alias("_zone"), "_run"))
+    if not votes:
+        known = known.limit(0)
+    return dealt.groupBy(*each).cogroup(known.groupBy(*each)).applyInArrow(strip, schema)

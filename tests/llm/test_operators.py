@@ -229,21 +229,52 @@ def test_copies_count_once_and_short_remainders_stay(spark, monkeypatch, chunk_p
 
 
 @settings(max_examples=60, deadline=None)
-@given(st.lists(st.lists(st.integers(0, 3), max_size=14), max_size=6), st.integers(1, 5), st.integers(2, 3))
-def test_repeats_against_brute_force(streams, run, pages):
-    got = html_text.repeated_tokens(streams, run, pages)
-    seen = {}
-    for s, x in enumerate(streams):
-        for a in range(len(x) - run + 1):
-            seen.setdefault(tuple(x[a : a + run]), set()).add(s)
-    want = []
-    for x in streams:
-        covered = [False] * len(x)
-        for a in range(len(x) - run + 1):
-            if len(seen[tuple(x[a : a + run])]) >= pages:
-                covered[a : a + run] = [True] * run
-        want += covered
-    assert got.tolist() == want
+@given(st.lists(st.lists(st.integers(0, 3), max_size=14), min_size=1, max_size=6), st.integers(1, 9))
+def test_suffix_classes_against_brute_force(streams, run):
+    order, number = html_text.suffix_classes(streams, run)
+    flat = [x for k, s in enumerate(streams) for x in (*s, 100 + k)]
+    assert sorted(order.tolist()) == list(range(len(flat)))
+    groups = {}
+    for at, n in zip(order.tolist(), number.tolist()):
+        groups.setdefault(n, set()).add(tuple(flat[at : at + run]))
+    assert all(len(g) == 1 for g in groups.values()) and len(groups) == len({x for g in groups.values() for x in g})
+
+
+@pytest.mark.parametrize("chunk_pages", [200, 7])
+def test_template_inside_main_elements_goes_by_the_array_alone(spark, monkeypatch, chunk_pages):
+    monkeypatch.setattr(html_text, "CHUNK_PAGES", chunk_pages)
+    rng = random.Random(4)
+    word = lambda: "".join(rng.choice("abcdefghij") for _ in range(6))
+    share = "share this story with your friends on all the usual networks"
+    quoted = "a sentence that nearly half of the articles of this host quote in full"
+    copied = " ".join(word() for _ in range(60))
+    rows, want = [], {}
+    for i in range(40):
+        own = " ".join(word() for _ in range(50))
+        body = [own, *[quoted] * (i % 5 < 2), *[share] * (i % 5 != 4)]
+        rows.append((i, "http://h.example/p", f"<nav>menu</nav><article>{''.join(f'<p>{b}</p>' for b in body)}</article>"))
+        want[i] = "\n\n".join(b for b in body if b != share)
+    for i in range(100, 140):  # a host of copies of one article stays
+        rows.append((i, "http://copies.example/", f"<article><p>{copied}</p><p>{word()}</p></article>"))
+    for i in range(200, 205):  # too few pages to tell
+        rows.append((i, "http://few.example/", f"<article><p>{word()} {word()}</p><p>{share}</p></article>"))
+    df = spark.createDataFrame(rows, "page_id long, url string, html string")
+    got = {r.page_id: r for r in html_text.extract(df).collect()}
+    assert all(got[i].text == want[i] and got[i].tag_blocks == 1 for i in range(40))
+    assert all(got[i].run_tokens == len(share.split()) * (i % 5 != 4) for i in range(40))
+    assert all(got[i].text.startswith(copied + "\n\n") and got[i].run_tokens == 0 for i in range(100, 140))
+    assert all(got[i].text.endswith(share) for i in range(200, 205))
+    off = {r.page_id: r.text for r in html_text.extract(df, votes=False).collect()}
+    assert sum(off[i] != want[i] for i in range(40)) == 32  # without the array the template stays
+
+
+def test_votes_on_the_given_pages(spark):
+    from tests.conftest import DATA
+
+    got = html_text.extract(spark.read.parquet(f"{DATA}/sf0.01/pages.parquet"))
+    row = got.agg(*[F.sum(c).alias(c) for c in ("tag_blocks", "tag_and_run_blocks", "run_tokens")]).first()
+    # the elements and the repeats agree on some blocks; nothing of an article goes
+    assert row.tag_blocks > row.tag_and_run_blocks > 0 and row.run_tokens == 0
 
 
 # Language ----------------------------------------------------------------------------------
