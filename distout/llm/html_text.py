@@ -33,6 +33,7 @@ from html import unescape
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
@@ -184,22 +185,23 @@ def blocks(html: str) -> list[tuple[int, str]]:
     return [(FURNITURE if g else OPEN, t) for g, m, t in found]
 
 
-def suffix_classes(streams: list[list[int]], min_run: int = MIN_RUN) -> tuple[np.ndarray, np.ndarray]:
+def suffix_classes(tokens: np.ndarray, lengths: np.ndarray, min_run: int = MIN_RUN) -> tuple[np.ndarray, np.ndarray]:
     """The concatenated streams' suffixes, sorted by their first ``min_run`` tokens: places in order, and per place in that
-    order the number of its class (equal prefixes). Streams are parted by separators, which take a place."""
-    sizes = np.array([len(s) + 1 for s in streams], np.int64)
-    n = int(sizes.sum())
+    order the number of its class (equal prefixes). Stream i has ``lengths[i]`` of the ``tokens``; a separator behind it takes
+    a place, too."""
+    n = len(tokens) + len(lengths)
     real = np.ones(n, bool)
-    real[np.cumsum(sizes) - 1] = False
+    real[np.cumsum(lengths + 1) - 1] = False
     rank = np.empty(n, np.int64)
-    rank[real] = np.concatenate([np.asarray(s, np.int64) for s in streams])
-    rank[~real] = rank.max(where=real, initial=0) + 1 + np.arange(len(streams))  # unique: no common prefix goes on over it
+    rank[real] = tokens
+    rank[~real] = tokens.max(initial=0) + 1 + np.arange(len(lengths))  # unique: no common prefix goes on over it
     length = 1
     while True:
         step = min(length, min_run - length)
         tail = np.zeros(n, np.int64)
-        tail[: n - step] = rank[step:] + 1 if step else 0
-        keys = rank * (n + len(streams) + 2 + int(rank.max(initial=0))) + tail
+        if step:
+            tail[: n - step] = rank[step:] + 1
+        keys = rank * (int(rank.max(initial=0)) + 2) + tail
         order = np.argsort(keys, kind="stable")  # the suffixes, sorted by their first length + step tokens
         keys = keys[order]
         sorted_rank = np.cumsum(np.concatenate([[False], keys[1:] != keys[:-1]]))
@@ -229,31 +231,36 @@ OUTER, INNER = 0, 1
 
 class Streams:
     """The token streams of the pages of one chunk. Each page has two: the blocks outside its main element, and
-    those of the main element."""
-
-    def __init__(self, pages: list[list[tuple[int, str]]]):
-        self.pages = pages
-        numbers: dict[str, int] = {}
-        self.streams: list[list[int]] = []
-        for page in pages:
-            for inner in (False, True):
-                tokens = [t for kind, text in page if (kind == MAIN) == inner for t in text.split(" ")]
-                self.streams.append([numbers.setdefault(t, len(numbers)) for t in tokens])
-        self.distinct = list(numbers)
-        self.lengths = np.array([len(s) for s in self.streams], np.int64)
-        stream = np.repeat(np.arange(len(self.streams)), self.lengths)
-        self.page, self.zone = stream // 2, stream % 2
+    those of the main element. Blocks come as columns: kind and text of each, and how many each page has."""
+
+    def __init__(self, kinds: np.ndarray, texts: pa.Array, per_page: np.ndarray):
+        self.kinds, self.block_texts, self.n_pages = kinds, texts, len(per_page)
+        words = pc.split_pattern(texts, " ")
+        coded = words.flatten().dictionary_encode()
+        number, ends = coded.indices.to_numpy(zero_copy_only=False), words.offsets.to_numpy().astype(np.int64)
+        self.distinct = coded.dictionary.to_pylist()
+        self.size = np.diff(ends)
+        self.block_page = np.repeat(np.arange(self.n_pages), per_page)
+        stream = 2 * self.block_page + (kinds == MAIN)
+        blocks_ = np.argsort(stream, kind="stable")
+        size = self.size[blocks_]
+        self.block = np.repeat(blocks_, size)
+        self.tokens = number[np.repeat(ends[blocks_] - (np.cumsum(size) - size), size) + np.arange(len(number))]
+        self.begin = np.empty(len(kinds), np.int64)  # of each block in the streams
+        self.begin[blocks_] = np.cumsum(size) - size
+        self.lengths = np.bincount(stream, self.size, 2 * self.n_pages).astype(np.int64)
+        self.page, self.zone = self.block_page[self.block], (kinds == MAIN).astype(np.int8)[self.block]
 
     def runs(self) -> tuple[np.ndarray, np.ndarray]:
         """(hash, first token's place in the concatenated streams) of every run of ``MIN_RUN`` tokens. The hashes are
         the same in every process."""
-        raw = b"".join(xxhash.xxh64_digest(t.encode("utf-8", "surrogatepass")) for t in self.distinct)
-        of_token = np.frombuffer(raw, np.uint64)
-        flat = of_token[np.concatenate([np.asarray(s, np.int64) for s in self.streams])] if self.distinct else of_token
+        of_token = np.frombuffer(b"".join(xxhash.xxh64_digest(t.encode()) for t in self.distinct), np.uint64)
+        flat = of_token[self.tokens]
         n = max(0, len(flat) - MIN_RUN + 1)
         h = np.zeros(n, np.uint64)
         for i in range(MIN_RUN):
-            h = h * np.uint64(0x9E3779B97F4A7C15) + flat[i : i + n]
+            h *= np.uint64(0x9E3779B97F4A7C15)
+            h += flat[i : i + n]
             h ^= h >> np.uint64(31)
         left = np.repeat(np.cumsum(self.lengths), self.lengths) - np.arange(len(flat))
         at = np.flatnonzero(left[:n] >= MIN_RUN)
@@ -266,7 +273,7 @@ class Streams:
         of_place[at] = h
         whole = np.zeros(len(of_place), bool)
         whole[at] = True
-        order, number = suffix_classes(self.streams)
+        order, number = suffix_classes(self.tokens, self.lengths)
         separators = np.cumsum(self.lengths + 1) - 1
         token = np.ones(len(order), bool)
         token[separators] = False
@@ -298,7 +305,7 @@ class Streams:
                 keep = (rank < MIN_PAGES) & (np.repeat(held, held) >= (MIN_PAGES if settled else 1))
                 found.append([run[keep], own[keep]])
             else:
-                keep = held >= max(1, TEMPLATE_SHARE * len(self.pages))
+                keep = held >= max(1, TEMPLATE_SHARE * self.n_pages)
                 found.append([run[first[keep]], held[keep]])
         return found[0], found[1]
 
@@ -317,36 +324,27 @@ class Streams:
         hit = np.where(inner, np.isin(h, template), np.isin(h, repeats))
         covered = joined_runs(at[hit], len(self.page))
         main = self.zone == INNER
-        all_of = np.bincount(self.page[main], minlength=len(self.pages))
-        gone = np.bincount(self.page[main & covered], minlength=len(self.pages))
+        all_of = np.bincount(self.page[main], minlength=self.n_pages)
+        gone = np.bincount(self.page[main & covered], minlength=self.n_pages)
         covered[main & (2 * gone >= all_of)[self.page]] = False
         return covered
 
     def texts(self, covered: np.ndarray) -> tuple[list[str], list[int], list[int], list[int]]:
         """Per page: its text, furniture blocks (gone by their elements), such blocks that repeats cover too, and
         tokens of other blocks that went because a repeat or template covers them."""
-        out: list[str] = []
-        counts: list[list[int]] = [[], [], []]
-        begin = np.concatenate([[0], np.cumsum(self.lengths)])
-        for p, page in enumerate(self.pages):
-            at = [int(begin[2 * p]), int(begin[2 * p + 1])]
-            kept, by_tag, by_both, by_run = [], 0, 0, 0
-            for kind, text in page:
-                zone = int(kind == MAIN)
-                tokens = text.split(" ")
-                inside = covered[at[zone] : at[zone] + len(tokens)]
-                at[zone] += len(tokens)
-                if kind == FURNITURE:
-                    by_tag += 1
-                    by_both += bool(inside.all())
-                    continue
-                by_run += int(inside.sum())
-                if not inside.all():
-                    kept.append(" ".join(t for t, c in zip(tokens, inside) if not c) if inside.any() else text)
-            out.append("\n\n".join(kept))
-            for held, n in zip(counts, (by_tag, by_both, by_run)):
-                held.append(n)
-        return out, *counts
+        hidden = np.bincount(self.block, covered, len(self.kinds)).astype(np.int64)
+        tag = self.kinds == FURNITURE
+        by_tag, by_both, by_run = (
+            np.bincount(self.block_page, x, self.n_pages).astype(np.int64).tolist() for x in (tag, tag & (hidden == self.size), np.where(tag, 0, hidden))
+        )
+        parts: list[list[str]] = [[] for _ in range(self.n_pages)]
+        kept = np.flatnonzero(~tag & (hidden < self.size))
+        for b, text in zip(kept.tolist(), self.block_texts.take(pa.array(kept)).to_pylist()):
+            if hidden[b]:
+                inside = covered[self.begin[b] : self.begin[b] + self.size[b]]
+                text = " ".join(t for t, c in zip(text.split(" "), inside) if not c)
+            parts[self.block_page[b]].append(text)
+        return ["\n\n".join(x) for x in parts], by_tag, by_both, by_run
 
 
 def extract(pages: DataFrame, id_col: str = "page_id", url_col: str = "url", html_col: str = "html", votes: bool = True) -> DataFrame:
@@ -358,11 +356,11 @@ def extract(pages: DataFrame, id_col: str = "page_id", url_col: str = "url", htm
 
     spark = pages.sparkSession
     plain = pages.select(F.col(id_col).alias("_id"), F.col(url_col).alias("_url"), F.col(html_col).alias("_html"), F.monotonically_increasing_id().alias("_row"))
-    kinds = "_key bigint, _blocks array<struct<kind:int,text:string>>"
+    kinds = "_key bigint, _kinds array<tinyint>, _texts array<string>"
 
     def cut(html):
         pages_ = [blocks(h) for h in html]
-        return [[text_key(p) for p in pages_], [[{"kind": k, "text": t} for k, t in p] for p in pages_]]
+        return [[text_key(p) for p in pages_], [[k for k, _ in p] for p in pages_], [[t for _, t in p] for p in pages_]]
 
     parsed = per_batch(plain, "_html", ["_id", "_url", "_row"], kinds, cut)
     host = F.coalesce(F.lower(F.regexp_extract(F.col("_url"), r"^[a-zA-Z][a-zA-Z0-9+.-]*://([^/?#]*)", 1)), F.lit(""))
@@ -378,7 +376,7 @@ def extract(pages: DataFrame, id_col: str = "page_id", url_col: str = "url", htm
     n_chunks = F.coalesce("_chunks", F.lit(1))
     dealt = parsed.withColumn("_host", host).join(large, "_host", "left")
     # equal pages differ in their row number
-    dealt = dealt.select("_id", "_url", "_key", "_blocks", "_host", n_chunks.cast("long").alias("_chunks"), F.pmod(F.xxhash64("_id", "_url", "_row"), n_chunks).alias("_chunk"))
+    dealt = dealt.select("_id", "_url", "_key", "_kinds", "_texts", "_host", n_chunks.cast("long").alias("_chunks"), F.pmod(F.xxhash64("_id", "_url", "_row"), n_chunks).alias("_chunk"))
     dealt = dealt.repartition(parts, "_host", "_chunk")
 
     extra = [StructField("text", StringType()), *[StructField(c, LongType()) for c in ("n_chars", "tag_blocks", "tag_and_run_blocks", "run_tokens")]]
@@ -390,7 +388,8 @@ def extract(pages: DataFrame, id_col: str = "page_id", url_col: str = "url", htm
     held_arrow = to_arrow_schema(held_by)
 
     def streams_of(chunk: pa.Table) -> Streams:
-        return Streams([[(b["kind"], b["text"]) for b in page] for page in chunk.column("_blocks").to_pylist()])
+        kinds, texts = (chunk.column(c).combine_chunks() for c in ("_kinds", "_texts"))
+        return Streams(kinds.flatten().to_numpy(), texts.flatten(), pc.list_value_length(kinds).to_numpy())
 
     def of_host(chunk: pa.Table, columns: list, to: pa.Schema) -> pa.Table:
         n = len(columns[-1])
@@ -419,19 +418,21 @@ def extract(pages: DataFrame, id_col: str = "page_id", url_col: str = "url", htm
         return pa.Table.from_arrays([*ids, *[pa.array(c, f.type) for c, f in zip(made, list(arrow)[2:])]], schema=arrow)
 
     each = ["_host", "_chunk"]
-    # All uses of the dealt pages read one exchange.
-    runs = dealt.groupBy(*each).applyInArrow(count, seen)
-    met = runs.filter(F.col("_zone") == OUTER).groupBy("_host", "_run").agg(F.collect_set("_key").alias("_keys"), F.collect_set("_chunk").alias("_in"))
-    repeats = met.filter(F.size("_keys") >= MIN_PAGES).select("_host", F.explode("_in").alias("_chunk"), F.lit(OUTER).alias("_zone"), "_run")
-    named = runs.filter(F.col("_zone") == INNER).join(hosts.filter(F.col("_pages") >= TEMPLATE_PAGES).select("_host", "_pages"), "_host")
-    everywhere = F.explode(F.sequence(F.lit(0).cast("long"), F.col("_chunks") - 1)).alias("_chunk")
-    asked = named.select("_host", "_run", "_chunks", "_pages").distinct()
-    asked = asked.select("_host", "_run", "_pages", everywhere)
-    touched = dealt.join(asked.select("_host").distinct(), "_host", "left_semi")
-    counted = touched.groupBy(*each).cogroup(asked.groupBy(*each)).applyInArrow(recount, held_by)
+    # All uses of the dealt pages read one exchange, and so do all uses of the runs.
+    runs = dealt.groupBy(*each).applyInArrow(count, seen).repartition(parts, "_host", "_run")
+    met = runs.groupBy("_host", "_run", "_zone").agg(
+        F.collect_set(F.when(F.col("_zone") == OUTER, F.col("_key"))).alias("_keys"), F.collect_set("_chunk").alias("_in"), F.max("_chunks").alias("_chunks")
+    )
+    met = met.filter((F.col("_zone") == INNER) | (F.size("_keys") >= MIN_PAGES))
+    everywhere = F.sequence(F.lit(0).cast("long"), F.col("_chunks") - 1)
+    met = met.join(hosts.select("_host", "_pages"), "_host").filter((F.col("_zone") == OUTER) | (F.col("_pages") >= TEMPLATE_PAGES))
+    met = met.select("_host", F.explode(F.when(F.col("_zone") == INNER, everywhere).otherwise(F.col("_in"))).alias("_chunk"), "_zone", "_run", "_pages")
+    asked = met.filter(F.col("_zone") == INNER)
+    counted = dealt.groupBy(*each).cogroup(asked.groupBy(*each)).applyInArrow(recount, held_by)
     common = counted.groupBy("_host", "_run").agg(F.sum("_n").alias("_n"))
     template = asked.join(common, ["_host", "_run"]).filter(F.col("_n") >= TEMPLATE_SHARE * F.col("_pages"))
-    known = repeats.unionByName(template.select("_host", "_chunk", F.lit(INNER).alias("_zone"), "_run"))
+    named = ["_host", "_chunk", "_zone", "_run"]
+    known = met.filter(F.col("_zone") == OUTER).select(named).unionByName(template.select(named))
     if not votes:
         known = known.limit(0)
     return dealt.groupBy(*each).cogroup(known.groupBy(*each)).applyInArrow(strip, schema)

@@ -231,7 +231,7 @@ def test_copies_count_once_and_short_remainders_stay(spark, monkeypatch, chunk_p
 @settings(max_examples=60, deadline=None)
 @given(st.lists(st.lists(st.integers(0, 3), max_size=14), min_size=1, max_size=6), st.integers(1, 9))
 def test_suffix_classes_against_brute_force(streams, run):
-    order, number = html_text.suffix_classes(streams, run)
+    order, number = html_text.suffix_classes(np.array([x for s in streams for x in s], np.int64), np.array([len(s) for s in streams]), run)
     flat = [x for k, s in enumerate(streams) for x in (*s, 100 + k)]
     assert sorted(order.tolist()) == list(range(len(flat)))
     groups = {}
