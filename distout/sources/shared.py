@@ -6,10 +6,12 @@ import atexit
 import shutil
 import tempfile
 import uuid
+from collections.abc import Iterable
 
 from pyspark.sql import SparkSession
 
 _own: str | None = None
+_made: list[str] = []
 
 
 def shared_dir(spark: SparkSession) -> str:
@@ -28,8 +30,35 @@ def shared_dir(spark: SparkSession) -> str:
 
 
 def fresh_path(spark: SparkSession, label: str) -> str:
-    """A new path in the shared folder."""
-    return f"{shared_dir(spark)}/{label}-{uuid.uuid4().hex}"
+    """A new path in the shared folder. It is remembered until :func:`drop_made`."""
+    path = f"{shared_dir(spark)}/{label}-{uuid.uuid4().hex}"
+    _made.append(path)
+    return path
+
+
+def made() -> int:
+    """How many paths this process has made; a mark for :func:`drop_made`."""
+    return len(_made)
+
+
+def latest() -> str:
+    """The path made last."""
+    return _made[-1]
+
+
+def drop_path(spark: SparkSession, path: str) -> None:
+    """Remove a file or folder through Hadoop's file system."""
+    p = spark.sparkContext._jvm.org.apache.hadoop.fs.Path(path)
+    p.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(p, True)
+
+
+def drop_made(spark: SparkSession, since: int = 0, keep: Iterable[str] = ()) -> None:
+    """Remove what was made in the shared folder since a mark, ``keep`` aside. Results that still read it are lost."""
+    kept = set(keep)
+    for path in _made[since:]:
+        if path not in kept:
+            drop_path(spark, path)
+    _made[since:] = [x for x in _made[since:] if x in kept]
 
 
 def path_exists(spark: SparkSession, path: str) -> bool:
