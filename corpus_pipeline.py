@@ -2,7 +2,8 @@
 
 Each stage takes what its predecessor kept, as a DataFrame with the columns of ``documents``, and
 returns what it keeps; the last returns the token table. ``run`` writes every stage's result as
-Parquet in the shared folder and reads it again, so a lost executor costs one stage at most.
+Parquet in the shared folder and reads it again, so a lost executor costs one stage at most. What a stage
+and its operators left there goes when the next stage is written.
 
 * language_id: rows whose language cannot be determined go.
 * near_duplicates: of each class of linked SimHash fingerprints the row of the least id stays.
@@ -18,6 +19,7 @@ from pyspark.sql import DataFrame, SparkSession
 from distout.llm import decontaminate, language, pieces, secrets, simhash
 from distout.llm.common import materialize, tables
 from distout.llm.queries import tokenizer_file
+from distout.sources.shared import drop_made, latest, made
 
 
 def language_id(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
@@ -54,6 +56,8 @@ ORACLE_SQL = None
 
 def run(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = tables(spark, sf_dir, "documents")
+    mark = made()
     for name, stage in STAGES:
         docs = materialize(stage(spark, docs, sf_dir), name)
+        drop_made(spark, mark, keep=[latest()])
     return docs

@@ -10,7 +10,7 @@ import pyarrow as pa
 import pyarrow.compute as pc
 from pyspark.sql import DataFrame, SparkSession
 
-from ..sources.shared import fresh_path
+from ..sources.shared import drop_path, fresh_path  # noqa: F401
 
 #: Raw bytes of text that a Python worker decodes at a time; bounds its memory whatever the batch holds.
 SLICE_BYTES = 2 << 20
@@ -63,13 +63,6 @@ def get_file(uri: str) -> bytes:
         return f.read()
 
 
-def drop_path(spark: SparkSession, path: str) -> None:
-    """Remove a table written by :func:`materialize` (or a shard folder) through Hadoop's file system."""
-    jvm = spark.sparkContext._jvm
-    p = jvm.org.apache.hadoop.fs.Path(path)
-    p.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(p, True)
-
-
 def slices(batch: pa.RecordBatch, column: str, most: int = SLICE_BYTES) -> Iterator[pa.RecordBatch]:
     """Cut a batch into runs of rows whose ``column`` holds about ``most`` bytes; a longer row stands alone."""
     sizes = pc.binary_length(batch.column(column)).to_pylist()

@@ -427,6 +427,8 @@ def extract(pages: DataFrame, id_col: str = "page_id", url_col: str = "url", htm
     everywhere = F.sequence(F.lit(0).cast("long"), F.col("_chunks") - 1)
     met = met.join(hosts.select("_host", "_pages"), "_host").filter((F.col("_zone") == OUTER) | (F.col("_pages") >= TEMPLATE_PAGES))
     met = met.select("_host", F.explode(F.when(F.col("_zone") == INNER, everywhere).otherwise(F.col("_in"))).alias("_chunk"), "_zone", "_run", "_pages")
+    # passed through whole, so that no use of it is planned with a filter or fewer columns below the exchange of the runs
+    met = met.mapInArrow(lambda batches: batches, met.schema)
     asked = met.filter(F.col("_zone") == INNER)
     counted = dealt.groupBy(*each).cogroup(asked.groupBy(*each)).applyInArrow(recount, held_by)
     common = counted.groupBy("_host", "_run").agg(F.sum("_n").alias("_n"))
