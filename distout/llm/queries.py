@@ -79,6 +79,24 @@ QUERIES: dict[str, Query] = {
     )
 }
 
-#: None of the operators' digests (hashes, tokens, trained scores) is expressible in DuckDB's SQL;
-#: tests/llm holds each against a brute-force version instead.
-ORACLE_SQL: dict[str, str] = {}
+_WORDS = r"regexp_extract_all(translate(text, 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz'), '[^\x00-\x2F\x3A-\x60\x7B-\x7F]+')"
+
+#: Windows of items and texts as joined words; a text is cut at every window length that items have.
+_CONTAMINATION = f"""
+WITH b AS (SELECT CAST(item_id AS VARCHAR) AS item, {_WORDS} AS w FROM benchmark WHERE text IS NOT NULL),
+windows AS (SELECT DISTINCT item, least(len(w), {decontaminate.WINDOW}) AS n, array_to_string(w[i : i + least(len(w), {decontaminate.WINDOW}) - 1], ' ') AS phrase
+  FROM (SELECT *, unnest(range(1, 2 + len(w) - least(len(w), {decontaminate.WINDOW}))) AS i FROM b WHERE len(w) > 0)),
+d AS (SELECT row_number() OVER () AS r, doc_id, coalesce({_WORDS}, []) AS w FROM documents),
+cuts AS (SELECT r, n, i, array_to_string(w[i : i + n - 1], ' ') AS phrase
+  FROM (SELECT r, w, n, unnest(range(1, 2 + len(w) - n)) AS i FROM d, (SELECT DISTINCT n FROM windows) WHERE len(w) >= n)),
+found AS (SELECT r, item, i, n FROM cuts JOIN windows USING (n, phrase)),
+hits AS (SELECT r, count(DISTINCT p) AS n_hit FROM (SELECT r, unnest(range(i, i + n)) AS p FROM (SELECT DISTINCT r, i, n FROM found)) GROUP BY r),
+items AS (SELECT r, count(*) AS n_items, string_agg(item, ',' ORDER BY item) AS listed FROM (SELECT DISTINCT r, item FROM found) GROUP BY r)
+SELECT doc_id, len(w) AS n_words, coalesce(n_hit, 0) AS n_hit, coalesce(n_items, 0) AS n_items, sha256(coalesce(listed, '')) AS items_sha256,
+  coalesce(n_hit, 0) > 0 AND 20 * coalesce(n_hit, 0) >= len(w) AS contaminated
+FROM d LEFT JOIN hits USING (r) LEFT JOIN items USING (r)
+"""
+
+#: The other operators' digests (XXH64, tokens, trained scores, DOM rules, transport packets) are beyond DuckDB's functions;
+#: tests/llm holds each against a brute-force version, round trip or held-out rows.
+ORACLE_SQL: dict[str, str] = {"op7_decontamination": _CONTAMINATION}
