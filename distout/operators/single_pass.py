@@ -14,6 +14,7 @@ from ..functions.geometry import coordinates
 from ..params import OutlierParams
 from ..plans.algorithms import PlanConfig, make_plan
 from ..plans.model import PartitionPlan
+from ..sources.shared import written
 from .kernels import DETECTORS
 from .route import route
 
@@ -116,9 +117,11 @@ def detect(points: DataFrame, p: OutlierParams, cfg: PlanConfig = PlanConfig(),
     """Plan and run: any strategy and detector of :class:`PlanConfig`."""
     plan = make_plan(points, p, cfg)
     if cfg.strategy == "two_pass":
-        from .two_pass import two_pass
+        from .two_pass import first_pass, two_pass
 
-        return two_pass(points, plan, p, cfg.fallback)
+        # three branches of the second job read the local outliers
+        found = written(first_pass(points, plan, p, cfg.fallback).filter("kind = 'outlier'"), "first-pass")
+        return two_pass(points, plan, p, cfg.fallback, found)
     return single_pass(points, plan, p, support, cfg.fallback, cfg.seed)
 
 

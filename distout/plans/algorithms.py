@@ -114,8 +114,9 @@ def exhaustive_plan(grid: stats.BucketGrid, counts: np.ndarray, m: int, p: Outli
 class PlanConfig:
     strategy: str = "multi_tactic"
     detector: str = "multi"  # 'scan', 'cell' or 'multi'
-    m: int = 16
-    slots: int = 8
+    m: int | None = None  # parts asked for; default two a slot, and no part above t_max
+    slots: int | None = None  # reduce tasks; default the cluster's parallelism, more where tasks would exceed slot_points
+    slot_points: float = 5_000_000
     buckets: int | tuple[int, ...] | None = None  # per dimension; default by dimension
     rate: float | None = None  # sample rate; default 1 under a million points, else 0.005
     seed: int = 1
@@ -134,6 +135,12 @@ class PlanConfig:
 DEFAULT_BUCKETS = {1: 1024, 2: 64, 3: 16}
 
 
+def sized(cfg: PlanConfig, n: float, parallelism: int) -> PlanConfig:
+    """``cfg`` with the slots and parts that ``n`` points and the cluster ask for, where it names none."""
+    slots = cfg.slots or max(8, parallelism, math.ceil(n / cfg.slot_points))
+    return replace(cfg, slots=slots, m=cfg.m or max(2 * slots, math.ceil(n / cfg.t_max)))
+
+
 def make_plan(points: DataFrame, p: OutlierParams, cfg: PlanConfig = PlanConfig()) -> PartitionPlan:
     """Partition, algorithm and allocation plan by one of the strategies 'equi_width', 'equi_count', 'equi_cost',
     'equi_count_strips', 'density_cluster' / 'multi_tactic' and 'two_pass' (equal widths; routed without support)."""
@@ -142,6 +149,7 @@ def make_plan(points: DataFrame, p: OutlierParams, cfg: PlanConfig = PlanConfig(
     dims = cfg.dims or tuple(names[: min(2, len(names))] if len(names) != 3 else names)
     box = stats.bounds(points, dims)
     d = len(dims)
+    cfg = sized(cfg, box.n, points.sparkSession.sparkContext.defaultParallelism)
     if cfg.strategy in ("equi_width", "two_pass"):
         # the only preprocessing is the bounding box
         shape = partition.grid_shape(cfg.m, d)
@@ -151,7 +159,8 @@ def make_plan(points: DataFrame, p: OutlierParams, cfg: PlanConfig = PlanConfig(
         plan = plan.with_parts([replace(x, n=each) for x in plan.parts], name=cfg.strategy)
     else:
         # buckets no thinner than r, or support would be copied over many parts
-        fit = tuple(max(1, min(DEFAULT_BUCKETS[d], int((h - low) / p.r))) for low, h in zip(box.lo, box.hi))
+        most = max(DEFAULT_BUCKETS[d], min(math.ceil((8 * cfg.m) ** (1 / d)), int(stats.MAX_BUCKETS ** (1 / d))))
+        fit = tuple(max(1, min(most, int((h - low) / p.r))) for low, h in zip(box.lo, box.hi))
         grid = stats.bucket_grid(box, cfg.buckets or fit, dims)
         rate = cfg.rate if cfg.rate is not None else 1.0 if box.n < 1_000_000 else 0.005
         sample = stats.sample_points(points, rate, cfg.seed, cfg.sample_how)

@@ -158,10 +158,25 @@ def rescale_to_area(points: DataFrame, area: float, lo: list[float], extent: lis
 
 
 def equal_size_segments(points: DataFrame, n: int, by: str = "c1") -> DataFrame:
-    """``segment`` 1..n of equal counts along a coordinate, ties by id. Cut points come from exact ranks."""
-    from pyspark.sql import Window
-
-    return points.withColumn("segment", F.ntile(n).over(Window.orderBy(by, "id")))
+    """``segment`` 1..n of equal counts along a coordinate, ties by id; the first ones hold one more where n does not divide
+    the count. Ranges of the sorted order are counted, and each cut is looked up by its exact rank in the one range that holds it."""
+    ranged = points.select(F.col(by).alias("_by"), "id").repartitionByRange("_by", "id")
+    at = F.struct("_by", "id")
+    ranges = ranged.groupBy(F.spark_partition_id().alias("_p")).agg(F.count(F.lit(1)).alias("n"), F.min(at).alias("lo"), F.max(at).alias("hi"))
+    held = sorted(ranges.collect(), key=lambda r: (r["lo"]["_by"], r["lo"]["id"]))  # a row per partition
+    size, rest = divmod(sum(r["n"] for r in held), n)
+    cuts = []
+    for j in range(1, n):
+        rank = j * size + min(j, rest)  # rows up to the cut
+        for r in held:
+            if 0 < rank <= r["n"]:
+                low, high = (F.struct(F.lit(r[x]["_by"]).alias("_by"), F.lit(r[x]["id"]).alias("id")) for x in ("lo", "hi"))
+                some = ranged.filter((at >= low) & (at <= high)).orderBy("_by", "id").offset(rank - 1).limit(1)
+                cuts.append(some.first())
+                break
+            rank -= r["n"]
+    beyond = [((F.col(by) > c["_by"]) | ((F.col(by) == c["_by"]) & (F.col("id") > c["id"]))).cast("int") for c in cuts]
+    return points.withColumn("segment", sum(beyond, F.lit(1)))
 
 
 def nested_slices(points: DataFrame, by: Column, limits: list[float]) -> list[DataFrame]:

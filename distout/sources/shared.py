@@ -8,7 +8,7 @@ import tempfile
 import uuid
 from collections.abc import Iterable
 
-from pyspark.sql import SparkSession
+from pyspark.sql import DataFrame, SparkSession
 
 _own: str | None = None
 _made: list[str] = []
@@ -41,6 +41,13 @@ def made() -> int:
     return len(_made)
 
 
+def written(df: DataFrame, label: str) -> DataFrame:
+    """``df`` written in the shared folder and read back: it is computed once, and no executor owns it."""
+    path = fresh_path(df.sparkSession, label)
+    df.write.parquet(path)
+    return df.sparkSession.read.schema(df.schema).parquet(path)
+
+
 def latest() -> str:
     """The path made last."""
     return _made[-1]
