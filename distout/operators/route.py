@@ -21,14 +21,8 @@ def _lookup(points: DataFrame, plan: PartitionPlan, r: float, slots: dict[int, i
     return points.sparkSession.createDataFrame(rows, f"bucket_id long, own_part int, own_slot int, cands array<{candidate}>")
 
 
-def route(points: DataFrame, plan: PartitionPlan, r: float, support: str = "box") -> DataFrame:
-    """``part_id, slot, role, id, c.., weight``: one core row per point, and a support row for every other part
-    whose box grown by r holds it ('box'), or that lies within r of it ('rounded'), or none ('none').
-
-    One narrow pass: bucket arithmetic, a broadcast join on the bucket (the lookup's rows are checked against
-    a fixed bound), one explode. Membership is decided by bucket, never by comparing floats with faces.
-    """
-    names = coordinates(points.columns)
+def _targets(points: DataFrame, plan: PartitionPlan, r: float, support: str):
+    """Points joined with their bucket's lookup row, and the array of ``part_id, slot, role`` that each is routed to."""
     slots = {x.part_id: x.slot for x in plan.parts}
     table = _lookup(points, plan, r if support != "none" else 0.0, slots)
     core = F.struct(F.col("own_part").alias("part_id"), F.col("own_slot").alias("slot"), F.lit(CORE).cast("byte").alias("role"))
@@ -50,12 +44,32 @@ def route(points: DataFrame, plan: PartitionPlan, r: float, support: str = "box"
             F.filter("cands", inside), lambda c: F.struct(c["part_id"].alias("part_id"), c["slot"].alias("slot"), F.lit(SUPPORT).cast("byte").alias("role"))
         )
         targets = F.concat(F.array(core), helped)
+    keyed = points.select("id", *coordinates(points.columns), "weight", plan.grid.bucket_id().alias("bucket_id")).join(F.broadcast(table), "bucket_id")
+    return keyed, targets
+
+
+def route(points: DataFrame, plan: PartitionPlan, r: float, support: str = "box") -> DataFrame:
+    """``part_id, slot, role, id, c.., weight``: one core row per point, and a support row for every other part
+    whose box grown by r holds it ('box'), or that lies within r of it ('rounded'), or none ('none').
+
+    One narrow pass: bucket arithmetic, a broadcast join on the bucket (the lookup's rows are checked against
+    a fixed bound), one explode. Membership is decided by bucket, never by comparing floats with faces.
+    """
+    names = coordinates(points.columns)
+    keyed, targets = _targets(points, plan, r, support)
     shards = {x.part_id: x.shards for x in plan.parts if x.shards > 1}
-    keyed = points.select("id", *names, "weight", plan.grid.bucket_id().alias("bucket_id")).join(F.broadcast(table), "bucket_id")
     out = keyed.select(F.explode(targets).alias("_to"), "id", *names, "weight").select("_to.*", "id", *names, "weight")
     return _shared_out(out, plan, shards) if shards else out
 
 
+def around(points: DataFrame, plan: PartitionPlan, r: float, parts: list[int], support: str = "box") -> DataFrame:
+    """``id, c.., weight, own`` of the points that some of ``parts`` hold (``own``) or have as support, each once."""
+    names = coordinates(points.columns)
+    keyed, targets = _targets(points, plan, r, support)
+    met = keyed.filter(F.exists(targets, lambda t: t["part_id"].isin(parts)))
+    return met.select("id", *names, "weight", F.col("own_part").isin(parts).alias("own"))
+
+
 def _shared_out(routed: DataFrame, plan: PartitionPlan, shards: dict[int, int]) -> DataFrame:
     """Rows of heavy parts once per share: core in the share of their id, support in the others. A share's part id
     is the part's plus a multiple of the number of parts; shares go to successive slots."""

@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 from collections.abc import Iterator
+from dataclasses import replace
 
 import numpy as np
 import pyarrow as pa
@@ -14,9 +15,11 @@ from ..functions.geometry import coordinates
 from ..params import OutlierParams
 from ..plans.algorithms import PlanConfig, make_plan
 from ..plans.model import PartitionPlan
+from ..sources.points import collapse
 from ..sources.shared import written
-from .kernels import DETECTORS
-from .route import route
+from .kernels import DETECTORS, MAX_CELL_DIMS
+from .relational import cell_relational
+from .route import around, route
 
 COUNTERS = ("n_core", "n_support", "comparisons", "indexed", "pruned_in", "pruned_out", "undecided")
 
@@ -107,10 +110,29 @@ def detect_partitioned(
 def single_pass(
     points: DataFrame, plan: PartitionPlan, p: OutlierParams, support: str = "box", fallback: str = "ring", seed: int = 1
 ) -> DataFrame:
-    """``id, c.., weight`` of the outliers: exact for any covering plan, one shuffle of the points."""
+    """``id, c.., weight`` of the outliers: exact for any covering plan, one shuffle of the points.
+
+    Parts with more points than a task may hold (``shards`` over 1, their buckets can't be cut further) are kept from
+    the kernels: see :func:`heavy_parts`."""
+    names = coordinates(points.columns)
+    heavy = [x.part_id for x in plan.parts if x.shards > 1]
+    if not heavy or len(names) > MAX_CELL_DIMS or support == "none":
+        found = detect_partitioned(route(points, plan, p.r, support), plan, p, fallback, seed)
+        return found.filter("kind = 'outlier'").select("id", *names, "weight")
+    whole = plan.with_parts([replace(x, shards=1) for x in plan.parts])
+    light = route(points, whole, p.r, support).filter(~F.col("part_id").isin(heavy))
+    found = detect_partitioned(light, whole, p, fallback, seed).filter("kind = 'outlier'").select("id", *names, "weight")
+    return found.unionByName(heavy_parts(points, whole, p, heavy, support))
+
+
+def heavy_parts(points: DataFrame, plan: PartitionPlan, p: OutlierParams, parts: list[int], support: str = "box") -> DataFrame:
+    """Outliers of parts that no task should hold, without bringing such a part together: the points of one place
+    become one weighted row before any exchange, cells are counted, and only points of cells that the counts leave open
+    are compared (:func:`cell_relational`, which is joins and sums, so it spills and splits)."""
     names = coordinates(points.columns)
-    found = detect_partitioned(route(points, plan, p.r, support), plan, p, fallback, seed)
-    return found.filter("kind = 'outlier'").select("id", *names, "weight")
+    near = around(points, plan, p.r, parts, support)
+    found = cell_relational(collapse(near.select(*names, "weight")), p).select(*names)
+    return near.filter("own").join(found, names, "left_semi").select("id", *names, "weight")
 
 
 def detect(points: DataFrame, p: OutlierParams, cfg: PlanConfig = PlanConfig(), support: str = "box") -> DataFrame:

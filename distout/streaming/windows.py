@@ -1,8 +1,10 @@
-"""Tumbling windows over a point stream: each closed window is judged by the batch operator.
+"""Tumbling, sliding and session windows over points: each closed window is judged by the batch operator.
 
-Micro-batches are appended to a window-partitioned table in shared storage; once the watermark (greatest
-event time less the allowed delay) passes a window's end, the window is judged and its result written once.
-Rows that come later are counted. Batches are idempotent: everything is written under the batch's id.
+Micro-batches are appended to a table in shared storage that is partitioned by window; once the watermark (greatest
+event time less the allowed delay) passes a window's end, the window is judged, its result is written under its number,
+it is recorded as judged, and its rows are dropped. Rows that come later are counted. Every write goes under the window's or
+batch's own number and replaces what stood there, so a batch or a judgement that runs again after a stop
+changes nothing: results can't double, and rows of a window that the same batch closed are not late.
 """
 
 from __future__ import annotations
@@ -11,11 +13,12 @@ from dataclasses import dataclass
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql.types import StructType
 
 from ..functions.geometry import coordinates
 from ..operators.windowed import windowed_outliers
 from ..params import OutlierParams
-from ..sources.shared import is_folder, path_exists
+from ..sources.shared import drop_path, is_folder, path_exists
 
 
 @dataclass(frozen=True)
@@ -24,58 +27,111 @@ class WindowConfig:
     delay_hours: float = 0.0
     #: at the end of a bounded stream, judge the windows that are still open
     flush: bool = True
+    #: a window begins every so many hours (a divisor of ``hours``); default: when the last one ends
+    slide_hours: float | None = None
+
+    @property
+    def slide(self) -> float:
+        return self.slide_hours or self.hours
+
+    def end(self, w):
+        return w * self.slide + self.hours
 
 
 def window_of(hours: float):
-    """Window number of a point whose c0 is event time in hours."""
+    """Number of the tumbling window of a point whose c0 is event time in hours."""
     return F.floor(F.col("c0") / F.lit(hours))
 
 
+def in_windows(points: DataFrame, cfg: WindowConfig) -> DataFrame:
+    """``id, c.., weight, w``: a row per window that holds the point; window w begins at w times the slide."""
+    last = window_of(cfg.slide)
+    each = round(cfg.hours / cfg.slide)
+    numbers = F.array(last) if each == 1 else F.sequence(last - (each - 1), last)
+    return points.select("id", *coordinates(points.columns), "weight", F.explode(numbers).alias("w"))
+
+
+def _replace(df: DataFrame, path: str, *by: str) -> None:
+    """Write ``df`` by partition values; partitions that stand there are replaced, others stay."""
+    df.write.option("partitionOverwriteMode", "dynamic").mode("overwrite").partitionBy(*by).parquet(path)
+
+
+def _record(spark: SparkSession, path: str, batch: int, windows: list[int], greatest: float) -> None:
+    rows = spark.createDataFrame([(w, greatest, batch) for w in windows], "w bigint, greatest double, batch bigint")
+    _replace(rows.coalesce(1), path, "batch")
+
+
 def stream_outliers(points: DataFrame, p: OutlierParams, folder: str, cfg: WindowConfig = WindowConfig()) -> DataFrame:
     """Run a bounded stream of canonical points (c0: event time in hours) to its end; returns ``w, id``.
 
-    ``folder`` (shared by all executors) holds the buffered windows, the results, the list of judged windows
+    ``folder`` (shared by all executors) holds the buffered windows, the results, the record of judged windows
     and the checkpoint: a query started again on the same folder goes on where the last one stopped.
     """
     spark = points.sparkSession
     names = coordinates(points.columns)
-    buffer, results, judged = f"{folder}/buffer", f"{folder}/results", f"{folder}/judged"
-    closed: set[int] = set()
+    buffer, results, judged, late = (f"{folder}/{x}" for x in ("buffer", "results", "judged", "late"))
+    shape = points.select("id", *names, "weight").schema
+    buffered = StructType([*shape.fields, *StructType.fromDDL("w bigint, batch bigint").fields])
+    closed_by: dict[int, int] = {}  # window -> batch that closed it
+    greatest = float("-inf")
     if path_exists(spark, judged):
-        closed.update(int(r[0]) for r in spark.read.parquet(judged).select("w").collect())
-    greatest = [float("-inf")]
+        for w, top, n in spark.read.schema("w bigint, greatest double, batch bigint").parquet(judged).collect():
+            closed_by[w] = n
+            greatest = max(greatest, top)
     if path_exists(spark, buffer):
-        greatest[0] = spark.read.parquet(buffer).agg(F.max("c0")).first()[0]
+        greatest = max(greatest, spark.read.schema(buffered).parquet(buffer).agg(F.max("c0")).first()[0] or greatest)
 
-    def judge(until: float) -> None:
-        rows = spark.read.parquet(buffer)
-        done = [int(r[0]) for r in rows.select("w").distinct().filter((F.col("w") + 1) * F.lit(cfg.hours) <= F.lit(until)).collect()]
-        fresh = sorted(set(done) - closed)
+    def judge(until: float, number: int) -> None:
+        rows = spark.read.schema(buffered).parquet(buffer)
+        held = [int(r[0]) for r in rows.select("w").distinct().collect()]  # a row per open window
+        fresh = sorted(w for w in held if cfg.end(w) <= until and w not in closed_by)
         if fresh:
-            windowed_outliers(rows.filter(F.col("w").isin(fresh)), p).write.mode("overwrite").parquet(f"{results}/upto={fresh[-1]}")
-            spark.createDataFrame([(x,) for x in fresh], "w bigint").write.mode("overwrite").parquet(f"{judged}/upto={fresh[-1]}")
-            closed.update(fresh)
+            found = windowed_outliers(rows.filter(F.col("w").isin(fresh)), p)
+            _replace(found.select("id", "w"), results, "w")
+            known = [w for w, n in closed_by.items() if n == number]
+            _record(spark, judged, number, sorted({*known, *fresh}), greatest)
+            closed_by.update(dict.fromkeys(fresh, number))
+        for w in held:
+            if w in closed_by:
+                drop_path(spark, f"{buffer}/w={w}")
 
     def batch(rows: DataFrame, number: int) -> None:
-        late = F.col("w").isin(sorted(closed)) if closed else F.lit(False)
-        rows = rows.select("id", *names, "weight", window_of(cfg.hours).alias("w"))
-        if closed:
-            missed = rows.filter(late).agg(F.count(F.lit(1)).alias("late"))
-            missed.write.mode("overwrite").parquet(f"{folder}/late/batch={number}")
-        rows = rows.filter(~late)
-        rows.write.mode("overwrite").parquet(f"{buffer}/batch={number}")
+        nonlocal greatest
+        rows = in_windows(rows, cfg)
+        met = [int(r[0]) for r in rows.select("w").distinct().collect()]
+        gone = [w for w in met if closed_by.get(w, number) < number]
+        replayed = [w for w in met if closed_by.get(w) == number]  # this batch closed them before it was stopped
+        if gone:
+            missed = rows.filter(F.col("w").isin(gone)).agg(F.count(F.lit(1)).alias("late"))
+            missed.write.mode("overwrite").parquet(f"{late}/batch={number}")
+        rows = rows.filter(~F.col("w").isin([*gone, *replayed]))
+        _replace(rows.withColumn("batch", F.lit(number).cast("long")), buffer, "w", "batch")
         last = rows.agg(F.max("c0")).first()[0]
         if last is not None:
-            greatest[0] = max(greatest[0], last)
-            judge(greatest[0] - cfg.delay_hours)
+            greatest = max(greatest, last)
+        if greatest > float("-inf"):
+            judge(greatest - cfg.delay_hours, number)
 
     query = points.writeStream.foreachBatch(batch).option("checkpointLocation", f"{folder}/checkpoint").trigger(availableNow=True).start()
     query.awaitTermination()
-    if cfg.flush and greatest[0] > float("-inf"):
-        judge(float("inf"))
-    if not closed:
+    if cfg.flush and path_exists(spark, buffer):
+        judge(float("inf"), -1)
+    if not path_exists(spark, results):
         return spark.createDataFrame([], "w bigint, id bigint")
-    return spark.read.parquet(results).select("w", "id")
+    return spark.read.schema("id bigint, w bigint").parquet(results).select("w", "id")
+
+
+def session_outliers(points: DataFrame, p: OutlierParams, key: str, gap_hours: float) -> DataFrame:
+    """``w, id``: outliers inside each session, a run of one key's points (c0: event time in hours) without a pause longer
+    than ``gap_hours``. ``w`` numbers sessions by their first event's time and key."""
+    from pyspark.sql import Window
+
+    order = Window.partitionBy(key).orderBy("c0", "id")
+    pause = F.col("c0") - F.lag("c0").over(order)
+    begun = F.when(F.coalesce(pause, F.lit(float("inf"))) > gap_hours, F.col("c0"))
+    start = F.last("_begun", ignorenulls=True).over(order.rowsBetween(Window.unboundedPreceding, 0))
+    marked = points.withColumn("_begun", begun).withColumn("_begun", start)
+    return windowed_outliers(marked.withColumn("w", F.xxhash64(key, "_begun")).drop("_begun", key), p)
 
 
 def late_rows(spark: SparkSession, folder: str) -> int:

@@ -1,5 +1,7 @@
 """Detection on Spark: exactness, invariants, worked examples, plan shape."""
 
+from dataclasses import replace
+
 import numpy as np
 import pytest
 from pyspark.sql import functions as F
@@ -12,7 +14,7 @@ from distout.operators.two_pass import candidates, two_pass
 from distout.operators.windowed import asof_nearest, random_partition_outliers, windowed_outliers
 from distout.params import OutlierParams
 from distout.plans import partition
-from distout.plans.algorithms import PlanConfig, make_plan
+from distout.plans.algorithms import PlanConfig, make_plan, shard_heavy
 from distout.plans.model import load_plan, save_plan
 from distout.sources import points as pt
 from tests.conftest import DATA, brute, canonical
@@ -254,6 +256,58 @@ def test_late_rows_are_counted(spark, tmp_path):
     assert late_rows(spark, f"file://{tmp_path}/late") == 1
 
 
+def test_a_stop_between_results_and_their_record(spark, tmp_path, monkeypatch):
+    """Windows whose results were written but not recorded are judged again, together with later ones: nothing doubles."""
+    from distout.streaming import windows as sw
+
+    src, schema, p = str(tmp_path / "in"), "id long, c0 double, c1 double, weight long", OutlierParams(5.0, 1)
+    folder = f"file://{tmp_path}/crash"
+    parts = [[(0, 1.0, 1.0, 1), (1, 30.0, 1.0, 1)], [(2, 60.0, 1.0, 1), (4, 31.0, 50.0, 1)], [(3, 100.0, 1.0, 1), (5, 2.0, 2.0, 1)]]
+    cfg = sw.WindowConfig(flush=False)
+    record = sw._record
+
+    def stopped(*args):
+        raise RuntimeError("stop")
+
+    for n, part in enumerate(parts):
+        spark.createDataFrame(part, schema).coalesce(1).write.mode("append").parquet(src)
+        stream = spark.readStream.schema(schema).parquet(src)
+        monkeypatch.setattr(sw, "_record", stopped if n == 1 else record)
+        if n == 1:
+            with pytest.raises(Exception, match="stop"):
+                sw.stream_outliers(stream, p, folder, cfg)
+        else:
+            got = sorted(tuple(r) for r in sw.stream_outliers(stream, p, folder, cfg).collect())
+    # batch 1 is replayed before batch 2; row 5 comes after its window was judged
+    assert got == [(0, 0), (1, 1), (1, 4), (2, 2)]
+    assert sw.late_rows(spark, folder) == 1
+
+
+def test_sliding_windows_on_a_stream(spark, tmp_path):
+    from distout.streaming.windows import WindowConfig, event_stream, in_windows, stream_outliers
+
+    sf, p = f"{DATA}/sf0.001", OutlierParams(20.0, 4)
+    cfg = WindowConfig(hours=48.0, slide_hours=24.0)
+    got = {tuple(r) for r in stream_outliers(event_stream(spark, sf), p, f"file://{tmp_path}/s", cfg).collect()}
+    rows = in_windows(pt.load(spark, sf, "ev"), cfg).toPandas()
+    want = set()
+    for w, g in rows.groupby("w"):
+        assert ((g.c0 >= w * 24) & (g.c0 < w * 24 + 48)).all()
+        x = g[["c0", "c1"]].to_numpy()
+        near = ((x[:, None] - x[None]) ** 2).sum(axis=2) <= 400
+        want |= {(int(w), int(i)) for i, n in zip(g.id, near.sum(axis=1) - 1) if n < 4}
+    assert len(rows) == 2000 and got == want
+
+
+def test_sessions(spark):
+    from distout.streaming.windows import session_outliers
+
+    rows = [(1, 0.0, 0.0, 1, "a"), (2, 0.5, 0.1, 1, "a"), (3, 5.0, 0.0, 1, "a"), (4, 0.2, 0.0, 1, "b")]
+    df = spark.createDataFrame(rows, "id long, c0 double, c1 double, weight long, user string")
+    got = sorted((r.w, r.id) for r in session_outliers(df, OutlierParams(1.0, 1), "user", 2.0).collect())
+    assert len(got) == 2 and {i for _, i in got} == {3, 4}
+
+
 def test_event_stream_reads_part_files(spark, tmp_path):
     from distout.streaming.windows import event_stream, stream_outliers, window_of
 
@@ -340,6 +394,50 @@ def test_heavy_parts_are_shared_out(ev, truth):
     assert ids(single_pass(ev, plan, P)) == truth
 
 
+def test_a_hot_place_is_never_held(spark, ev, truth):
+    """A place of a million rows, in a bucket that can't be cut: no task gets more than its part's bound."""
+    from distout.operators.route import around
+    from distout.operators.single_pass import heavy_parts
+
+    hot = spark.range(1_000_000, 2_000_000, 1, 8).select("id", F.lit(5.0).alias("c0"), F.lit(480.0).alias("c1"), F.lit(1).cast("long").alias("weight"))
+    both = ev.select("id", "c0", "c1", "weight").unionByName(hot)
+    plan = make_plan(both, P, PlanConfig("equi_width", "cell", m=64, t_max=100_000))
+    counts = both.select(plan.grid.bucket_id().alias("b")).groupBy("b").count().toPandas().set_index("b")["count"]
+    owner = plan.lookup(0.0)[0]
+    n = {x.part_id: 0 for x in plan.parts}
+    for b, c in counts.items():
+        n[int(owner[b])] += int(c)
+    plan = shard_heavy(plan.with_parts([replace(x, n=n[x.part_id]) for x in plan.parts]), 100_000)
+    heavy = [x.part_id for x in plan.parts if x.shards > 1]
+    assert len(heavy) == 1
+    got = ids(single_pass(both, plan, P))
+    near_hot = {r.id for r in ev.filter("(c0 - 5) * (c0 - 5) + (c1 - 480) * (c1 - 480) <= 100").collect()}
+    assert set(got) == set(truth) - near_hot and set(ids(heavy_parts(both, plan, P, heavy))) <= set(got)
+    whole = plan.with_parts([replace(x, shards=1) for x in plan.parts])
+    light = route(both, whole, 10.0).filter(~F.col("part_id").isin(heavy))
+    assert light.groupBy("part_id").count().agg(F.max("count")).first()[0] <= 10_000
+    places = pt.collapse(around(both, whole, 10.0, heavy).select("c0", "c1", "weight"))
+    assert places.count() < 1_000 and places.agg(F.max("weight")).first()[0] == 1_000_000
+
+
+def test_slots_and_parts_follow_the_data():
+    from distout.plans.algorithms import sized
+
+    small, large = sized(PlanConfig(), 1e4, 8), sized(PlanConfig(), 1e12, 4000)
+    assert (small.slots, small.m) == (8, 16) and large.slots == 200_000 and large.m == 400_000
+    assert sized(PlanConfig(m=5, slots=3), 1e12, 4000) == PlanConfig(m=5, slots=3)
+
+
+def test_segments_by_exact_ranks(ev):
+    from pyspark.sql import Window
+
+    for n in (4, 7):
+        cut = pt.equal_size_segments(ev, n).select("id", "segment")
+        want = ev.select("id", F.ntile(n).over(Window.orderBy("c1", "id")).alias("want"))
+        assert cut.join(want, "id").filter("segment <> want").count() == 0
+    assert pt.equal_size_segments(ev.limit(0), 4).count() == 0
+
+
 def test_two_pass_with_shared_out_parts(ev, truth):
     plan = make_plan(ev, P, PlanConfig("two_pass", "cell", m=4, t_max=900))
     assert max(x.shards for x in plan.parts) > 1
