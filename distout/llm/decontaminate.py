@@ -37,6 +37,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.types import ArrayType, BinaryType, LongType, StructField, StructType
 
+from ..sources.shared import drop_made, latest, made
 from .common import fresh_path, get_file, materialize, put_file, slices, texts_of
 
 WINDOW = 13
@@ -44,6 +45,8 @@ SHARD_BYTES = 4 << 20
 BLOCK_BYTES = 8 << 20
 #: Posting entries that are expanded at once.
 EXPAND = 1 << 20
+#: Digests of contaminated texts that may be broadcast; more are joined by a shuffle.
+BROADCAST_ROWS = 500_000
 #: Shard rows per Parquet row group follow from this, and with them what a reading task holds.
 ROW_GROUP_BYTES = 32 << 20
 
@@ -499,13 +502,17 @@ def keep_clean(docs: DataFrame, test: DataFrame, text_col: str = "text") -> Data
 
     Whether a row goes depends on its text alone, so the index is keyed by the text's digest: ids may be null or stand on many rows.
     """
-    names = docs.columns
+    spark, names = docs.sparkSession, docs.columns
     neutral = docs.toDF(*[f"_k{i}" for i in range(len(names))])
-    digest = F.sha2(F.coalesce(F.col(f"_k{names.index(text_col)}"), F.lit("")), 256)
+    digest = F.unhex(F.sha2(F.coalesce(F.col(f"_k{names.index(text_col)}"), F.lit("")), 256))
     keyed = neutral.select(digest.alias("_digest"), F.col(f"_k{names.index(text_col)}").alias("_text"))
+    mark = made()
     found = contamination(build_index(keyed, "_digest", "_text"), test, "_digest")
     bad = materialize(found.filter(is_contaminated("n_hit", "n_words")).select("_digest").distinct(), "contaminated")
-    return neutral.join(bad, digest == bad["_digest"], "left_anti").toDF(*names)
+    drop_made(spark, mark, keep=[latest()])  # the index has answered
+    if bad.limit(BROADCAST_ROWS + 1).count() <= BROADCAST_ROWS:
+        bad = F.broadcast(bad)  # 32 bytes a row
+    return neutral.join(bad, digest == F.col("_digest"), "left_anti").toDF(*names)
 
 
 def contamination_digests(docs: DataFrame, test: DataFrame, window: int = WINDOW) -> DataFrame:
