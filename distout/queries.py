@@ -38,23 +38,25 @@ def query(name: str, sql: str | None = None):
 # Oracle texts -----------------------------------------------------------------
 
 
-def sql_counts(name: str, r: float) -> str:
-    """CTEs ending in ``counted(key columns.., weight, n)``: neighbours of every point of a set."""
+def sql_counts(name: str, r: float, source: str | None = None) -> str:
+    """CTEs ending in ``counted(key columns.., weight, n)``: neighbours of every point of a set (or of ``source``, SQL
+    for some of its points)."""
     s = pt.SETS[name]
+    source = source or s.sql()
     names = [f"c{i}" for i in range(s.d)]
     key = names if s.weighted else ["id"]
     gaps = " + ".join(f"(a.{c} - b.{c}) * (a.{c} - b.{c})" for c in names)
     group = ", ".join(f"a.{c}" for c in dict.fromkeys([*key, *([] if s.d > 8 else names), "weight"]))
     r = float(r)
     if s.d > 8:
-        return f"WITH p AS ({s.sql()}), counted AS (SELECT {group}, sum(b.weight) - 1 AS n FROM p a JOIN p b ON {gaps} <= {r!r} * {r!r} GROUP BY {group})"
+        return f"WITH p AS ({source}), counted AS (SELECT {group}, sum(b.weight) - 1 AS n FROM p a JOIN p b ON {gaps} <= {r!r} * {r!r} GROUP BY {group})"
     dims = names[:3]
     cells = ", ".join(f"CAST(floor({c} / {r!r}) AS BIGINT) AS k{i}" for i, c in enumerate(dims))
     offsets = ", ".join("(" + ", ".join(map(str, o)) + ")" for o in product((-1, 0, 1), repeat=len(dims)))
     shifted = ", ".join(f"k{i} + o{i} AS g{i}" for i in range(len(dims)))
     meet = " AND ".join(f"a.g{i} = b.k{i}" for i in range(len(dims)))
     return (
-        f"WITH p AS ({s.sql()}), k AS (SELECT *, {cells} FROM p), "
+        f"WITH p AS ({source}), k AS (SELECT *, {cells} FROM p), "
         f"a AS (SELECT k.*, {shifted} FROM k, (VALUES {offsets}) AS o({', '.join(f'o{i}' for i in range(len(dims)))})), "
         f"counted AS (SELECT {group}, sum(b.weight) - 1 AS n FROM a JOIN k b ON {meet} WHERE {gaps} <= {r!r} * {r!r} GROUP BY {group})"
     )
@@ -375,6 +377,53 @@ def _(spark, sf_dir):
     return run_workload(spark, sf_dir, "w5").filter("measure in ('work', 'outliers', 'replication')")
 
 
+# Experiments: outliers by data set, strategy and detector -----------------------------
+
+
+def _sql_workload(sets: dict[str, tuple[str, float, str | None]], runs: list[tuple[str, str]]) -> str:
+    each = [
+        f"SELECT '{label}' AS dataset, CAST(coalesce(sum(weight), 0) AS BIGINT) AS outliers FROM ({sql_counts(name, r, source)} SELECT weight FROM counted WHERE n < {NEIGHBOURS})"
+        for label, (name, r, source) in sets.items()
+    ]
+    pairs = ", ".join(f"('{s}', '{d}')" for s, d in runs)
+    return f"SELECT dataset, strategy, detector, outliers FROM ({' UNION ALL '.join(each)}), (VALUES {pairs}) AS runs(strategy, detector)"
+
+
+def _workload(name: str, sql: str) -> None:
+    @query(f"workload_{name}_outliers", sql)
+    def _(spark, sf_dir):
+        from .workloads import run_workload
+
+        rows = run_workload(spark, sf_dir, name).filter("measure = 'outliers'")
+        return rows.select("dataset", "strategy", "detector", F.col("value").cast("long").alias("outliers"))
+
+
+_EV_SQL, _OR_SQL = pt.SETS["ev"].sql(), pt.SETS["or"].sql()
+_SEGMENTS = {
+    f"ev_segment{i}": ("ev", 10.0, f"SELECT * EXCLUDE (segment) FROM (SELECT *, ntile(4) OVER (ORDER BY c1, id) AS segment FROM ({_EV_SQL})) WHERE segment = {i}")
+    for i in range(1, 5)
+}
+_NESTED = {f"ev_{d}d": ("ev", 3.0, f"SELECT * FROM ({_EV_SQL}) WHERE c0 < {d * 24}") for d in (1, 7, 15, 30)}
+_PAIR = {
+    f"or_A{a:g}": ("or", 5.0, f"SELECT id, (c0 - 0.0::DOUBLE) / 2404.0::DOUBLE * {a**0.5!r}::DOUBLE AS c0, (c1 - 1.0::DOUBLE) / 499.0::DOUBLE * {a**0.5!r}::DOUBLE AS c1, weight FROM ({_OR_SQL}) WHERE id < 10000")
+    for a in (5e4, 2e5)
+}
+_FOUR = ("two_pass", "equi_width", "equi_count", "equi_cost")
+_MULTI = [("equi_cost", "scan"), ("equi_cost", "cell"), ("multi_tactic", "multi"), ("multi_tactic", "multi_ring")]
+
+_workload("w1", _sql_workload(_PAIR, [("equi_width", "scan")]))
+_workload("w3a", _sql_workload(_SEGMENTS, [(s, "scan") for s in _FOUR]))
+_workload("w3b", _sql_workload(_SEGMENTS, [(s, "cell") for s in _FOUR]))
+_workload("w5", _sql_workload(_SEGMENTS, _MULTI))
+_workload("w6", _sql_workload(_NESTED, _MULTI))
+_workload("w8", _sql_workload({"do": ("do", 2.0, None), "li": ("li", 0.5, None)}, _MULTI))
+_workload("w9", _sql_workload({"ev": ("ev", 10.0, None)}, _MULTI))
+_workload(
+    "w10",
+    f"{_sql_workload({'cu1': ('cu1', 30.0, None), 'li3': ('li3', 1.5, None)}, _MULTI)} UNION ALL {_sql_workload({'em': ('em', 1.2, None)}, [('equi_cost', 'scan')])}",
+)
+
+
 # Reports ---------------------------------------------------------------------------
 
 _OUT = f"{EV.replace('SELECT id FROM counted', ', o AS (SELECT id FROM counted', 1)})"
