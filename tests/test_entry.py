@@ -8,7 +8,7 @@ from distout.queries import ORACLE_SQL, QUERIES
 from tests.conftest import DATA
 
 TABLES = "region nation customer supplier part orders lineitem events documents embeddings pages benchmark labels conversations".split()
-SLOW = {"workload_density_sweep", "workload_segments_multi"}
+SLOW = {"workload_density_sweep", "workload_segments_multi", *(f"workload_{w}_outliers" for w in ("w3a", "w3b", "w5", "w6", "w10"))}
 
 
 @pytest.fixture(scope="module")
