@@ -89,6 +89,20 @@ def model(algo: str, n: float, volume: float, p: OutlierParams, d: int = 2, fall
     return ring_cost(n, volume, p, d) if fallback == "ring" else cell_cost(n, volume, p, d, capped)
 
 
+def model_with_support(algo: str, n: float, support: float, grown: float, p: OutlierParams, d: int = 2, fallback: str = "part") -> float:
+    """Cost of judging ``n`` core points among their own and ``support`` points of the band around the part: ``grown``
+    is the volume of the part and its band. Candidates are drawn from both, the index holds both, only core points ask."""
+    held = n + support
+    if held <= 0:
+        return 0.0
+    draws = min(expected_draws(grown, p, d), max(0.0, held - 1))
+    if algo == "scan":
+        return n * draws
+    if fallback == "ring":
+        return held + (ring_cost(held, grown, p, d) - held) * n / held
+    return held + (n * draws if regime(held, grown, p, d) == "middle" else 0.0)
+
+
 def scan_cost_expr(n: Column, volume: Column, p: OutlierParams, d: int = 2) -> Column:
     return n * F.lit(float(p.k)) * volume / F.lit(ball_volume(p.r, d, p.metric))
 

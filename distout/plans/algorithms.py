@@ -25,6 +25,11 @@ T_MAX = 20_000_000
 
 
 def part_cost(plan: PartitionPlan, part: Part, algo: str, p: OutlierParams, fallback: str = "part", capped: bool = True) -> float:
+    """Modelled cost of a part; where the plan knows its support (:func:`with_support`), of judging it among that too."""
+    if part.support:
+        lo, hi = plan.grown(part, p.r)
+        grown = math.prod((b - a) * w for a, b, w in zip(lo, hi, plan.grid.width))
+        return cm.model_with_support(algo, part.n, part.support, grown, p, plan.grid.d, fallback)
     return cm.model(algo, part.n, plan.volume(part), p, plan.grid.d, fallback, capped)
 
 
@@ -46,6 +51,12 @@ def assign_algorithms(
     return plan.with_parts(parts)
 
 
+def with_support(plan: PartitionPlan, counts: np.ndarray, p: OutlierParams) -> PartitionPlan:
+    """Points that every part will be sent as support, from the bucket counts that the plan was made of."""
+    prefix = partition.prefix_sums(counts)
+    return plan.with_parts([replace(x, support=max(0.0, partition.box_sum_between(prefix, *plan.grown(x, p.r)) - x.n)) for x in plan.parts])
+
+
 def shard_heavy(plan: PartitionPlan, t_max: float) -> PartitionPlan:
     """Shares for the parts that hold more than ``t_max`` points although their buckets can't be cut further."""
     return plan.with_parts([replace(x, shards=max(1, math.ceil(x.n / t_max))) for x in plan.parts])
@@ -129,6 +140,7 @@ class PlanConfig:
     allocation: str = "lpt"
     fallback: str = "ring"
     target_m: int | None = None  # parts to come down to after clustering; default twice m or slots
+    support_cost: bool = False  # cost parts with the support they will be sent
     dims: tuple[str, ...] | None = None  # dimensions to cut; default: the first two at most
 
 
@@ -181,6 +193,8 @@ def make_plan(points: DataFrame, p: OutlierParams, cfg: PlanConfig = PlanConfig(
                 plan = coarsen(plan, p, t_max, cfg.target_m or 2 * max(cfg.m, cfg.slots), cfg.fallback)
         else:
             raise ValueError(f"unknown strategy {cfg.strategy}")
+        if cfg.support_cost:
+            plan = with_support(plan, counts, p)
     multi = cfg.detector == "multi"
     # cell blocks are hopeless in many dimensions: scan only
     chooser = ("scan" if len(names) > 4 else cfg.chooser) if multi else cfg.detector

@@ -28,6 +28,8 @@ class Part:
     cost: float = 0.0
     slot: int = 0
     shards: int = 1
+    #: points of the band of support around the box, by the plan's counts
+    support: float = 0.0
 
 
 @dataclass(frozen=True)
@@ -47,6 +49,11 @@ class PartitionPlan:
         """Domain the part covers (finite bucket widths)."""
         return math.prod((h - low) * w for low, h, w in zip(p.blo, p.bhi, self.grid.width))
 
+    def grown(self, p: Part, r: float) -> tuple[list[float], list[float]]:
+        """Corners, in buckets, of the part's box grown by ``r`` inside the domain."""
+        reach = [r / w if w > 0 else 0.0 for w in self.grid.width]
+        return [max(0.0, a - x) for a, x in zip(p.blo, reach)], [min(float(s), b + x) for b, x, s in zip(p.bhi, reach, self.grid.shape)]
+
     def lo(self, p: Part) -> list[float]:
         return [self.grid.edge(i, b) for i, b in enumerate(p.blo)]
 
@@ -102,7 +109,7 @@ class PartitionPlan:
 
     def to_json(self) -> str:
         grid = {"dims": self.grid.dims, "lo": self.grid.lo, "width": self.grid.width, "shape": self.grid.shape}
-        parts = [[p.part_id, p.blo, p.bhi, p.n, p.algo, p.cost, p.slot, p.shards] for p in self.parts]
+        parts = [[p.part_id, p.blo, p.bhi, p.n, p.algo, p.cost, p.slot, p.shards, p.support] for p in self.parts]
         return json.dumps({"grid": grid, "parts": parts, "slots": self.slots, "name": self.name})
 
     @staticmethod

@@ -30,6 +30,21 @@ def box_sum(prefix: np.ndarray, lo: Sequence[int], hi: Sequence[int]) -> float:
     return float(total)
 
 
+def box_sum_between(prefix: np.ndarray, lo: Sequence[float], hi: Sequence[float]) -> float:
+    """:func:`box_sum` of a box whose corners may lie inside buckets; points are taken as even within a bucket."""
+    total = 0.0
+    for corner in np.ndindex(*(2,) * len(lo)):
+        at = [h if c else low for c, low, h in zip(corner, lo, hi)]
+        base = [min(int(x), s - 2) if s > 1 else 0 for x, s in zip(at, prefix.shape)]
+        value = 0.0
+        for step in np.ndindex(*(2,) * len(lo)):
+            share = math.prod((x - b) if s else 1 - (x - b) for x, b, s in zip(at, base, step))
+            if share:
+                value += share * prefix[tuple(b + s for b, s in zip(base, step))]
+        total += (-1) ** (len(lo) - sum(corner)) * value
+    return float(total)
+
+
 def split_evenly(total: int, parts: int) -> list[int]:
     return [total * i // parts for i in range(parts + 1)]
 

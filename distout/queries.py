@@ -2,10 +2,13 @@
 
 from __future__ import annotations
 
+import math
 from collections.abc import Callable
+from dataclasses import replace
+from functools import reduce
 from itertools import product
 
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from .functions import cost as cm
@@ -16,7 +19,7 @@ from .operators.single_pass import detect, detect_partitioned
 from .operators.two_pass import candidates, two_pass
 from .operators.windowed import random_partition_outliers, windowed_outliers
 from .plans import partition
-from .plans.algorithms import PlanConfig, make_plan, plan_space_size
+from .plans.algorithms import PlanConfig, assign_algorithms, make_plan, part_cost, plan_cost, plan_space_size
 from .sources import points as pt
 from .sql import NEIGHBOURS, RADII, params
 
@@ -106,6 +109,8 @@ for _name, _cfg in {
     "equi_cost": PlanConfig("equi_cost"),
     "equi_cost_scan": PlanConfig("equi_cost", "scan"),
     "equi_cost_cell": PlanConfig("equi_cost", "cell"),
+    "multi_tactic_support_cost": PlanConfig(support_cost=True),
+    "density_gap": PlanConfig("density_cluster", density_scale="absolute", chooser="corollary", support_cost=True, fallback="part"),
     "density_cluster": PlanConfig("density_cluster"),
     "density_cluster_absolute": PlanConfig("density_cluster", density_scale="absolute"),
     "density_cluster_log": PlanConfig("density_cluster", density_scale="log", order="z"),
@@ -335,6 +340,63 @@ def _(spark, sf_dir):
     return stats.sample_points(_ev(spark, sf_dir), 0.1)
 
 
+# Plans against their points ---------------------------------------------------------
+
+_PLANS = {
+    s: PlanConfig(s, m=16, slots=8) for s in ("equi_width", "equi_count", "equi_count_strips", "equi_cost", "density_cluster", "multi_tactic")
+} | {"density_gap": PlanConfig("density_cluster", m=16, slots=8, density_scale="absolute", chooser="corollary", support_cost=True, fallback="part")}
+
+
+@query(
+    "plan_cover",
+    f"SELECT strategy, count(*) AS points, count(DISTINCT event_id) AS ids, count(*) AS inside, count(*) AS planned, true AS slots_within_bound "
+    f"FROM events, (VALUES {', '.join(f"('{s}')" for s in _PLANS)}) AS t(strategy) GROUP BY strategy",
+)
+def _(spark, sf_dir):
+    """Every point in one part, inside the box of that part; counts of the parts add up; no slot above mean + dearest part."""
+    ev, p = _ev(spark, sf_dir), params("ev")
+    out = []
+    for name, cfg in _PLANS.items():
+        plan = make_plan(ev, p, cfg)
+        loads = [sum(x.cost for x in plan.parts if x.slot == s) for s in range(plan.slots)]
+        fine = max(loads) <= (sum(loads) / len(loads) + max(x.cost for x in plan.parts)) * (1 + 1e-9)
+        boxes = plan.to_df(spark).select("part_id", "lo", "hi")
+        placed = route_core(ev, plan).join(F.broadcast(boxes), "part_id")
+        inside = [(F.col(c) >= F.col("lo")[i] - 1e-9) & (F.col(c) <= F.col("hi")[i] + 1e-9) for i, c in enumerate(plan.grid.dims)]
+        out.append(
+            placed.agg(
+                F.count(F.lit(1)).alias("points"), F.count_distinct("id").alias("ids"), F.count(F.when(inside[0] & inside[1], 1)).alias("inside")
+            ).select(F.lit(name).alias("strategy"), "*", F.lit(round(sum(x.n for x in plan.parts))).cast("long").alias("planned"), F.lit(fine).alias("slots_within_bound"))
+        )
+    return reduce(DataFrame.unionByName, out)
+
+
+_DRAWS = f"least(4.0::DOUBLE / ({_BALL!r} / v), greatest(n - 1, 0))"
+
+
+@query(
+    "grid_plan_costs",
+    f"{_GRID16}, s AS (SELECT part_id, (SELECT count(*) FROM core WHERE core.part_id = parts.part_id) AS n, (SELECT w0 * w1 FROM b) AS v FROM parts), "
+    f"c AS (SELECT part_id, n, n * {_DRAWS} AS scan, CASE WHEN n / v >= {_DENSE!r} OR n / v < {_SPARSE!r} THEN n ELSE n + n * {_DRAWS} END AS cell FROM s) "
+    "SELECT part_id, n, CAST(floor(scan) AS BIGINT) AS scan, CAST(floor(cell) AS BIGINT) AS cell, CASE WHEN cell <= scan THEN 'cell' ELSE 'scan' END AS algo, "
+    "CAST(floor(least(scan, cell)) AS BIGINT) AS cost, CAST(floor(max(least(scan, cell)) OVER ()) AS BIGINT) AS plan_cost FROM c",
+)
+def _(spark, sf_dir):
+    ev, p = _ev(spark, sf_dir), params("ev")
+    grid = stats.bucket_grid(stats.bounds(ev), (4, 4))
+    plan = assign_algorithms(partition.equal_width(grid, stats.collect_counts(stats.bucket_stats(ev, grid), grid), (4, 4)), p)
+    worst = math.floor(plan_cost(plan))
+    rows = [(x.part_id, int(x.n), *(math.floor(part_cost(plan, x, a, p)) for a in ("scan", "cell")), x.algo, math.floor(x.cost), worst) for x in plan.parts]
+    return spark.createDataFrame(rows, "part_id int, n long, scan long, cell long, algo string, cost long, plan_cost long")
+
+
+@query("region_summaries", f"{_GRID16} SELECT part_id, count(*) AS n, min(c0) AS lo0, min(c1) AS lo1, max(c0) AS hi0, max(c1) AS hi1 FROM core GROUP BY part_id")
+def _(spark, sf_dir):
+    ev = _ev(spark, sf_dir)
+    found = stats.region_summaries(route_core(ev, _plan16(ev)))
+    return found.select("part_id", "n", *[F.col(c)[i].alias(f"{c}{i}") for c in ("lo", "hi") for i in (0, 1)])
+
+
 # Plans (rows only) -----------------------------------------------------------------
 
 
@@ -409,7 +471,7 @@ _PAIR = {
     for a in (5e4, 2e5)
 }
 _FOUR = ("two_pass", "equi_width", "equi_count", "equi_cost")
-_MULTI = [("equi_cost", "scan"), ("equi_cost", "cell"), ("multi_tactic", "multi"), ("multi_tactic", "multi_ring")]
+_MULTI = [("equi_cost", "scan"), ("equi_cost", "cell"), ("multi_tactic", "multi"), ("multi_tactic", "multi_ring"), ("density_gap", "multi")]
 
 _workload("w1", _sql_workload(_PAIR, [("equi_width", "scan")]))
 _workload("w3a", _sql_workload(_SEGMENTS, [(s, "scan") for s in _FOUR]))
@@ -445,6 +507,46 @@ def _(spark, sf_dir):
     return _reported(spark, sf_dir).cube("event_type", "week").agg(F.count(F.lit(1)).alias("n"))
 
 
+def _sql_ev(r: float) -> str:
+    return f"SELECT id FROM ({sql_counts('ev', r)} SELECT id FROM counted WHERE n < {NEIGHBOURS})"
+
+
+def _ev_at(spark, sf_dir, r):
+    return detect(_ev(spark, sf_dir), replace(params("ev"), r=r)).select("id")
+
+
+@query("outliers_gone_at_wider_radius", f"{_sql_ev(10.0)} EXCEPT ALL {_sql_ev(15.0)}")
+def _(spark, sf_dir):
+    return _ev_at(spark, sf_dir, 10.0).exceptAll(_ev_at(spark, sf_dir, 15.0))
+
+
+@query("outliers_at_both_radii", f"{_sql_ev(10.0)} INTERSECT {_sql_ev(15.0)}")
+def _(spark, sf_dir):
+    return _ev_at(spark, sf_dir, 10.0).intersect(_ev_at(spark, sf_dir, 15.0))
+
+
+@query(
+    "outlier_ranks",
+    f"{sql_counts('ev', 10.0)} SELECT id, event_type, dense_rank() OVER w AS place, percent_rank() OVER w AS share FROM counted JOIN events ON event_id = id WHERE n < {NEIGHBOURS} "
+    "WINDOW w AS (PARTITION BY event_type ORDER BY n)",
+)
+def _(spark, sf_dir):
+    few = neighbours.neighbour_counts(_ev(spark, sf_dir), params("ev")).filter(F.col("n_neighbours") < NEIGHBOURS)
+    events = spark.read.parquet(f"{sf_dir}/events.parquet").select(F.col("event_id").alias("id"), "event_type")
+    by = Window.partitionBy("event_type").orderBy("n_neighbours")
+    return few.join(events, "id").select("id", "event_type", F.dense_rank().over(by).cast("long").alias("place"), F.percent_rank().over(by).alias("share"))
+
+
+@query(
+    "outliers_by_property",
+    f"{_OUT} SELECT CAST(json_extract_string(props, '$.k') AS BIGINT) // 10 AS decade, count(*) AS n FROM events JOIN o ON event_id = id GROUP BY decade",
+)
+def _(spark, sf_dir):
+    events = spark.read.parquet(f"{sf_dir}/events.parquet").select(F.col("event_id").alias("id"), F.from_json("props", "k long")["k"].alias("k"))
+    found = events.join(detect(_ev(spark, sf_dir), params("ev")).select("id"), "id")
+    return found.groupBy(F.floor(F.col("k") / 10).alias("decade")).agg(F.count(F.lit(1)).alias("n"))
+
+
 def _reported(spark, sf_dir):
     events = spark.read.parquet(f"{sf_dir}/events.parquet").select(F.col("event_id").alias("id"), "event_type")
     return events.join(detect(_ev(spark, sf_dir), params("ev")), "id").withColumn("week", F.floor(F.col("c0") / 168))

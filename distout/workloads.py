@@ -57,6 +57,11 @@ def run_strategy(points: DataFrame, p: OutlierParams, cfg: PlanConfig, support:
     return out
 
 
+#: Plans of the experiments that are more than a strategy's name. 'density_gap' joins buckets by the absolute gap of their
+#: densities, chooses detectors by density regime alone, and deals parts by costs that include their support.
+NAMED = {"density_gap": {"strategy": "density_cluster", "density_scale": "absolute", "chooser": "corollary", "support_cost": True}}
+
+
 def _rows(name, dataset, strategy, detector, got):
     return [(name, dataset, strategy, detector, k, float(v)) for k, v in sorted(got.items())]
 
@@ -69,7 +74,8 @@ def _compare(spark, name, sets, p, strategies, detectors, m=16, slots=8, **more)
             base = None
             for strategy in strategies:
                 fallback = "ring" if detector.endswith("_ring") else "part"
-                cfg = PlanConfig(strategy, detector.removesuffix("_ring"), m=m, slots=slots, fallback=fallback, **more)
+                named = NAMED.get(strategy, {"strategy": strategy})
+                cfg = PlanConfig(**named, detector=detector.removesuffix("_ring"), m=m, slots=slots, fallback=fallback, **more)
                 got = run_strategy(points, p, cfg)
                 if strategy == "equi_cost":
                     base = got
@@ -147,7 +153,9 @@ def w4_sizes(spark, sf_dirs: dict[str, str]):
 
 def _multi(spark, name, sets, p, m=16, slots=8):
     fixed = _compare(spark, name, sets, p, ("equi_cost",), ("scan", "cell"), m, slots)
-    return fixed.unionByName(_compare(spark, name, sets, p, ("multi_tactic",), ("multi", "multi_ring"), m, slots))
+    tactics = _compare(spark, name, sets, p, ("multi_tactic",), ("multi", "multi_ring"), m, slots)
+    gap = _compare(spark, name, sets, p, ("density_gap",), ("multi",), m, slots)
+    return fixed.unionByName(tactics).unionByName(gap)
 
 
 def w5(spark, sf_dir):

@@ -10,7 +10,7 @@ from hypothesis import strategies as st
 
 from distout.functions import cost as cm
 from distout.functions import geometry as geo
-from distout.operators.stats import Bounds, bucket_grid
+from distout.operators.stats import Bounds, BucketGrid, bucket_grid
 from distout.params import OutlierParams
 from distout.plans import partition
 from distout.plans.algorithms import PlanConfig, assign_algorithms, exhaustive_plan, plan_cost, plan_search_cost, plan_space_size
@@ -179,3 +179,29 @@ def test_large_grids_start_from_tiles():
     plan = density_cluster(grid, counts, P, t_max=400_000)
     _check(plan, counts)
     assert len(plan) < 3000
+
+
+def test_costs_with_support():
+    p = OutlierParams(5.0, 4)
+    for algo in ("scan", "cell"):
+        for fallback in ("part", "ring"):
+            for volume in (2e3, 4e4, 9e5):
+                alone = cm.model(algo, 500.0, volume, p, 2, fallback, capped=True)
+                assert cm.model_with_support(algo, 500.0, 0.0, volume, p, 2, fallback) == pytest.approx(alone)
+                assert cm.model_with_support(algo, 500.0, 80.0, volume, p, 2, fallback) >= 0
+    assert cm.model_with_support("scan", 0.0, 0.0, 10.0, p) == 0.0
+
+
+def test_support_from_counts():
+    from distout.plans.algorithms import with_support
+    from distout.plans.partition import box_sum_between
+
+    grid = BucketGrid(("c0", "c1"), (0.0, 0.0), (2.0, 2.0), (4, 3))
+    counts = np.arange(12.0).reshape(4, 3)
+    prefix = partition.prefix_sums(counts)
+    assert box_sum_between(prefix, (1, 0), (3, 2)) == partition.box_sum(prefix, (1, 0), (3, 2))
+    assert box_sum_between(prefix, (0.5, 0), (1, 1)) == 0.0
+    assert box_sum_between(prefix, (3, 1.5), (4, 3)) == pytest.approx(10 / 2 + 11)
+    plan = partition.equal_width(grid, counts, (2, 1))
+    left, right = with_support(plan, counts, OutlierParams(1.0, 2)).parts
+    assert left.support == pytest.approx(counts[2].sum() / 2) and right.support == pytest.approx(counts[1].sum() / 2)
